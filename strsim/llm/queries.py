@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+from .bpe import op5_bpe
 from .chat import OP9_SQL, op9_chat
+from .merkle import op3_merkle
 from .mixing import OP7_SQL, op7_mixing
 
 QUERIES = {
+    "op3_merkle": op3_merkle,
+    "op5_bpe": op5_bpe,
     "op7_mixing": op7_mixing,
     "op9_chat": op9_chat,
 }
