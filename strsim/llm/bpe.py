@@ -29,6 +29,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
+from ..plans.shipping import ship
 from .blocks import blocks
 
 NO_RANK = np.iinfo(np.int32).max
@@ -280,6 +281,7 @@ def encode_column(docs: DataFrame, spec: str, text: str = "text", keep: tuple[st
     is that of the vocabulary, whatever the table).
     """
     spark = docs.sparkSession
+    ship(spark)
     shared = spark.sparkContext.broadcast(spec)
     kept = [f for f in docs.schema.fields if f.name in keep]
     out_cols = "n_tokens long, ids_sha256 string, decoded_sha256 string" if digests else "ids array<int>, decoded string"
