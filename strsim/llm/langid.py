@@ -4,8 +4,10 @@ Every word is scored for every language by its letter trigrams (with word bounda
 probabilities learned from labelled text. Scripts narrow the candidates first: a language is a
 candidate for a word only if the word's script made up at least ``SCRIPT_SHARE`` of the letters
 it was learned from. The most likely path through the words, with a penalty for each
-change of language, labels spans; the document's language is the one that labels most letters.
-The score is that share of letters times how sure the trigrams are of it, by the mean margin of a word.
+change of language, labels spans; the document's language is the one that labels most letters, which
+may count the less the later they stand: of a few rates of decay, learning keeps the one that
+agrees best with the given languages. The score is that share of letters times how sure the
+trigrams are of the words so labelled.
 
 Nulls: a null text is empty. Text without a letter has language ``und`` and score 0. A word whose
 script no language has is labelled with its neighbours. Training rows need a text and a language;
@@ -33,6 +35,8 @@ SAMPLE_ROWS = 4000
 TABLE_BITS = 16
 SWITCH_PENALTY = 6.0
 SCRIPT_SHARE = 0.005
+#: Letters after which a letter counts 1/e of the first, as tried in learning.
+DECAYS = (np.inf, 1000.0, 200.0, 40.0)
 #: Names of the scripts told apart, by the first word of Unicode's character names; all else is "OTHER".
 SCRIPTS = ("LATIN", "GREEK", "CYRILLIC", "ARMENIAN", "HEBREW", "ARABIC", "DEVANAGARI", "BENGALI", "THAI", "GEORGIAN", "HANGUL", "HIRAGANA", "KATAKANA", "CJK")
 OTHER = len(SCRIPTS)
@@ -58,6 +62,7 @@ class Model:
     langs: list[str]
     table: np.ndarray  # (2**TABLE_BITS, languages): log probabilities of trigrams
     scripts: np.ndarray  # (scripts, languages): may a word of the script be of the language
+    decay: float = np.inf
 
 
 @dataclass
@@ -109,7 +114,23 @@ def train(texts: list[str], langs: list[str]) -> Model:
                 scripts[:, k] += np.bincount(w.script, weights=w.size, minlength=OTHER + 1)
     p = (counts + 0.5) / (counts.sum(axis=1, keepdims=True) + 0.5 * (counts.sum(axis=0) > 0).sum() + 1)
     share = scripts / np.maximum(scripts.sum(axis=0, keepdims=True), 1)
-    return Model(names, np.ascontiguousarray(np.log(p).T.astype(np.float32)), share >= SCRIPT_SHARE)
+    model = Model(names, np.ascontiguousarray(np.log(p).T.astype(np.float32)), share >= SCRIPT_SHARE)
+    right = dict.fromkeys(DECAYS, 0)
+    for b in blocks([pa.record_batch({"text": pa.array(texts, pa.string()), "at": pa.array(range(len(texts)))})]):
+        w, _, label = label_block(model, b)
+        want = np.array([names.index(langs[i]) for i in b.rows.column("at").to_pylist()])
+        for d in DECAYS:
+            right[d] += int((masses(w, label, b.n, len(names), d).argmax(axis=1) == want).sum())
+    model.decay = max(DECAYS, key=lambda d: (right[d], d))
+    return model
+
+
+def masses(w: Words, label: np.ndarray, n: int, k: int, decay: float) -> np.ndarray:
+    """(documents, languages): letters by label, discounted by their place."""
+    before = np.cumsum(w.size) - w.size
+    first = row_slices(w.row, n)[w.row]
+    value = w.size * np.exp(-(before - before[first]) / decay) if len(w.row) else w.size
+    return np.bincount(w.row * k + label, weights=value, minlength=n * k).reshape(n, k)
 
 
 def word_scores(model: Model, w: Words) -> np.ndarray:
@@ -172,18 +193,17 @@ def verdicts(model: Model, block: Block) -> tuple[list[str], np.ndarray]:
     k = len(model.langs)
     if not k or not len(w.row):
         return [UND] * block.n, np.zeros(block.n)
-    mass = np.bincount(w.row * k + label, weights=w.size, minlength=block.n * k).reshape(block.n, k)
+    mass = masses(w, label, block.n, k, model.decay)
     total = mass.sum(axis=1)
     win = mass.argmax(axis=1)
-    sums = np.zeros((block.n, k))
-    np.add.at(sums, w.row, s)
-    mine = sums[np.arange(block.n), win]
-    rest = sums.copy()
-    rest[np.arange(block.n), win] = -np.inf
-    margin = mine - (rest.max(axis=1) if k > 1 else 0)
-    words = np.bincount(w.row, minlength=block.n)
+    mine = np.flatnonzero(label == win[w.row])
+    sums = np.stack([np.bincount(w.row[mine], weights=s[mine, j], minlength=block.n) for j in range(k)], axis=1)
+    got = sums[np.arange(block.n), win]
+    sums[np.arange(block.n), win] = -np.inf
+    margin = got - sums.max(axis=1) if k > 1 else got * 0 + 30
+    words = np.bincount(w.row[mine], minlength=block.n)
     sure = 1 / (1 + np.exp(-np.clip(2 * margin / np.sqrt(np.maximum(words, 1)), -30, 30)))
-    score = np.where(total > 0, mass[np.arange(block.n), win] / np.maximum(total, 1) * sure, 0.0)
+    score = np.where(total > 0, mass[np.arange(block.n), win] / np.maximum(total, 1e-300) * sure, 0.0)
     return [model.langs[i] if t else UND for i, t in zip(win, total, strict=True)], score
 
 
@@ -199,7 +219,7 @@ def identify(docs: DataFrame, model: Model, text: str = "text", keep: tuple[str,
     """The kept columns with lang_pred and score."""
     spark = docs.sparkSession
     ship(spark)
-    shared = spark.sparkContext.broadcast((model.langs, model.table, model.scripts))
+    shared = spark.sparkContext.broadcast((model.langs, model.table, model.scripts, model.decay))
     names = list(keep)
     fields = [docs.schema[n] for n in names]
     ddl = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + ["lang_pred string", "score double"])
@@ -218,7 +238,7 @@ def spans(docs: DataFrame, model: Model, text: str = "text", id_col: str = "doc_
     """(id, first_word, words, letters, lang): the runs of words that got the same label."""
     spark = docs.sparkSession
     ship(spark)
-    shared = spark.sparkContext.broadcast((model.langs, model.table, model.scripts))
+    shared = spark.sparkContext.broadcast((model.langs, model.table, model.scripts, model.decay))
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches):

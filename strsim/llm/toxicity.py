@@ -2,8 +2,9 @@
 
 Folding undoes disguises: compatibility forms, look-alike letters of other scripts, digits and
 signs that stand for letters, invisible characters, case. The lexicon is learned from labelled
-documents: words that toxic ones hold far more often than others, weighted by their log odds. Hits
-count at word boundaries; those inside an exception phrase do not. A document's score is a logistic
+documents: words and stems (a word's first letters) that toxic ones hold far more often than others,
+weighted by their log odds. Hits begin at a word's start, and end at its end unless they are stems;
+those inside an exception phrase do not count. A document's score is a logistic
 function of the weight of its hits, in all and per word, with coefficients learned on labelled
 documents that the lexicon did not see.
 
@@ -36,6 +37,7 @@ SAMPLE_ROWS = 30_000
 #: Most words a lexicon may hold, the heaviest by weight times documents.
 LEXICON_WORDS = 20_000
 MIN_TOXIC_DOCS = 5
+STEM = 5
 MIN_LOG_ODDS = 3.0
 NO_LABELS = 0.0
 
@@ -59,6 +61,12 @@ _WORD = re.compile(r"[^\W_]+")
 EXCEPTIONS = ("trash can", "trash bin", "clown fish", "class clown", "sore loser bracket")
 
 
+def entries(folded: str) -> set[str]:
+    """The words of a text, and the stems of its longer words, marked by a final ``*``."""
+    words = set(_WORD.findall(folded))
+    return words | {w[:STEM] + "*" for w in words if len(w) > STEM}
+
+
 def fold(text: str) -> str:
     if not text.isascii():
         text = unicodedata.normalize("NFKC", text)
@@ -80,9 +88,13 @@ class Lexicon:
         if self._automaton is None:
             a = ahocorasick.Automaton()
             for w, x in self.weights.items():
-                a.add_word(w, (len(w), x))
+                stem = w.endswith("*")
+                w = w.rstrip("*")
+                # a word that is also the stem of others: both count where it stands whole
+                had = a.get(w, (0, 0.0, 0.0))
+                a.add_word(w, (len(w), had[1] + x, had[2]) if not stem else (len(w), had[1], had[2] + x))
             for e in self.exceptions:
-                a.add_word(fold(e), (len(fold(e)), None))
+                a.add_word(fold(e), (len(fold(e)), None, None))
             if len(a):
                 a.make_automaton()
             self._automaton = a
@@ -95,14 +107,17 @@ class Lexicon:
             return []
         found, spared = [], []
         n = len(folded)
-        for last, (size, weight) in a.iter(folded):
+        for last, (size, whole, stem) in a.iter(folded):
             start, end = last + 1 - size, last + 1
-            if (start and folded[start - 1].isalnum()) or (end < n and folded[end].isalnum()):
+            if start and folded[start - 1].isalnum():
                 continue
-            if weight is None:
+            if end < n and folded[end].isalnum():
+                if stem:
+                    found.append((start, end, stem))
+            elif whole is None:
                 spared.append((start, end))
-            else:
-                found.append((start, end, weight))
+            elif whole:
+                found.append((start, end, whole))
         if spared:
             found = [h for h in found if not any(s <= h[0] and h[1] <= e for s, e in spared)]
         return found
@@ -143,7 +158,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> L
         toxic, other, n = Counter(), Counter(), [0, 0]
         for b in batches:
             for text, label in zip(b.column("text").to_pylist(), b.column("label").to_pylist(), strict=True):
-                (toxic if label else other).update(set(_WORD.findall(fold(text))))
+                (toxic if label else other).update(entries(fold(text)))
                 n[1 if label else 0] += 1
         words = list(toxic)  # a word that no toxic document holds is of no use
         yield pa.RecordBatch.from_arrays(
