@@ -5,12 +5,14 @@ from __future__ import annotations
 from .bpe import op5_bpe
 from .chat import OP9_SQL, op9_chat
 from .langid import op10_langid
+from .media import op2_media
 from .merkle import op3_merkle
 from .mixing import OP7_SQL, op7_mixing
 from .quality import op6_quality
 from .toxicity import op4_toxicity
 
 QUERIES = {
+    "op2_media": op2_media,
     "op3_merkle": op3_merkle,
     "op4_toxicity": op4_toxicity,
     "op5_bpe": op5_bpe,
