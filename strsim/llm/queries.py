@@ -5,6 +5,7 @@ from __future__ import annotations
 from .bpe import op5_bpe
 from .chat import OP9_SQL, op9_chat
 from .langid import op10_langid
+from .licenses import OP1_SQL, op1_licenses
 from .media import op2_media
 from .merkle import op3_merkle
 from .mixing import OP7_SQL, op7_mixing
@@ -12,6 +13,7 @@ from .quality import op6_quality
 from .toxicity import op4_toxicity
 
 QUERIES = {
+    "op1_licenses": op1_licenses,
     "op2_media": op2_media,
     "op3_merkle": op3_merkle,
     "op4_toxicity": op4_toxicity,
@@ -23,6 +25,7 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op1_licenses": OP1_SQL,
     "op7_mixing": OP7_SQL,
     "op9_chat": OP9_SQL,
 }
