@@ -10,6 +10,7 @@ from .media import op2_media
 from .merkle import op3_merkle
 from .mixing import OP7_SQL, op7_mixing
 from .quality import op6_quality
+from .setjoin import op8_setjoin
 from .toxicity import op4_toxicity
 
 QUERIES = {
@@ -20,6 +21,7 @@ QUERIES = {
     "op5_bpe": op5_bpe,
     "op6_quality": op6_quality,
     "op7_mixing": op7_mixing,
+    "op8_setjoin": op8_setjoin,
     "op9_chat": op9_chat,
     "op10_langid": op10_langid,
 }
