@@ -32,12 +32,12 @@ from .staging import stage
 UNIT = 192
 RATE = 16_000
 HEADER = 44
-#: The mean chunk is about MIN_CHUNK + 2**CUT_BITS bytes.
-CUT_BITS = 11
-MIN_CHUNK, MAX_CHUNK = 512, 16_384
+#: The mean chunk of a long medium is about MIN_CHUNK + 2**CUT_BITS bytes.
+CUT_BITS = 13
+MIN_CHUNK, MAX_CHUNK = 2048, 65_536
 LEVEL = 6
 #: Documents from whose chunks the compressor's dictionary is made, the first by a hash of the id, and its size.
-DICTIONARY_ROWS, DICTIONARY_BYTES = 400, 112_640
+DICTIONARY_ROWS, DICTIONARY_BYTES = 800, 400_000
 #: References from which a chunk counts as hot: its copies are dealt to as many tasks as it has such portions.
 HOT_REFERENCES = 2000
 #: Hot chunks up to which their list (40 bytes each) is broadcast.
@@ -65,7 +65,7 @@ def cut_points(media: bytes) -> list[int]:
     """Ends of the chunks of one medium.
 
     The gear hash of a place is the sum of the last bytes' codes, each shifted by its age; as only
-    its low CUT_BITS + 5 = 16 bits are looked at, 16 bytes of history are all there is, and doubling
+    its low 16 bits are kept, 16 bytes of history are all there is, and doubling
     the span four times gives it for all places at once.
     """
     n = len(media)
@@ -90,7 +90,7 @@ def dictionary(docs: DataFrame) -> bytes:
     texts = docs.join(F.broadcast(ids), "id").select("text").toArrow().column(0).to_pylist()
     waves = [to_wave(pad((t or "").encode())) for t in texts[: 2 * DICTIONARY_ROWS]]
     chunks = [w[s:e] for w in waves for c in [cut_points(w)] for s, e in zip([0, *c[:-1]], c, strict=True)]
-    if sum(map(len, chunks)) < 4 * DICTIONARY_BYTES:
+    if sum(map(len, chunks)) < 2 * DICTIONARY_BYTES:
         return b""
     return zstandard.train_dictionary(DICTIONARY_BYTES, chunks).as_bytes()
 
@@ -145,13 +145,18 @@ def read_media(listed: DataFrame, store: DataFrame, words: bytes, make, out: str
     media = listed.groupBy("media_sha256").agg(F.first("digests").alias("digests"))
     refs = media.select("media_sha256", F.size("digests").alias("n_chunks"), F.posexplode("digests").alias("place", "digest"))
     hot = stage(refs.groupBy("digest").count().where(F.col("count") >= HOT_REFERENCES).select("digest", F.ceil(F.col("count") / HOT_REFERENCES).cast("int").alias("portions")))
-    if hot.count() <= BROADCAST_ROWS:
-        hot = F.broadcast(hot)
-    portions = F.coalesce("portions", F.lit(1))
-    refs = refs.join(hot, "digest", "left").withColumn("portion", F.pmod(F.xxhash64("media_sha256"), portions).cast("int")).drop("portions")
-    copies = store.join(hot, "digest", "left").withColumn("portion", F.explode(F.sequence(F.lit(0), portions - 1))).drop("portions")
+    n_hot = hot.count()
+    pieces = refs
+    if n_hot:
+        hot = F.broadcast(hot) if n_hot <= BROADCAST_ROWS else hot
+        pieces = refs.join(hot, "digest", "left_anti")
+    parts = pieces.join(store, "digest")  # on the partitioning that the store was grouped by
+    if n_hot:
+        spread = refs.join(hot, "digest").withColumn("portion", F.pmod(F.xxhash64("media_sha256"), "portions").cast("int")).drop("portions")
+        copies = store.join(hot, "digest").withColumn("portion", F.explode(F.sequence(F.lit(0), F.col("portions") - 1))).drop("portions")
+        parts = parts.unionByName(spread.join(copies, ["digest", "portion"]).select(*parts.columns))
     # one row a medium: the chunks of a medium meet, never those of many media
-    whole = refs.join(copies, ["digest", "portion"]).groupBy("media_sha256", "n_chunks").agg(F.sort_array(F.collect_list(F.struct("place", "body"))).alias("chunks"))
+    whole = parts.groupBy("media_sha256", "n_chunks").agg(F.sort_array(F.collect_list(F.struct("place", "body"))).alias("chunks"))
 
     def run(batches):
         unpress = zstandard.ZstdDecompressor(dict_data=zstandard.ZstdCompressionDict(words) if words else None)
