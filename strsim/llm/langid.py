@@ -226,12 +226,14 @@ def identify(docs: DataFrame, model: Model, text: str = "text", keep: tuple[str,
 
     def run(batches):
         m = Model(*shared.value)
-        for b in blocks(batches, "_text"):
+        for b in blocks(batches, at):
             lang, score = verdicts(m, b)
             cols = [b.rows.column(b.rows.schema.get_field_index(n)) for n in names]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(lang, pa.string()), pa.array(score, pa.float64())], names=[*names, "lang_pred", "score"])
 
-    return docs.select(*[docs[n] for n in names], docs[text].alias("_text")).mapInArrow(run, ddl)
+    at = text if text in keep else "_text"
+    extra = [] if text in keep else [docs[text].alias(at)]
+    return docs.select(*[docs[n] for n in names], *extra).mapInArrow(run, ddl)
 
 
 def spans(docs: DataFrame, model: Model, text: str = "text", id_col: str = "doc_id") -> DataFrame:

@@ -25,6 +25,8 @@ SEED = 17
 WORD = r"[^\x20\x09-\x0D]+"
 #: Hex digits of the hash that number the buckets of a source: only one bucket of each is ordered row by row.
 BUCKET_DIGITS = 3
+#: Ids up to which the edge (one document in 4096) is broadcast; beyond, it is joined by shuffling.
+BROADCAST_ROWS = 2_000_000
 
 
 def word_count(text: Column) -> Column:
@@ -65,47 +67,64 @@ def plan_sources(sizes: DataFrame, cycle=WEIGHT_CYCLE, max_epochs: int = MAX_EPO
     return spark.createDataFrame(plan, "source string, source_size long, target double, whole int, quota double")
 
 
-def draw(docs: DataFrame, id_col: str = "doc_id", seed: int = SEED, max_epochs: int = MAX_EPOCHS) -> DataFrame:
-    """(id, row_key, source, size, source_size, target, epochs): how often the mix takes each document."""
-    key = F.md5(F.concat_ws(":", F.coalesce(F.col(id_col).cast("string"), F.lit("")), F.lit(str(seed))))
-    sized = stage(docs.select(F.col(id_col).alias("id"), "source", word_count(F.col("text")).alias("size"), key.alias("key")))
+def sampling_key(id_col: Column, seed: int) -> Column:
+    return F.md5(F.concat_ws(":", F.coalesce(id_col.cast("string"), F.lit("")), F.lit(str(seed))))
+
+
+def schedule(sized: DataFrame, max_epochs: int = MAX_EPOCHS) -> tuple[DataFrame, DataFrame]:
+    """(plan, edge) of staged rows (id, source, size, key).
+
+    plan has one row a source (p_source, source_size, target, whole, quota, b): documents in buckets
+    below b are in its fractional epoch. edge has the ids in bucket b that are in it too.
+    """
     plan = plan_sources(sized.groupBy("source").agg(F.sum("size").alias("source_size")), max_epochs=max_epochs)
-    plan = F.broadcast(plan.withColumnRenamed("source", "p_source"))  # one row a source
-    same = F.col("source").eqNullSafe(F.col("p_source"))
-    bucket = F.substring("key", 1, BUCKET_DIGITS).alias("bucket")
+    plan = plan.withColumnRenamed("source", "p_source")
+    bucket = F.substring("key", 1, BUCKET_DIGITS)
     before = Window.partitionBy("b_source").orderBy("b").rowsBetween(Window.unboundedPreceding, -1)
     marks = (
         sized.groupBy(F.col("source").alias("b_source"), bucket.alias("b"))
         .agg(F.sum("size").alias("bucket_size"))
         .withColumn("words_before", F.coalesce(F.sum("bucket_size").over(before), F.lit(0)))
-        .join(plan, F.col("b_source").eqNullSafe(F.col("p_source")))
+        .join(F.broadcast(plan.select("p_source", "quota")), F.col("b_source").eqNullSafe(F.col("p_source")))
         .where((F.col("words_before") <= F.col("quota")) & (F.col("quota") < F.col("words_before") + F.col("bucket_size")))
         .select("b_source", "b", "words_before")
-    )  # at most one row a source
-    full = (
-        sized.join(plan, same)
-        .join(F.broadcast(marks), F.col("source").eqNullSafe(F.col("b_source")), "left")
-        .withColumn("bucket", bucket)
-    )
-    cols = ["id", "key", "source", "size", "source_size", "target", "whole"]
-    clear = full.where(F.col("b").isNull() | (F.col("bucket") != F.col("b"))).select(
-        *cols, F.when((F.col("quota") > 0) & (F.col("b").isNull() | (F.col("bucket") < F.col("b"))), 1).otherwise(0).alias("part")
     )
+    plan = stage(plan.join(marks, F.col("p_source").eqNullSafe(F.col("b_source")), "left").drop("b_source"))
     running = Window.partitionBy("source").orderBy("key", "size").rowsBetween(Window.unboundedPreceding, -1)
-    edge = full.where(F.col("bucket") == F.col("b")).withColumn("cum", F.coalesce(F.sum("size").over(running), F.lit(0)) + F.col("words_before"))
-    edge = edge.select(*cols, F.when(F.col("cum") + F.col("size") / 2 <= F.col("quota"), 1).otherwise(0).alias("part"))
-    return clear.unionByName(edge).withColumn("epochs", F.least(F.col("whole") + F.col("part"), F.lit(max_epochs)))
+    edge = sized.join(F.broadcast(plan), F.col("source").eqNullSafe(F.col("p_source"))).where(bucket == F.col("b"))
+    edge = edge.withColumn("cum", F.coalesce(F.sum("size").over(running), F.lit(0)) + F.col("words_before"))
+    edge = stage(edge.where((F.col("quota") > 0) & (F.col("cum") + F.col("size") / 2 <= F.col("quota"))).select(F.col("id").alias("edge_id")).distinct())
+    return plan, edge
 
 
-def mix_documents(docs: DataFrame, id_col: str = "doc_id", seed: int = SEED) -> DataFrame:
-    """The mix itself: every document as many times as it is drawn, with the columns of docs.
+def with_epochs(df: DataFrame, plan: DataFrame, edge: DataFrame, max_epochs: int = MAX_EPOCHS) -> DataFrame:
+    """df (id, source, key, ...) with source_size, target and epochs. No row of df is shuffled while edge is small."""
+    if edge.count() <= BROADCAST_ROWS:
+        edge = F.broadcast(edge)
+    bucket = F.substring("key", 1, BUCKET_DIGITS)
+    part = (F.col("quota") > 0) & (F.col("b").isNull() | (bucket < F.col("b")) | ((bucket == F.col("b")) & F.col("edge_id").isNotNull()))
+    df = df.join(F.broadcast(plan), F.col("source").eqNullSafe(F.col("p_source"))).join(edge, df["id"].eqNullSafe(F.col("edge_id")), "left")
+    df = df.withColumn("epochs", F.least(F.col("whole") + part.cast("int"), F.lit(max_epochs)))
+    return df.drop("p_source", "whole", "quota", "b", "words_before", "edge_id")
 
-    Rows that repeat an id are drawn alike.
-    """
-    times = draw(docs, id_col, seed).groupBy(F.col("id").alias("_mix_id")).agg(F.max("epochs").alias("_mix_n"))
-    out = docs.join(times, docs[id_col].eqNullSafe(F.col("_mix_id")))
-    copies = F.explode(F.array_repeat(F.lit(0), F.col("_mix_n").cast("int")))
-    return out.where("_mix_n > 0").withColumn("_mix_k", copies).select(*[docs[c] for c in docs.columns])
+
+def sizes(docs: DataFrame, id_col: str = "doc_id", seed: int = SEED) -> DataFrame:
+    return stage(docs.select(F.col(id_col).alias("id"), "source", word_count(F.col("text")).alias("size"), sampling_key(F.col(id_col), seed).alias("key")))
+
+
+def draw(docs: DataFrame, id_col: str = "doc_id", seed: int = SEED) -> DataFrame:
+    """(id, source, size, key, source_size, target, epochs): how often the mix takes each document."""
+    sized = sizes(docs, id_col, seed)
+    return with_epochs(sized, *schedule(sized))
+
+
+def mix_documents(docs: DataFrame, id_col: str = "doc_id", seed: int = SEED) -> DataFrame:
+    """The mix itself: every document as many times as it is drawn, with the columns of docs."""
+    plan, edge = schedule(sizes(docs, id_col, seed))
+    row = F.struct(*docs.columns).alias("row")
+    out = with_epochs(docs.select(row, docs[id_col].alias("id"), docs["source"].alias("source"), sampling_key(docs[id_col], seed).alias("key")), plan, edge)
+    copies = F.explode(F.array_repeat(F.lit(0), F.col("epochs"))).alias("copy")
+    return out.where("epochs > 0").select("row", copies).select("row.*")
 
 
 def op7_mixing(spark, sf_dir: str) -> DataFrame:

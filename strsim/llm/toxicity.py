@@ -198,14 +198,16 @@ def measured(docs: DataFrame, lexicon: Lexicon, text: str = "text", keep: tuple[
 
     def run(batches):
         lex = Lexicon(*shared.value)
-        for b in blocks(batches, "_text"):
+        for b in blocks(batches, at):
             got = [lex.measure(t) for t in b.texts()]
             weight, words = np.array([g[0] for g in got], dtype=float), np.array([g[1] for g in got], dtype=np.int64)
             score = sigmoid(features(weight, words) @ np.array(lex.link))
             cols = [b.rows.column(b.rows.schema.get_field_index(n)) for n in names]
             yield pa.RecordBatch.from_arrays([*cols, pa.array(weight), pa.array(words), pa.array(score)], names=[*names, "weight", "words", "score"])
 
-    return docs.select(*[docs[n] for n in names], docs[text].alias("_text")).mapInArrow(run, ddl)
+    at = text if text in keep else "_text"
+    extra = [] if text in keep else [docs[text].alias(at)]
+    return docs.select(*[docs[n] for n in names], *extra).mapInArrow(run, ddl)
 
 
 def op4_toxicity(spark, sf_dir: str) -> DataFrame:
