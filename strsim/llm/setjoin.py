@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from ..plans.shipping import ship
 from .blocks import blocks
 from .components import components
-from .shingles import SKETCH_WORDS, digests, intersection, shingle_sets, signatures, sketches
+from .shingles import digests, intersection, matrix, shingle_sets, signatures, sketches
 from .staging import drop, stage
 
 PERCENT = 80
@@ -55,13 +55,11 @@ def class_table(docs: DataFrame) -> DataFrame:
         for b in blocks(batches):
             cuts, h = shingle_sets(b)
             n, d = np.diff(cuts), digests(cuts, h)
-            flat = pa.array(sketches(cuts, h).view(np.int64).ravel())
-            lists = pa.ListArray.from_arrays(pa.array(np.arange(b.n + 1) * SKETCH_WORDS, pa.int32()), flat)
-            cols = [b.rows.column(0), pa.array(n, pa.int64()), pa.array(d.view(np.int64), mask=n == 0), lists]
+            cols = [b.rows.column(0), pa.array(n, pa.int64()), pa.array(d.view(np.int64), mask=n == 0), pa.array(sketches(cuts, h), pa.binary())]
             yield pa.RecordBatch.from_arrays(cols, names=["id", "n", "cls", "sketch"])
 
     kind = docs.schema["id"].dataType.simpleString()
-    return docs.select("id", "text").mapInArrow(run, f"id {kind}, n long, cls long, sketch array<long>")
+    return docs.select("id", "text").mapInArrow(run, f"id {kind}, n long, cls long, sketch binary")
 
 
 def signature_rows(docs: DataFrame, percent: int) -> DataFrame:
@@ -88,7 +86,7 @@ def _runs(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[list[np.ndar
     for b in batches:
         if not b.num_rows:
             continue
-        cols = [c.to_numpy(zero_copy_only=False) if not pa.types.is_list(c.type) else c.flatten().to_numpy().reshape(len(c), -1) for c in b.columns]
+        cols = [c.to_numpy(zero_copy_only=False) for c in b.columns]
         same = np.ones(b.num_rows, dtype=bool)
         for c in cols[:keys]:
             same &= c == c[-1]
@@ -152,12 +150,21 @@ def dealt_runs(hot: DataFrame, classes: DataFrame) -> DataFrame:
 
 def possible(n: np.ndarray, sketch: np.ndarray, i: np.ndarray, j: np.ndarray, percent: int) -> np.ndarray:
     """Distances of sketches (rows i against rows j), -1 where sizes or sketches forbid a link."""
-    a, b = n[i][:, None], n[j][None, :]
-    d = np.zeros((len(i), len(j)), dtype=np.int32)
-    for k in range(sketch.shape[1]):
-        d += np.bitwise_count(sketch[i, k][:, None] ^ sketch[j, k][None, :]).astype(np.int32)
-    ok = (np.minimum(a, b) * 100 >= np.maximum(a, b) * percent) & (d * (100 + percent) <= (a + b) * (100 - percent))
-    return np.where(ok, d, -1)
+    width = np.fromiter(map(len, sketch), dtype=np.int64, count=len(sketch))
+    out = np.full((len(i), len(j)), -1, dtype=np.int32)
+    for wi in np.unique(width[i]):
+        for wj in np.unique(width[j]):
+            if max(wi, wj) > 2 * min(wi, wj):
+                continue  # so far apart in size that nothing links
+            x, y = np.flatnonzero(width[i] == wi), np.flatnonzero(width[j] == wj)
+            a, b = matrix(sketch[i[x]], min(wi, wj)), matrix(sketch[j[y]], min(wi, wj))
+            d = np.zeros((len(x), len(y)), dtype=np.int32)
+            for k in range(a.shape[1]):
+                d += np.bitwise_count(a[:, k][:, None] ^ b[:, k][None, :])
+            p, q = n[i[x]][:, None], n[j[y]][None, :]
+            ok = (np.minimum(p, q) * 100 >= np.maximum(p, q) * percent) & (d * (100 + percent) <= (p + q) * (100 - percent))
+            out[np.ix_(x, y)] = np.where(ok, d, -1)
+    return out
 
 
 def compared(rows: DataFrame, percent: int, across: bool) -> DataFrame:
@@ -199,7 +206,7 @@ def compared(rows: DataFrame, percent: int, across: bool) -> DataFrame:
             sig, left, right, side, cls, n, sketch = cols[:7]
             label = cols[7] if across else None
             at = np.append(_starts(sig, left, right), len(sig))
-            found = [p for s, e in zip(at[:-1], at[1:], strict=True) for p in pairs(cls[s:e], n[s:e], sketch[s:e].view(np.uint64), side[s:e].astype(bool), label[s:e] if across else None)]
+            found = [p for s, e in zip(at[:-1], at[1:], strict=True) for p in pairs(cls[s:e], n[s:e], sketch[s:e], side[s:e].astype(bool), label[s:e] if across else None)]
             if found:
                 p = np.unique(np.concatenate(found), axis=0)
                 yield pa.RecordBatch.from_arrays([pa.array(p[:, 0]), pa.array(p[:, 1])], names=["a", "b"])
@@ -211,10 +218,23 @@ def compared(rows: DataFrame, percent: int, across: bool) -> DataFrame:
 def allowed(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b) that set sizes and sketches allow."""
     side = lambda s: classes.select(F.col("cls").alias(s), F.col("n").alias(f"n_{s}"), F.col("sketch").alias(f"sketch_{s}"))
-    met = pairs.join(side("a"), "a").join(side("b"), "b")
-    met = met.where(F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * percent)
-    differ = F.aggregate(F.zip_with("sketch_a", "sketch_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, x: s + x)
-    return met.where(differ * (100 + percent) <= (F.col("n_a") + F.col("n_b")) * (100 - percent)).select("a", "b")
+    near = lambda x, y: F.least(x, y) * 100 >= F.greatest(x, y) * percent
+    met = pairs.join(classes.select(F.col("cls").alias("b"), F.col("n").alias("n_b")), "b").join(side("a"), "a").where(near("n_a", "n_b"))
+    met = met.select("a", "b", "n_a", "sketch_a").join(side("b"), "b").select("a", "b", "n_a", "n_b", "sketch_a", "sketch_b")
+
+    def run(batches):
+        for batch in batches:
+            a, b, n_a, n_b, s_a, s_b = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+            wide = np.fromiter(map(len, s_a), np.int64, len(a)) * (1 << 32) + np.fromiter(map(len, s_b), np.int64, len(a))
+            keep = np.zeros(len(a), dtype=bool)
+            for w in np.unique(wide):
+                at = np.flatnonzero(wide == w)
+                least = int(min(w >> 32, w & 0xFFFFFFFF))
+                d = np.bitwise_count(matrix(s_a[at], least) ^ matrix(s_b[at], least)).sum(axis=1, dtype=np.int64)
+                keep[at] = d * (100 + percent) <= (n_a[at] + n_b[at]) * (100 - percent)
+            yield pa.RecordBatch.from_arrays([pa.array(a[keep]), pa.array(b[keep])], names=["a", "b"])
+
+    return met.mapInArrow(run, "a long, b long")
 
 
 def verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, percent: int) -> DataFrame:

@@ -58,24 +58,35 @@ def digests(cuts: np.ndarray, hashes: np.ndarray) -> np.ndarray:
     return np.where(n > 0, d, _U(0))
 
 
-#: Longs of the parity sketch of a set.
-SKETCH_WORDS = 16
+#: Least 64-bit words of a parity sketch; larger sets have a power of two that gives each element two bits or more.
+SKETCH_WORDS = 4
 
 
-def sketches(cuts: np.ndarray, hashes: np.ndarray) -> np.ndarray:
-    """(sets, SKETCH_WORDS) 64-bit words: bit b tells whether an odd number of elements falls on b.
+def sketches(cuts: np.ndarray, hashes: np.ndarray) -> list[bytes]:
+    """Parity sketches: bit b tells whether an odd number of elements falls on b.
 
     An element that only one of two sets has flips one bit, so the bits in which two sketches
-    differ never outnumber the elements in which the sets differ.
+    differ never outnumber the elements in which the sets differ. Folding a sketch in half gives the
+    sketch of half the width.
     """
-    bits = SKETCH_WORDS * 64
     with np.errstate(over="ignore"):
-        at = (splitmix(hashes + _U(0x5851F42D4C957F2D)) >> _U(64 - bits.bit_length() + 1)).astype(np.int64)
-    out = np.zeros((len(cuts) - 1, bits), dtype=np.uint8)
-    for i, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)):
-        if b > a:
-            out[i] = np.bincount(at[a:b], minlength=bits) & 1
-    return np.packbits(out, axis=1).view(np.uint64).reshape(len(cuts) - 1, SKETCH_WORDS)
+        at = splitmix(hashes + _U(0x5851F42D4C957F2D))
+    out = []
+    for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+        words = max(SKETCH_WORDS, 1 << max(0, -(-(b - a) // 32) - 1).bit_length())
+        bits = np.bincount((at[a:b] & _U(words * 64 - 1)).astype(np.int64), minlength=words * 64) & 1
+        out.append(np.packbits(bits.astype(np.uint8)).tobytes())
+    return out
+
+
+def matrix(sketch: np.ndarray, bytes_: int) -> np.ndarray:
+    """Sketches of one width or twice it as rows of 64-bit words of the given width."""
+    flat = np.frombuffer(b"".join(sketch), dtype=np.uint64)
+    rows = flat.reshape(len(sketch), -1)
+    while rows.shape[1] * 8 > bytes_:
+        half = rows.shape[1] // 2
+        rows = rows[:, :half] ^ rows[:, half:]
+    return rows
 
 
 #: Sets below this size are found by prefixes: their parts of the domain would often be empty.
