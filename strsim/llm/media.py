@@ -155,8 +155,11 @@ def read_media(listed: DataFrame, store: DataFrame, words: bytes, make, out: str
         spread = refs.join(hot, "digest").withColumn("portion", F.pmod(F.xxhash64("media_sha256"), "portions").cast("int")).drop("portions")
         copies = store.join(hot, "digest").withColumn("portion", F.explode(F.sequence(F.lit(0), F.col("portions") - 1))).drop("portions")
         parts = parts.unionByName(spread.join(copies, ["digest", "portion"]).select(*parts.columns))
-    # one row a medium: the chunks of a medium meet, never those of many media
-    whole = parts.groupBy("media_sha256", "n_chunks").agg(F.sort_array(F.collect_list(F.struct("place", "body"))).alias("chunks"))
+    # one row a medium: the chunks of a medium meet, never those of many media; a single chunk is whole where it is
+    chunk = F.struct("place", "body")
+    whole = parts.where("n_chunks = 1").select("media_sha256", "n_chunks", F.array(chunk).alias("chunks"))
+    several = parts.where("n_chunks > 1").groupBy("media_sha256", "n_chunks").agg(F.sort_array(F.collect_list(chunk)).alias("chunks"))
+    whole = whole.unionByName(several)
 
     def run(batches):
         unpress = zstandard.ZstdDecompressor(dict_data=zstandard.ZstdCompressionDict(words) if words else None)
@@ -197,13 +200,14 @@ def op2_media(spark, sf_dir: str) -> DataFrame:
         samples = [from_wave(m) for m in media]
         return [
             pa.array([len(s) for s in samples], pa.int64()),
-            pa.array([hashlib.sha256(s).hexdigest() for s in samples], pa.string()),
+            pa.array([hashlib.sha256(s).digest() for s in samples], pa.binary()),
             pa.array([zlib.crc32(s[-16:]) for s in samples], pa.int64()),
             pa.array([len(m) for m in media], pa.int64()),
             pa.array([describe(s) for s in samples], pa.string()),
         ]
 
-    read = read_media(listed, chunk_store(docs, words), words, make, "payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, feature string")
-    return listed.join(read, "media_sha256").select(
-        F.col("id").alias("doc_id"), "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", F.lower(F.hex("media_sha256")).alias("media_sha256"), "feature"
+    read = read_media(listed, chunk_store(docs, words), words, make, "payload_bytes long, payload_sha256 binary, tail_crc32 long, media_bytes long, feature string")
+    digest = lambda c: F.lower(F.hex(c)).alias(c)
+    return listed.drop("digests").join(read, "media_sha256").select(
+        F.col("id").alias("doc_id"), "n_bytes", "payload_bytes", digest("payload_sha256"), "tail_crc32", "media_bytes", digest("media_sha256"), "feature"
     )
