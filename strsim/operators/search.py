@@ -139,7 +139,7 @@ def _early_stop_kernel(lists: dict, lq: float, tau: float | None, k: int | None,
             return -1.0
         return sorted(lower.values(), reverse=True)[k - 1]
 
-    step = 0
+    step = done = 0
     while True:
         live = [t for t in names if cursor[t] < len(lists[t][1])]
         if not live:
@@ -160,8 +160,9 @@ def _early_stop_kernel(lists: dict, lq: float, tau: float | None, k: int | None,
                 lower[sid] += idf2[t] / (lq * ls)
                 missing[sid].discard(t)
         step += 1
-        if step % 8 and tau is None:
-            continue
+        if step % (8 if tau is None else 32) and len(live) == len(names) - done:
+            continue  # the bounds are looked at now and then, and whenever a list ends
+        done = len(names) - len(live)
         want = goal()
         front = {t: lists[t][1][cursor[t]] if cursor[t] < len(lists[t][1]) else None for t in names}
         unseen = sum(idf2[t] / (lq * f) for t, f in front.items() if f is not None)

@@ -360,3 +360,306 @@ def query_vectors(spark, d):
     m = v.groupBy("qid").agg(F.map_from_entries(F.collect_list(F.struct("t", "idf"))).alias("m"))
     squares = F.map_values(F.transform_values("m", lambda t, x: x * x))
     return m.select("qid", F.size("m").cast("long").alias("tokens"), r6(F.array_max(F.map_values("m"))).alias("heaviest"), r6(F.aggregate(squares, F.lit(0.0), lambda s, x: s + x)).alias("mass"))
+
+
+# -- updates --
+
+_FEED = "SELECT seq, op, sid, old_s, new_s FROM feed"
+query("update_feed", sql(_FEED, "feed"))(lambda s, d: coll.feed(coll.phrases(s, d)))
+# a second round of updates on the same ids, so that netting has something to do
+o.cte("feed2", "SELECT * FROM feed UNION ALL SELECT seq + 1000000, 'modify', sid, new_s, new_s || ' x' FROM feed WHERE op = 'insert' AND sid % 3 = 0 UNION ALL SELECT seq + 2000000, 'insert', sid, NULL, old_s FROM feed WHERE op = 'delete' AND sid % 2 = 0", "feed")
+
+
+def feed_twice(spark, d):
+    f = coll.feed(coll.phrases(spark, d))
+    again = f.where("op = 'insert' and sid % 3 = 0").selectExpr("seq + 1000000 as seq", "'modify' as op", "sid", "new_s as old_s", "concat(new_s, ' x') as new_s")
+    back = f.where("op = 'delete' and sid % 2 = 0").selectExpr("seq + 2000000 as seq", "'insert' as op", "sid", "cast(null as string) as old_s", "old_s as new_s")
+    return f.unionByName(again).unionByName(back)
+
+
+query("net_effect", sql("SELECT * FROM (SELECT sid, arg_min_null(old_s, seq) AS old_s, arg_max_null(new_s, seq) AS new_s FROM feed2 GROUP BY sid) WHERE old_s IS DISTINCT FROM new_s", "feed2"))(
+    lambda s, d: updates.net_effect(feed_twice(s, d))
+)
+query("expand_modifications", sql("SELECT seq, 'delete' AS op, sid, old_s AS s FROM feed WHERE old_s IS NOT NULL UNION ALL SELECT seq, 'insert', sid, new_s FROM feed WHERE new_s IS NOT NULL", "feed"))(
+    lambda s, d: updates.expand_modifications(coll.feed(coll.phrases(s, d)))
+)
+query("invalid_updates", sql("SELECT seq, op, sid, old_s, new_s FROM feed WHERE op = 'delete'", "feed"))(
+    # deletions asked for twice: the second ones are refused
+    lambda s, d: updates.invalid_updates((lambda f: f.unionByName(f.where("op = 'delete'").withColumn("seq", F.col("seq") + 5000000)))(coll.feed(coll.phrases(s, d))), coll.base(coll.phrases(s, d))).withColumn("seq", F.col("seq") - 5000000)
+)
+
+
+def _signed(spark, d):
+    return updates.signed_tokens(updates.net_effect(coll.feed(coll.phrases(spark, d))), TRI)
+
+
+query("journal_counts", sql("SELECT t, count(*) FILTER (sign > 0) AS n_plus, count(*) FILTER (sign < 0) AS n_minus FROM (SELECT t, 1 AS sign FROM new_t UNION ALL SELECT t, -1 FROM old_t) GROUP BY t", "new_t", "old_t"))(
+    lambda s, d: updates.journal_counts(_signed(s, d))
+)
+query("df_merge", sql("SELECT t, df_old, df_new FROM merged", "merged"))(lambda s, d: updates.merge_df(base_index(s, d).idf, _signed(s, d)).select("t", "df_old", "df_new"))
+query("new_tokens", sql("SELECT t, df_new FROM merged WHERE df_old = 0", "merged"))(lambda s, d: updates.merge_df(base_index(s, d).idf, _signed(s, d)).where("df_old = 0 and df_new > 0").select("t", "df_new"))
+query("vanished_tokens", sql("SELECT t, df_old FROM merged WHERE df_new = 0", "merged"))(lambda s, d: updates.merge_df(base_index(s, d).idf, _signed(s, d)).where("df_new = 0").select("t", "df_old"))
+query("running_n", sql("SELECT seq, (SELECT count(*) FROM base) + sum(CASE op WHEN 'insert' THEN 1 WHEN 'delete' THEN -1 ELSE 0 END) OVER (ORDER BY seq)::BIGINT AS n FROM feed", "feed", "base"))(
+    lambda s, d: updates.running_size(coll.feed(coll.phrases(s, d)), coll.base(coll.phrases(s, d)).count())
+)
+query(
+    "new_token_idf_at_arrival",
+    sql("""SELECT t, seq, round(log2(1 + n), 6) AS idf FROM (SELECT t, min(seq) AS seq FROM new_t JOIN feed USING (sid) WHERE t NOT IN (SELECT t FROM i_gb) GROUP BY t)
+    JOIN (SELECT seq, (SELECT count(*) FROM base) + sum(CASE op WHEN 'insert' THEN 1 WHEN 'delete' THEN -1 ELSE 0 END) OVER (ORDER BY seq) AS n FROM feed) USING (seq)""", "new_t", "feed", "i_gb", "base"),
+)(lambda s, d: rounded(updates.new_token_idf_at_arrival(coll.feed(coll.phrases(s, d)), base_index(s, d)), "idf"))
+
+# -- lazy propagation --
+
+_RHO_SET = (1.01, 1.02, 1.03, 1.04, 1.05)
+
+
+def _moved_by_rho(index: search.Index, log: DataFrame) -> DataFrame:
+    """(rho, n_moved): one pass over the tokens for all bands."""
+    net = updates.net_effect(log)
+    delta = net.agg(F.count_if(F.col("new_s").isNotNull()) - F.count_if(F.col("old_s").isNotNull())).first()[0]
+    held = updates.judged(updates.merge_df(index.idf, updates.signed_tokens(net, index.tokenize)), index.n + int(delta), 1e9)
+    dev = F.when(~F.col("new"), bounds.deviation(F.col("idf_old"), F.col("idf_now")))
+    counts = held.agg(*[F.count_if(dev > r + 1e-12).alias(str(i)) for i, r in enumerate(_RHO_SET)])
+    rows = F.array(*[F.struct(F.lit(r).alias("rho"), F.col(str(i)).alias("n_moved")) for i, r in enumerate(_RHO_SET)])
+    return counts.select(F.explode(rows).alias("x")).select("x.*")
+
+
+query("out_of_band_by_rho", sql(" UNION ALL ".join(f"SELECT {r}::DOUBLE AS rho, count(*) AS n_moved FROM z{round(r * 100)} WHERE moved" for r in _RHO_SET), *[f"z{round(r * 100)}" for r in _RHO_SET]))(
+    lambda s, d: _moved_by_rho(base_index(s, d), coll.feed(coll.phrases(s, d)))
+)
+
+
+def listing_feed(spark, d) -> tuple[DataFrame, DataFrame]:
+    """(base, log) of listings: one in 73 inserted, spelling changes of some."""
+    df = coll.listings(spark, d).join(coll.table(spark, d, "part").select(F.col("p_partkey").alias("sid"), "p_size"), "sid")
+    op = F.when(F.col("sid") % 73 == 0, "insert").when((F.col("sid") % 73 == 2) & (F.col("p_size") % 12 == 0), "modify")
+    df = df.withColumn("op", op)
+    cut = F.concat(F.substring("s", 1, 3), F.expr("substring(s, 5)"))
+    log = df.where("op is not null").select(F.col("sid").alias("seq"), "op", "sid", F.when(F.col("op") == "modify", F.col("s")).alias("old_s"), F.when(F.col("op") == "insert", F.col("s")).otherwise(cut).alias("new_s"))
+    return df.where("op is null or op != 'insert'").select("sid", "s"), log
+
+
+o.cte("lop", "SELECT sid, s, CASE WHEN sid % 73 = 0 THEN 'insert' WHEN sid % 73 = 2 AND p_size % 12 = 0 THEN 'modify' END AS op FROM listings JOIN part ON p_partkey = sid", "listings")
+o.cte("lbase", "SELECT sid, s FROM lop WHERE op IS DISTINCT FROM 'insert'", "lop")
+o.cte("lafter", "SELECT sid, CASE WHEN op = 'modify' THEN substring(s, 1, 3) || substring(s, 5) ELSE s END AS s FROM lop", "lop")
+for _c in ("lbase", "lafter"):
+    o.cte(f"g_{_c}", o.grams(_c, 3), _c)
+    o.cte(f"i_{_c}", o.idf_of(f"g_{_c}", _c), f"g_{_c}", _c)
+query("listing_out_of_band_by_rho", sql(" UNION ALL ".join(f"SELECT {r}::DOUBLE AS rho, count(*) FILTER (greatest(b.idf / a.idf, a.idf / b.idf) > {r} + 1e-12) AS n_moved FROM i_lbase b JOIN i_lafter a USING (t)" for r in _RHO_SET), "i_lbase", "i_lafter"))(
+    lambda s, d: (lambda bl: _moved_by_rho(search.make_index(bl[0], TRI), bl[1]))(listing_feed(s, d))
+)
+query("affected_ids", sql("SELECT sid FROM z103_aff", "z103_aff"))(lambda s, d: after_feed(s, d, 1.03).affected)
+query("affected_lists", sql("SELECT t, count(*) AS rewritten FROM ga WHERE sid IN (SELECT sid FROM z103_aff) GROUP BY t", "ga", "z103_aff"))(
+    lambda s, d: after_feed(s, d, 1.03).rewritten.groupBy("t").agg(F.count(F.lit(1)).alias("rewritten"))
+)
+
+
+def _stats_sql(tag: str) -> str:
+    return sql(f"""SELECT (SELECT count(*) FROM new_t) + (SELECT count(*) FROM old_t) AS n_ops, (SELECT count(*) FROM {tag} WHERE moved) AS n_moved, (SELECT count(*) FROM {tag}_aff) AS n_ids,
+    (SELECT count(DISTINCT t) FROM ga WHERE sid IN (SELECT sid FROM {tag}_aff)) AS n_lists, (SELECT count(*) FROM ga WHERE sid IN (SELECT sid FROM {tag}_aff)) AS n_idf_updates""", "new_t", "old_t", f"{tag}_aff", "ga")
+
+
+for _r in (1.03, 1.04):
+    query(f"propagation_stats_rho{round(_r * 100) - 100}", _stats_sql(f"z{round(_r * 100)}"))(lambda s, d, r=_r: after_feed(s, d, r).counters())
+query("full_propagation_stats", _stats_sql("z100"))(lambda s, d: after_feed(s, d, 1.0).counters())
+
+
+def _batches(slices):
+    return lambda s, d: updates.propagate_batches(base_index(s, d), coll.feed(coll.phrases(s, d)), slices, 1.03).withColumn("batch_id", F.col("batch_id").cast("long"))
+
+
+query("propagate_batch_all", _stats_sql("z103").replace("SELECT (SELECT count(*) FROM new_t)", "SELECT 0::BIGINT AS batch_id, (SELECT count(*) FROM feed) AS n_updates, (SELECT count(*) FROM new_t)", 1))(_batches(1))
+query("propagate_batch_mid")(_batches(4))
+query("propagate_batch_small")(_batches(34))
+
+
+query("lazy_idf_after_batch", sql("SELECT t, df, round(idf, 6) AS idf_p FROM z103", "z103"))(lambda s, d: after_feed(s, d, 1.03).index.idf.select("t", "df", r6("idf").alias("idf_p")))
+
+
+def _posts(rho):
+    def f(spark, d):
+        ix = after_feed(spark, d, rho).index
+        p = stats.postings(ix.tokens, ix.idf)
+        return p.groupBy("t").agg(F.count(F.lit(1)).alias("n"), r6(F.sum(F.col("idf") / F.col("len"))).alias("w_sum"))
+
+    return f
+
+
+query("lazy_postings_after_batch", sql("SELECT t, count(*) AS n, round(sum(idf / len), 6) AS w_sum FROM ga JOIN z103 USING (t) JOIN z103_len USING (sid) GROUP BY t", "z103_len"))(_posts(1.03))
+query("full_propagation_postings", sql("SELECT t, count(*) AS n, round(sum(idf / len), 6) AS w_sum FROM ga JOIN i_ga USING (t) JOIN l_ga USING (sid) GROUP BY t", "l_ga"))(_posts(1.0))
+query("relax_n_moved", sql("SELECT count(*) FILTER (greatest(log2(1 + nb / df_new) / idf_a, idf_a / log2(1 + nb / df_new)) > 1.001 + 1e-12 AND idf_b IS NOT NULL) AS n_moved FROM merged, (SELECT count(*)::DOUBLE AS nb FROM base) WHERE df_new > 0", "merged", "base"))(
+    lambda s, d: after_feed(s, d, 1.001, "n").index.idf.agg(F.count_if("moved").alias("n_moved"))
+)
+query("relax_df_moved", sql("SELECT count(*) FILTER (greatest(log2(1 + na / df_old) / idf_a, idf_a / log2(1 + na / df_old)) > 1.03 + 1e-12) AS n_moved FROM merged, (SELECT count(*)::DOUBLE AS na FROM after_coll) WHERE df_new > 0 AND df_old > 0", "merged", "after_coll"))(
+    lambda s, d: after_feed(s, d, 1.03, "df").index.idf.agg(F.count_if("moved").alias("n_moved"))
+)
+query("sigma_after_batch", sql("SELECT round(max(greatest(idf / idf_now, idf_now / idf)), 6) AS sigma FROM z103", "z103"))(
+    lambda s, d: after_feed(s, d, 1.03).index.idf.agg(r6(F.max(bounds.deviation(F.col("idf"), F.col("idf_now")))).alias("sigma"))
+)
+query("n_drift_band", sql("SELECT round(m * (power(1 + n / m, 1 / 1.05) - 1), 4) AS n_low, round(m * (power(1 + n / m, 1.05) - 1), 4) AS n_high FROM (SELECT max(df)::DOUBLE AS m FROM i_gb), (SELECT count(*)::DOUBLE AS n FROM base)", "i_gb", "base"))(
+    lambda s, d: (lambda ix: ix.idf.agg(F.max("df").cast("double").alias("m")).select(F.round(F.col("m") * (F.pow(1 + ix.n / F.col("m"), F.lit(1 / 1.05)) - 1), 4).alias("n_low"), F.round(F.col("m") * (F.pow(1 + ix.n / F.col("m"), F.lit(1.05)) - 1), 4).alias("n_high")))(base_index(s, d))
+)
+
+# -- what one operation reaches --
+
+
+def _cascade(op: str):
+    def f(spark, d):
+        p = coll.phrases(spark, d)
+        log = coll.feed(p).where(F.col("op") == op)
+        one = log.join(log.agg(F.min("sid").alias("m")), F.col("sid") == F.col("m"), "left_semi")
+        return _cascade_counts(base_index(spark, d), one)
+
+    return f
+
+
+def _cascade_counts(ix: search.Index, one: DataFrame) -> DataFrame:
+    """(effect, n) of a one-row log: lists touched, tokens that come or go, strings and lists that a changed frequency reaches."""
+    signed = updates.signed_tokens(updates.net_effect(one), ix.tokenize)
+    change = signed.groupBy("t").agg(F.sum("sign").alias("d")).where("d != 0")
+    known = ix.idf.select("t", "df")
+    met = change.join(known, "t", "left").withColumn("df", F.coalesce("df", F.lit(0)))
+    reached = ix.tokens.join(change.select("t"), "t", "left_semi").select("sid").distinct()
+    others = ix.tokens.join(reached, "sid", "left_semi").select("t").distinct().join(change.select("t"), "t", "left_anti")
+    rows = [("touched_lists", signed.select("t").distinct()), ("new_tokens", met.where("df = 0")), ("vanished_tokens", met.where("df + d = 0")), ("reached_strings", reached), ("lists_reached_only_by_length", others)]
+    out = None
+    for name, df in rows:
+        part = df.agg(F.lit(name).alias("effect"), F.count(F.lit(1)).alias("n"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def _cascade_sql(op: str) -> str:
+    one = f"(SELECT min(sid) FROM feed WHERE op = '{op}')"
+    c = f"(SELECT t, sum(sign) AS d FROM (SELECT t, 1 AS sign FROM new_t WHERE sid = {one} UNION ALL SELECT t, -1 FROM old_t WHERE sid = {one}) GROUP BY t HAVING sum(sign) <> 0)"
+    r = f"(SELECT DISTINCT sid FROM gb WHERE t IN (SELECT t FROM {c}))"
+    return sql(f"""SELECT 'touched_lists' AS effect, count(*) AS n FROM (SELECT t FROM new_t WHERE sid = {one} UNION SELECT t FROM old_t WHERE sid = {one})
+    UNION ALL SELECT 'new_tokens', count(*) FROM {c} LEFT JOIN i_gb USING (t) WHERE df IS NULL
+    UNION ALL SELECT 'vanished_tokens', count(*) FROM {c} LEFT JOIN i_gb USING (t) WHERE coalesce(df, 0) + d = 0
+    UNION ALL SELECT 'reached_strings', count(*) FROM {r}
+    UNION ALL SELECT 'lists_reached_only_by_length', count(DISTINCT t) FROM gb WHERE sid IN {r} AND t NOT IN (SELECT t FROM {c})""", "feed", "new_t", "old_t", "gb", "i_gb")
+
+
+for _op in ("insert", "delete", "modify"):
+    query(f"{_op}_cascade", _cascade_sql(_op))(_cascade(_op))
+
+o.cte("few", "SELECT t FROM i_gl WHERE df BETWEEN 2 AND 60", "i_gl")
+for _c in ("lbase", "lafter"):
+    o.cte(f"len_{_c}", f"SELECT sid, sqrt(sum(idf * idf)) AS len FROM g_{_c} JOIN i_{_c} USING (t) GROUP BY sid", f"g_{_c}", f"i_{_c}")
+    o.cte(f"p_{_c}", f"SELECT t, sid, len FROM g_{_c} JOIN len_{_c} USING (sid) WHERE t IN (SELECT t FROM few)", f"len_{_c}", "few")
+query("order_changes", sql("SELECT l.t, count(*) AS flips FROM (SELECT t, sid, a.len AS a, b.len AS b FROM p_lbase a JOIN p_lafter b USING (t, sid)) l JOIN (SELECT t, sid, a.len AS a, b.len AS b FROM p_lbase a JOIN p_lafter b USING (t, sid)) r ON l.t = r.t AND l.a < r.a - 1e-12 AND l.b > r.b + 1e-12 GROUP BY l.t", "p_lbase", "p_lafter"))(
+    lambda s, d: _order_changes(s, d)
+)
+
+
+def _order_changes(spark, d):
+    base, log = listing_feed(spark, d)
+    before = search.make_index(base, TRI)
+    after = search.make_index(updates.apply_strings(base, updates.net_effect(log)), TRI)
+    few = search.make_index(coll.listings(spark, d), TRI).idf.where("df between 2 and 60").select("t")
+    lists = lambda ix: ix.tokens.join(few, "t", "left_semi").join(ix.lengths, "sid")
+    return measures.order_changes(lists(before), lists(after))
+
+
+# -- stale search and its accuracy --
+
+
+def _lazy(bound, rho=1.05, tau=0.7, verified=False):
+    def f(spark, d):
+        q, ix = sample_queries(spark, d), after_feed(spark, d, rho).index
+        found = search.search_lazy(q, ix, tau, rho, bound, updates.sigma(ix.idf) if bound == "adaptive" else None)
+        return rounded(search.verify(found, q, ix, tau) if verified else found.drop("certain"), "score")
+
+    return f
+
+
+_LAM = "(SELECT qid, max(coalesce(greatest(z.idf / idf_now, idf_now / z.idf), 1.0)) AS lam FROM z105_v JOIN z105 z USING (t) GROUP BY qid)"
+_SIG = "(SELECT max(greatest(idf / idf_now, idf_now / idf)) AS sig FROM z105)"
+_AA, _BB = "(lam * lam * sig * sig)", "power(lam, 4)"
+_ADAPT = f"(CASE WHEN {_BB} > 1 AND (1 - 1 / {_AA}) * 0.49 <= 1 - 1 / {_BB} THEN 0.7 / (power(lam, 3) * sig - 0.7 * sqrt(({_AA} - 1) * ({_BB} - 1))) ELSE 0.7 / sqrt(0.49 + {_AA} * 0.51) END)"
+query("lazy_search_loose", sql(_ANSWERS.format("z105_sc", "(0.7 / power(1.05, 4))"), "z105_sc"))(_lazy("loose"))
+query("lazy_search_tight", sql(_ANSWERS.format("z105_sc", o.tight(0.7, 1.05)), "z105_sc"))(_lazy("tight"))
+query("lazy_search_adaptive", sql(f"SELECT qid, sid, round(score, 6) AS score FROM z105_sc LEFT JOIN {_LAM} USING (qid), {_SIG} WHERE score >= {_ADAPT} - 1e-9".replace("LEFT JOIN", "JOIN"), "z105_sc"))(_lazy("adaptive"))
+query("lazy_search_verified", sql(_ANSWERS.format("sca", 0.7), "sca"))(_lazy("tight", verified=True))
+
+
+def _accuracy_row(spark, d, rho, tau, bound):
+    q, ix, true = sample_queries(spark, d), after_feed(spark, d, rho).index, search.search(sample_queries(spark, d), exact_after(spark, d), tau)
+    found = search.search_lazy(q, ix, tau, rho, bound, updates.sigma(ix.idf) if bound == "adaptive" else None)
+    return rounded(measures.accuracy(found, true, q), "recall", "precision", "are", "mean_true").select(F.lit(rho).alias("rho"), F.lit(tau).alias("tau"), F.lit(bound).alias("bound"), "recall", "precision", "are", "mean_true")
+
+
+def _union(parts):
+    out = None
+    for p in parts:
+        out = p if out is None else out.unionByName(p)
+    return out
+
+
+def _acc_sql(rho, tau, bound, found) -> str:
+    a = o.accuracy(found, f"SELECT qid, sid, score FROM sca WHERE score >= {tau} - 1e-9")
+    return f"SELECT {rho}::DOUBLE AS rho, {tau}::DOUBLE AS tau, '{bound}' AS bound, round(recall, 6) AS recall, round(precision, 6) AS precision, round(are, 6) AS are, round(mean_true, 6) AS mean_true FROM ({a})"
+
+
+def _found(tag, cut) -> str:
+    return f"SELECT qid, sid, score FROM {tag}_sc WHERE score >= {cut} - 1e-9"
+
+
+_BY_RHO = " UNION ALL ".join(_acc_sql(r, 0.7, "tight", _found(f"z{round(r * 100)}", o.tight(0.7, r))) for r in (1.03, 1.04, 1.05))
+_BY_TAU = " UNION ALL ".join(_acc_sql(1.05, t, "tight", _found("z105", o.tight(t, 1.05))) for t in (0.6, 0.7, 0.8))
+query("accuracy_by_rho", sql(_BY_RHO, "sca", "z103_sc", "z104_sc", "z105_sc"))(lambda s, d: _union(_accuracy_row(s, d, r, 0.7, "tight") for r in (1.03, 1.04, 1.05)))
+query("accuracy_by_tau", sql(_BY_TAU, "sca", "z105_sc"))(lambda s, d: _union(_accuracy_row(s, d, 1.05, t, "tight") for t in (0.6, 0.7, 0.8)))
+query("accuracy_by_bound", sql(
+    _acc_sql(1.05, 0.7, "loose", _found("z105", "(0.7 / power(1.05, 4))")) + " UNION ALL " + _acc_sql(1.05, 0.7, "tight", _found("z105", o.tight(0.7, 1.05)))
+    + " UNION ALL " + _acc_sql(1.05, 0.7, "adaptive", f"SELECT qid, sid, score FROM z105_sc JOIN {_LAM} USING (qid), {_SIG} WHERE score >= {_ADAPT} - 1e-9"), "sca", "z105_sc",
+))(lambda s, d: _union(_accuracy_row(s, d, 1.05, 0.7, b) for b in ("loose", "tight", "adaptive")))
+query("accuracy_pivot", sql("SELECT max(precision) FILTER (tau = 0.6) AS \"tau_0.6\", max(precision) FILTER (tau = 0.7) AS \"tau_0.7\", max(precision) FILTER (tau = 0.8) AS \"tau_0.8\" FROM (" + _BY_TAU + ")", "sca", "z105_sc"))(
+    lambda s, d: QUERIES["accuracy_by_tau"](s, d).groupBy().pivot("tau", [0.6, 0.7, 0.8]).agg(F.max("precision")).toDF("tau_0.6", "tau_0.7", "tau_0.8")
+)
+
+
+def _baseline_recall(spark, d, ix):
+    q = sample_queries(spark, d)
+    found, true = search.search(q, ix, 0.7), search.search(q, exact_after(spark, d), 0.7)
+    return rounded(measures.accuracy(found, true, q), "recall", "precision").select("recall", "precision")
+
+
+query("blocked_updates_recall", sql("SELECT round(recall, 6) AS recall, round(precision, 6) AS precision FROM (" + o.accuracy("SELECT qid, sid, score FROM sc WHERE score >= 0.7 - 1e-9", "SELECT qid, sid, score FROM sca WHERE score >= 0.7 - 1e-9") + ")", "sc", "sca"))(
+    lambda s, d: _baseline_recall(s, d, base_index(s, d))
+)
+query("staged_updates_recall")(lambda s, d: _baseline_recall(s, d, updates.staged(base_index(s, d), coll.feed(coll.phrases(s, d)), 500)))
+
+
+def _scaled(share: int):
+    """Counters on the documents with doc_id % 3 < share, the feed being the full one's inserts and the others among these ids."""
+
+    def f(spark, d):
+        p = coll.phrases(spark, d)
+        base = coll.base(p).where((F.expr("sid div 100000") % 3) < share)
+        log = coll.feed(p).where((F.col("op") == "insert") | ((F.expr("sid div 100000") % 3) < 1))
+        return updates.propagate(search.make_index(base, TRI), log, 1.04).counters()
+
+    return f
+
+
+for _share, _name in ((1, "third"), (2, "two_thirds"), (3, "full")):
+    o.cte(f"sb{_share}", f"SELECT sid, s FROM base WHERE sid // 100000 % 3 < {_share}", "base")
+    o.cte(f"sf{_share}", "SELECT * FROM feed WHERE op = 'insert' OR sid // 100000 % 3 < 1", "feed")
+    o.cte(f"sa{_share}", f"SELECT sid, s FROM sb{_share} WHERE sid NOT IN (SELECT sid FROM sf{_share}) UNION ALL SELECT sid, new_s FROM sf{_share} WHERE new_s IS NOT NULL", f"sb{_share}", f"sf{_share}")
+    for _x in ("sb", "sa"):
+        o.cte(f"g{_x}{_share}", o.grams(f"{_x}{_share}", 3), f"{_x}{_share}")
+        o.cte(f"i{_x}{_share}", o.idf_of(f"g{_x}{_share}", f"{_x}{_share}"), f"g{_x}{_share}", f"{_x}{_share}")
+    o.cte(f"mv{_share}", f"SELECT t FROM isb{_share} b JOIN isa{_share} a USING (t) WHERE greatest(a.idf / b.idf, b.idf / a.idf) > 1.04 + 1e-12", f"isb{_share}", f"isa{_share}")
+    o.cte(f"af{_share}", f"SELECT DISTINCT sid FROM gsa{_share} WHERE t IN (SELECT t FROM mv{_share})", f"gsa{_share}", f"mv{_share}")
+    query(f"scaleup_stats_{_name}", sql(f"""SELECT (SELECT count(*) FROM new_t WHERE sid IN (SELECT sid FROM sf{_share})) + (SELECT count(*) FROM old_t WHERE sid IN (SELECT sid FROM sf{_share})) AS n_ops, (SELECT count(*) FROM mv{_share}) AS n_moved,
+        (SELECT count(*) FROM af{_share}) AS n_ids, (SELECT count(DISTINCT t) FROM gsa{_share} WHERE sid IN (SELECT sid FROM af{_share})) AS n_lists, (SELECT count(*) FROM gsa{_share} WHERE sid IN (SELECT sid FROM af{_share})) AS n_idf_updates""", "new_t", "old_t", f"af{_share}"))(_scaled(_share))
+
+
+def flagship(spark: SparkSession, d: str) -> DataFrame:
+    """(qid, sid, score, certain): lazy search after the feed is propagated as one batch."""
+    rho, tau = 1.05, 0.7
+    ix = after_feed(spark, d, rho).index
+    return search.search_lazy(sample_queries(spark, d, 8), ix, tau, rho, "tight")
+
+
+QUERIES["lazy_search_flagship"] = flagship
