@@ -39,15 +39,21 @@ class Tokenize:
             yield p[i : i + n], i + 1
 
 
-@pandas_udf("double")
-def l2_length(idf: pd.Series) -> float:
-    """The root of the sum of squares, as an aggregate; the built-in form is faster."""
+def l2_length():
+    """The root of the sum of squares, as an aggregate; the built-in form is faster. Needs a running session."""
+    return pandas_udf(_l2_length, "double")
+
+
+def _l2_length(idf: pd.Series) -> float:
     return float((idf * idf).sum() ** 0.5)
 
 
-@pandas_udf("string")
-def strip_plural(s: pd.Series) -> pd.Series:
-    """An example of the stemming hook: final s of longer words goes."""
+def strip_plural():
+    """An example of the stemming hook: final s of longer words goes. Needs a running session."""
+    return pandas_udf(_strip_plural, "string")
+
+
+def _strip_plural(s: pd.Series) -> pd.Series:
     return s.str.replace(r"(\w{3,}?)s\b", r"\1", regex=True)
 
 
@@ -57,7 +63,7 @@ def register(spark: SparkSession) -> None:
     for head, body in SQL_FUNCTIONS.items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {head} RETURN {body}")
     spark.udtf.register("tokenize", Tokenize)
-    spark.udf.register("l2_length", l2_length)
+    spark.udf.register("l2_length", l2_length())
 
 
 def lateral_tokens(spark: SparkSession, view: str, n: int = 3):

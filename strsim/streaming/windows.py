@@ -7,7 +7,9 @@ from pyspark.sql import functions as F
 
 
 def event_stream(spark: SparkSession, folder: str, schema, per_trigger: int = 1) -> DataFrame:
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(folder)
+    """The event files as a stream; ts is made an instant, as watermarks ask for one."""
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", per_trigger).parquet(folder)
+    return stream.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
 def deduplicated(stream: DataFrame, key: str = "seq", late: str = "10 minutes") -> DataFrame:
@@ -41,7 +43,7 @@ def interval_join(left: DataFrame, right: DataFrame, minutes: int = 5, bucket: i
 
     Equality on the user and on a bucket of time keeps the join an equi-join; each right row is sent to the buckets it may meet.
     """
-    sec = F.unix_micros("ts") / 1_000_000
+    sec = F.unix_micros(F.col("ts").cast("timestamp")) / 1_000_000
     a = left.select(F.col("event_id").alias("l_id"), "user_id", F.col("ts").alias("l_ts"), F.floor(sec / bucket).alias("b"))
     span = (minutes * 60 + bucket - 1) // bucket
     b = right.select(F.col("event_id").alias("r_id"), "user_id", F.col("ts").alias("r_ts"), F.explode(F.sequence(F.floor(sec / bucket), F.floor(sec / bucket) + span)).alias("b"))
