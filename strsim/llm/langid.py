@@ -170,7 +170,7 @@ def viterbi(scores: np.ndarray, rows: np.ndarray, n: int, penalty: float = SWITC
         b = b + scores[at]
         best[:m] = b
         top[at] = b.argmax(axis=1)
-    state = top[begin + np.maximum(count, 1) - 1].astype(np.int64) if len(rows) else np.zeros(0, np.int64)
+    state = top[np.minimum(begin + np.maximum(count, 1), len(rows)) - 1].astype(np.int64)
     for t in range(steps - 1, -1, -1):
         m = alive[t]
         at = begin[:m] + t

@@ -202,15 +202,15 @@ def train(corpus: list[str], seed: int = 23) -> Model:
     w, g = np.zeros((1 << BITS, len(classes))), np.full((1 << BITS, len(classes)), 1e-6)
     b, gb = np.zeros(len(classes)), np.full(len(classes), 1e-6)
     order = np.flatnonzero(~held)
-    for _ in range(6):
+    own = [np.unique(ids[a:b], return_counts=True) for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)]
+    for _ in range(5):
         for k in rng.permutation(order):
-            i = ids[cuts[k] : cuts[k + 1]]
-            x = 1 / np.sqrt(len(i))
-            z = w[i].sum(axis=0) * x + b
+            i, count = own[k]
+            x = 1 / np.sqrt(count.sum())
+            z = (count @ w[i]) * x + b
             p = np.exp(z - z.max())
             p /= p.sum()
             p[y[k]] -= 1
-            i = np.unique(i)
             step = p * x
             g[i] += step * step
             w[i] -= 0.2 * step / np.sqrt(g[i])

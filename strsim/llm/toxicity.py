@@ -150,40 +150,46 @@ def fit_link(weight: np.ndarray, words: np.ndarray, label: np.ndarray, ridge: fl
 
 
 def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Lexicon:
-    """Learn lexicon and link from at most sample_rows labelled documents, two thirds for the lexicon."""
+    """Learn lexicon and link from at most sample_rows labelled documents."""
     ship(docs.sparkSession)
     sample = stage(labelled_sample(docs, labels, "toxic", sample_rows).withColumn("part", F.abs(F.xxhash64("doc_id", F.lit(3))) % 3))
 
     def count(batches):
-        toxic, other, n = Counter(), Counter(), [0, 0]
+        toxic, other, n = Counter(), Counter(), Counter()
         for b in batches:
-            for text, label in zip(b.column("text").to_pylist(), b.column("label").to_pylist(), strict=True):
-                (toxic if label else other).update(entries(fold(text)))
-                n[1 if label else 0] += 1
-        words = list(toxic)  # a word that no toxic document holds is of no use
-        yield pa.RecordBatch.from_arrays(
-            [pa.array([*words, ""]), pa.array([*(toxic[w] for w in words), n[1]], pa.int64()), pa.array([0] * (len(words) + 1), pa.int64()), pa.array([0] * len(words) + [n[0]], pa.int64())],
-            names=["word", "toxic", "other", "rest"],
-        )
-        words = list(other)
-        yield pa.RecordBatch.from_arrays([pa.array(words, pa.string()), pa.array([0] * len(words), pa.int64()), pa.array([other[w] for w in words], pa.int64()), pa.array([0] * len(words), pa.int64())], names=["word", "toxic", "other", "rest"])
-
+            for text, label, part in zip(b.column("text").to_pylist(), b.column("label").to_pylist(), b.column("part").to_pylist(), strict=True):
+                held, label = part == 2, bool(label)
+                found = entries(fold(text))
+                (toxic if label else other).update((w, held) for w in found)
+                n[held, label] += 1
+        rows = [(w, h, c, 0) for (w, h), c in toxic.items()] + [(w, h, 0, c) for (w, h), c in other.items()]
+        rows += [("", h, n[h, True], n[h, False]) for h in (False, True)]  # the documents counted
+        for at in range(0, len(rows), 50_000):
+            cols = list(zip(*rows[at : at + 50_000], strict=True))
+            kinds = (pa.string(), pa.bool_(), pa.int64(), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["word", "held", "toxic", "other"])
+
+    own = lambda c: F.sum(F.when(~F.col("held"), F.col(c)).otherwise(0)).alias(c)
     counts = stage(
-        sample.where("part < 2").mapInArrow(count, "word string, toxic long, other long, rest long")
-        .groupBy("word").agg(F.sum("toxic").alias("toxic"), F.sum("other").alias("other"), F.sum("rest").alias("rest"))
-        .where((F.col("word") == "") | (F.col("toxic") >= MIN_TOXIC_DOCS))
+        sample.mapInArrow(count, "word string, held boolean, toxic long, other long")
+        .groupBy("word").agg(own("toxic"), own("other"), F.sum("toxic").alias("toxic_all"), F.sum("other").alias("other_all"))
+        .where((F.col("word") == "") | (F.col("toxic_all") >= MIN_TOXIC_DOCS))
     )
     totals = counts.where("word = ''").first()
-    if totals is None or not totals.toxic or not totals.rest:
+    if totals is None or not totals.toxic or not totals.other:
         return Lexicon({}, link=(-35.0, 0.0, 0.0, 0.0))
-    odds = F.log((F.col("toxic") + 0.5) / (totals.toxic + 1.0)) - F.log((F.col("other") + 0.5) / (totals.rest + 1.0))
-    kept = counts.where("word != ''").withColumn("weight", odds).where(F.col("weight") >= MIN_LOG_ODDS)
-    kept = kept.orderBy(F.desc(F.col("weight") * F.col("toxic")), "word").limit(LEXICON_WORDS).collect()
-    lexicon = Lexicon({r.word: float(r.weight) for r in kept})
-    seen = measured(sample.where("part = 2"), lexicon, keep=("label",)).toPandas()
-    if seen.label.nunique() < 2:
-        return lexicon
-    lexicon.link = fit_link(seen.weight.to_numpy(), seen.words.to_numpy(), seen.label.to_numpy())
+
+    def words(toxic: str, other: str) -> dict[str, float]:
+        odds = F.log((F.col(toxic) + 0.5) / (totals[toxic] + 1.0)) - F.log((F.col(other) + 0.5) / (totals[other] + 1.0))
+        kept = counts.where(F.col("word") != "").where(F.col(toxic) >= MIN_TOXIC_DOCS).withColumn("weight", odds).where(F.col("weight") >= MIN_LOG_ODDS)
+        kept = kept.orderBy(F.desc(F.col("weight") * F.col(toxic)), "word").limit(LEXICON_WORDS)
+        return {r.word: float(r.weight) for r in kept.collect()}
+
+    # the link is learned where the lexicon did not look; then the lexicon takes in those documents too
+    seen = measured(sample.where("part = 2"), Lexicon(words("toxic", "other")), keep=("label",)).toPandas()
+    lexicon = Lexicon(words("toxic_all", "other_all"))
+    if seen.label.nunique() == 2:
+        lexicon.link = fit_link(seen.weight.to_numpy(), seen.words.to_numpy(), seen.label.to_numpy())
     return lexicon
 
 
