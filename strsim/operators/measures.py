@@ -18,9 +18,9 @@ def accuracy(found: DataFrame, true: DataFrame, queries: DataFrame) -> DataFrame
     )
     per = queries.select("qid").join(per, "qid", "left").fillna(0)
     return per.agg(
-        F.avg(F.when(F.col("true") > 0, F.col("hits") / F.col("true")).otherwise(1.0)).alias("recall"),
-        F.avg(F.when(F.col("found") > 0, F.col("hits") / F.col("found")).otherwise(1.0)).alias("precision"),
-        F.coalesce(F.sum("err") / F.sum("hits"), F.lit(0.0)).alias("are"),
+        F.avg(F.coalesce(F.try_divide("hits", "true"), F.lit(1.0))).alias("recall"),
+        F.avg(F.coalesce(F.try_divide("hits", "found"), F.lit(1.0))).alias("precision"),
+        F.coalesce(F.try_divide(F.sum("err"), F.sum("hits")), F.lit(0.0)).alias("are"),
         F.avg("true").alias("mean_true"),
     )
 
