@@ -2,7 +2,7 @@
 
 1. Every text becomes its set of shingles (hashes). Equal sets are one class; all that follows is
    between classes, so copies are never expanded.
-2. PartEnum signatures (:func:`~strsim.llm.shingles.signatures`): linked classes share one at least.
+2. PartEnum signatures (:func:`~strsim.llm.shingles.signatures`): linked classes always share one.
    They are shuffled by value and read as sorted runs.
 3. A run of up to ``COLD_RUN`` classes gives its pairs. A longer one (a passage that many share, or a
    large group of near copies) is dealt in blocks; inside a block all pairs are tested by numpy on

@@ -93,8 +93,13 @@ def matrix(sketch: np.ndarray, bytes_: int) -> np.ndarray:
 SMALL_SET = 40
 #: Largest over smallest set of a size band; neighbouring bands overlap, so that sets which may link share one.
 BAND_RATIO = 2.0
-#: Parts of the domain beyond those that differences could reach; similar sets agree on at least one part more.
-SPARE_PARTS = 2
+#: Parts of the domain beyond those that differences could reach: so many, and one more in SPARE_SHARE of them.
+#: Similar sets agree on at least one part more.
+SPARE_PARTS, SPARE_SHARE = 2, 20
+
+
+def element_signatures(hashes: np.ndarray) -> np.ndarray:
+    return splitmix(hashes ^ _U(0x3C6EF372FE94F82B))
 
 
 def signatures(cuts: np.ndarray, hashes: np.ndarray, percent: int) -> tuple[np.ndarray, np.ndarray]:
@@ -105,9 +110,15 @@ def signatures(cuts: np.ndarray, hashes: np.ndarray, percent: int) -> tuple[np.n
     the hashed domain at least one is untouched, and its contents are a signature both share.
     Sets below SMALL_SET use the first elements in hash order instead, as many as linked sets cannot
     both do without; those near the border have both kinds.
+
+    Empty parts give no signature, as nearly all sets would share it. So linked sets could have none in
+    common if all parts that they agree on were empty; then every part in use holds a difference, and both
+    sets use no more parts than they can have differences. Sets of which that is true, which are
+    few, get the first elements in hash order too: no linked pair is without a common signature.
     """
     n = np.diff(cuts)
     row = np.repeat(np.arange(len(n)), n)
+    sparse = np.zeros(len(n), dtype=bool)
     step = BAND_RATIO * percent / 100
     band0 = np.floor(np.log(np.maximum(n, SMALL_SET) / SMALL_SET) / np.log(step) + 1e-12).astype(np.int64)
     rows, sigs = [], []
@@ -117,7 +128,8 @@ def signatures(cuts: np.ndarray, hashes: np.ndarray, percent: int) -> tuple[np.n
             band = band0 - lower
             most = BAND_RATIO * SMALL_SET * step ** band.astype(float)
             use = (n >= SMALL_SET) & (band >= 0) & (n <= most + 1e-9)
-            parts = (np.floor(2 * most * (100 - percent) / (100 + percent) + 1e-9) + 1 + SPARE_PARTS).astype(np.uint64)
+            reach = np.floor(2 * most * (100 - percent) / (100 + percent) + 1e-9).astype(np.int64) + 1
+            parts = (reach + SPARE_PARTS + reach // SPARE_SHARE).astype(np.uint64)
             el = np.flatnonzero(use[row])
             if not len(el):
                 continue
@@ -126,15 +138,17 @@ def signatures(cuts: np.ndarray, hashes: np.ndarray, percent: int) -> tuple[np.n
             new = np.ones(len(r), dtype=bool)
             new[1:] = (r[1:] != r[:-1]) | (p[1:] != p[:-1])
             at = np.flatnonzero(new)
+            partner = np.minimum(np.floor(most + 1e-9).astype(np.int64), n * 100 // percent)
+            sparse |= use & (np.bincount(r[at], minlength=len(n)) * (100 + percent) <= (n + partner) * (100 - percent))
             content = np.add.reduceat(mixed[el], at)
             sigs.append(splitmix(content + p[at] * _U(0x9E3779B97F4A7C15) + (band[r[at]] + 1).astype(np.uint64) * _U(0xC2B2AE3D27D4EB4F)))
             rows.append(r[at])
-    small = (n > 0) & (n * percent < SMALL_SET * 100)
+    small = (n > 0) & (n * percent < SMALL_SET * 100) | sparse
     if small.any():
         place = np.arange(len(hashes)) - cuts[:-1][row]
         prefix = n - (n * percent + 99) // 100 + 1
         el = np.flatnonzero(small[row] & (place < prefix[row]))
-        sigs.append(splitmix(hashes[el] ^ _U(0x3C6EF372FE94F82B)))
+        sigs.append(element_signatures(hashes[el]))
         rows.append(row[el])
     if not rows:
         return np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.uint64)

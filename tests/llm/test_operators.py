@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from strsim.llm import bpe, chat, components, langid, licenses, media, merkle, mixing, quality, setjoin, toxicity
 from strsim.llm.blocks import Block, blocks, run_hashes
 from strsim.llm.queries import QUERIES
-from strsim.llm.shingles import intersection, matrix, shingle_sets, signatures, sketches
+from strsim.llm.shingles import element_signatures, intersection, matrix, shingle_sets, signatures, sketches
 
 from .conftest import prose
 
@@ -285,6 +285,27 @@ def test_linked_sets_share_a_signature_and_sketches_bound_distance():
             assert np.bitwise_count(m[0] ^ m[1]).sum() <= len(a) + len(b) - 2 * o
 
 
+def test_linked_sets_that_agree_on_empty_parts_only_share_a_signature():
+    """Elements in 16 places of the hashed domain, with a difference at each of them."""
+    rng = np.random.default_rng(4)
+    at = lambda k, m: (np.uint64((2 * k + 1) * 2**32 // 40) << np.uint64(32)) + rng.integers(0, 2**32, m).astype(np.uint64)
+    core = np.concatenate([at(k, 4) for k in range(16)])
+    a = np.sort(np.concatenate([core, *[at(k, 1) for k in range(8)]]))
+    b = np.sort(np.concatenate([core, *[at(k, 1) for k in range(8, 16)]]))
+    assert intersection(a, b) * 100 == 80 * (len(a) + len(b) - intersection(a, b))
+    row, sig = signatures(np.array([0, len(a), len(a) + len(b)]), np.concatenate([a, b]), 80)
+    assert set(sig[row == 0]) & set(sig[row == 1])
+
+
+def test_few_sets_need_prefixes_besides_parts():
+    rng = np.random.default_rng(5)
+    for n in (50, 64, 80, 81, 128, 500, 2000, 10000):
+        sets = [np.sort(rng.integers(0, 2**63, n).astype(np.uint64) * np.uint64(2)) for _ in range(40)]
+        row, sig = signatures(np.arange(41) * n, np.concatenate(sets), 80)
+        with_prefix = np.unique(row[np.isin(sig, element_signatures(np.concatenate(sets)))])
+        assert len(with_prefix) <= 2
+
+
 def test_components_of_paths_and_stars(spark):
     links = [(i, i + 1) for i in range(60)] + [(100, 100 + i) for i in range(1, 30)] + [(200, 200), (300, 301), (301, 300)]
     got = {r.node: r.label for r in components.components(spark.createDataFrame(links, "a long, b long")).collect()}
