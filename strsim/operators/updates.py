@@ -101,12 +101,17 @@ def apply_strings(coll: DataFrame, net: DataFrame) -> DataFrame:
 
 
 def propagate(index: Index, log: DataFrame, rho: float, relax: str = "both") -> Propagation:
-    """Apply a batch lazily. rho = 1 refreshes every idf that changed at all."""
+    """Apply a batch lazily. rho = 1 refreshes every idf that changed at all.
+
+    Under L0 no length hangs on an idf: idfs are always current and no other string is affected.
+    """
     net = net_effect(log)
     signed = signed_tokens(net, index.tokenize)
     delta = net.agg(F.count_if(F.col("new_s").isNotNull()) - F.count_if(F.col("old_s").isNotNull())).first()[0]
     n = index.n + int(delta)
     idf = judged(merge_df(index.idf, signed), n, rho, index.form, index.n, relax)
+    if index.norm == "l0":
+        idf = idf.withColumns({"idf": F.col("idf_now"), "moved": F.lit(False)})
     tokens = index.tokens.join(net.select("sid"), "sid", "left_anti").unionByName(signed.where("sign > 0").select("sid", "t"))
     after = Index(apply_strings(index.coll, net), tokens, idf, n, index.tokenize, index.norm, index.form)
     # a string counts once, however many moved tokens it holds

@@ -11,19 +11,24 @@ from __future__ import annotations
 import json
 import time
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.text import Tokenizer, gram_tokenizer
 from ..operators import updates as up
 from ..operators.search import Index
+from ..operators.stats import lengths
 
-ENTRY = "t string, sid long, len double, segment int, bucket int"
+ENTRY = "t string, sid long, len double, s string, segment int, bucket int"
 STRATEGIES = ("global_sort", "group_then_sort", "direct_insert", "unsorted", "sid_sorted")
 #: Dead ids (8 bytes each) up to which they are broadcast to a read; beyond, they are joined by shuffling.
 BROADCAST_IDS = 2_000_000
 #: A store is compacted when its deltas hold more than this share of the entries, or it has more segments.
 DELTA_SHARE, SEGMENTS = 0.05, 20
+#: Entries a file holds; a journal that outgrows it rolls over to further files.
+FILE_ROWS = 20_000_000
+#: Queries up to which a batch's tokens and windows are folded into the scan; beyond, they are joined by shuffling.
+FOLDED_QUERIES = 1000
 
 
 def bucket_of(t, buckets: int):
@@ -72,35 +77,56 @@ class IndexStore:
 
     def _write_entries(self, entries: DataFrame, segment: int, buckets: int, strategy: str) -> None:
         df = entries.withColumn("bucket", bucket_of(F.col("t"), buckets))
+        kept = [c for c in ("len", "sid", "s") if c in entries.columns]
         path = f"{self.path}/entries/segment={segment}"
         if strategy == "group_then_sort":
             # a list a row, sorted as an array: memory holds the longest list
-            df = df.groupBy("bucket", "t").agg(F.array_sort(F.collect_list(F.struct("len", "sid"))).alias("l"))
-            df = df.select("bucket", "t", F.explode("l").alias("e")).select("t", "e.sid", "e.len", "bucket")
+            df = df.groupBy("bucket", "t").agg(F.array_sort(F.collect_list(F.struct(*kept))).alias("l"))
+            df = df.select("bucket", "t", F.explode("l").alias("e")).select("t", "e.*", "bucket")
         elif strategy == "direct_insert":
-            df = df.select("t", "sid", "len", "bucket")  # as it comes: many small files, nothing ordered
+            df = df.select("t", *kept, "bucket")  # as it comes: many small files, nothing ordered
         elif strategy == "unsorted":
-            df = df.repartition(buckets, "bucket").select("t", "sid", "len", "bucket")
+            df = df.repartition(buckets, "bucket").select("t", *kept, "bucket")
         else:
             order = ("t", "len", "sid") if strategy == "global_sort" else ("t", "sid")
-            df = df.repartition(buckets, "bucket").sortWithinPartitions("bucket", *order).select("t", "sid", "len", "bucket")
-        df.write.mode("overwrite").partitionBy("bucket").parquet(path)
+            df = df.repartition(buckets, "bucket").sortWithinPartitions("bucket", *order).select("t", *kept, "bucket")
+        df.write.mode("overwrite").option("maxRecordsPerFile", FILE_ROWS).partitionBy("bucket").parquet(path)
 
-    def create(self, index: Index, rho: float, buckets: int = 16, strategy: str = "global_sort", gram_n: int = 3) -> None:
-        """Write generation 1. timings has the seconds of: strings, idfs, entries."""
+    def create(self, index: Index, rho: float, buckets: int = 16, strategy: str = "global_sort", gram_n: int = 3, payload: str = "id") -> None:
+        """Write generation 1 with the lengths of the index's norm, l2 or l0. timings has the seconds of: strings, idfs, entries.
+
+        payload "string" keeps each string in every entry, so that answers come with it; with "id" they look it up.
+        """
         if strategy not in STRATEGIES:
             raise ValueError(f"strategy must be one of {STRATEGIES}")
-        kept = index.coll.withColumn("tokens", F.array_distinct(self.tokenize(F.col("s"))))
-        self._timed("strings", lambda: kept.withColumn("segment", F.lit(0)).write.mode("overwrite").parquet(f"{self.path}/strings/segment=0"))
-        self._timed("idfs", lambda: index.idf.select("t", "df", "idf", F.col("idf").alias("idf_now")).write.mode("overwrite").parquet(f"{self.path}/idf/generation=1"))
-        idf = self.spark.read.parquet(f"{self.path}/idf/generation=1")
-        own = Index(index.coll, self._tokens(self.spark.read.parquet(f"{self.path}/strings/segment=0")), idf, index.n, self.tokenize)
-        self._timed("entries", lambda: self._write_entries(own.tokens.join(own.lengths, "sid"), 0, buckets, strategy))
-        self._publish({"generation": 1, "n": index.n, "n_b": index.n, "rho": rho, "sigma": 1.0, "norm": "l2", "idf_form": "log1p", "gram_n": gram_n, "buckets": buckets, "segments": [0], "epochs": []})
+        if index.norm not in ("l2", "l0") or payload not in ("id", "string"):
+            raise ValueError("norm must be l2 or l0, payload id or string")
+        m = {"rho": rho, "norm": index.norm, "idf_form": index.form, "gram_n": gram_n, "buckets": buckets, "payload": payload, "epochs": []}
+        self._build(index, m, 1, 0, strategy)
+
+    def _build(self, index: Index, m: dict, g: int, segment: int, strategy: str) -> None:
+        self._timed("strings", lambda: self._write_strings(index.coll, segment))
+        self._timed("idfs", lambda: index.idf.select("t", "df", "idf", F.col("idf").alias("idf_now")).write.mode("overwrite").parquet(f"{self.path}/idf/generation={g}"))
+        self._timed("entries", lambda: self._write_entries(self._fresh_entries(segment, g, m), segment, m["buckets"], strategy))
+        self._publish(m | {"generation": g, "n": index.n, "n_b": index.n, "sigma": 1.0, "segments": [segment], "gone": 0})
+
+    def _write_strings(self, strings: DataFrame, segment: int) -> None:
+        df = strings.select("sid", "s", F.array_distinct(self.tokenize(F.col("s"))).alias("tokens"))
+        df.write.mode("overwrite").parquet(f"{self.path}/strings/segment={segment}")
+
+    def _fresh_entries(self, segment: int, g: int, m: dict) -> DataFrame:
+        """(t, sid, len), and s if entries keep it, of the strings written as a segment, by the idfs of generation g."""
+        strings = self.spark.read.schema("sid long, s string, tokens array<string>").parquet(f"{self.path}/strings/segment={segment}")
+        tokens = self._tokens(strings)
+        if m["norm"] == "l0":
+            df = strings.select("sid", "s", F.size("tokens").cast("double").alias("len"), F.explode("tokens").alias("t"))
+            return df if m["payload"] == "string" else df.drop("s")
+        lens = lengths(tokens, self.spark.read.parquet(f"{self.path}/idf/generation={g}"))
+        return (self._tokens(strings, "s") if m["payload"] == "string" else tokens).join(lens, "sid")
 
     @staticmethod
-    def _tokens(strings: DataFrame) -> DataFrame:
-        return strings.select("sid", F.explode("tokens").alias("t"))
+    def _tokens(strings: DataFrame, *more: str) -> DataFrame:
+        return strings.select("sid", *more, F.explode("tokens").alias("t"))
 
     # -- reading --
 
@@ -119,7 +145,7 @@ class IndexStore:
         return df.join(tombs, "sid", "left").where(F.col("gone_at").isNull() | (F.col("segment") >= F.col("gone_at"))).drop("gone_at")
 
     def entries(self, tokens: list[str] | None = None, low: float | None = None, high: float | None = None) -> DataFrame:
-        """(t, sid, len) of the live generation; a list of tokens and a window of lengths reach the scan as literals."""
+        """(t, sid, len), and s if entries keep it, of the live generation; a list of tokens and a window of lengths reach the scan as literals."""
         m = self.manifest()
         df = self.spark.read.schema(ENTRY).option("basePath", f"{self.path}/entries").parquet(*[f"{self.path}/entries/segment={s}" for s in m["segments"]])
         if tokens is not None:
@@ -127,7 +153,7 @@ class IndexStore:
             df = df.where(F.col("bucket").isin([r.b for r in numbers.collect()]) & F.col("t").isin(tokens))
         if low is not None:
             df = df.where((F.col("len") >= low) & (F.col("len") <= high))
-        return self._live(df, m).select("t", "sid", "len")
+        return self._live(df, m).select("t", "sid", "len", *(["s"] if m["payload"] == "string" else []))
 
     def strings(self) -> DataFrame:
         m = self.manifest()
@@ -140,27 +166,48 @@ class IndexStore:
     def index(self) -> Index:
         """The live generation as an index for the search methods."""
         strings, m = self.strings(), self.manifest()
-        return Index(strings.select("sid", "s"), self._tokens(strings), self.idf(), m["n"], self.tokenize)
+        return Index(strings.select("sid", "s"), self._tokens(strings), self.idf(), m["n"], self.tokenize, m["norm"], m["idf_form"])
 
-    def search(self, queries: DataFrame, tau: float, bound: str = "tight", limit: int = 1000) -> DataFrame:
-        """(qid, sid, score, certain) by the stored entries, for a bounded batch of queries.
-
-        The batch's tokens and the outermost of its windows are folded into the scan.
-        """
+    def _met(self, v: DataFrame, few: bool) -> DataFrame:
+        """Entries of the tokens of v (qid, t, idf, lq, and lo, hi if lengths count). Few queries' tokens and windows reach the scan."""
+        windowed = "lo" in v.columns
+        if not few:
+            met = self.entries().join(v, "t")
+        else:
+            span = (F.min("lo"), F.max("hi")) if windowed else (F.lit(None), F.lit(None))
+            # one row, of at most FOLDED_QUERIES short strings' tokens
+            row = v.agg(F.collect_set("t").alias("t"), span[0].alias("lo"), span[1].alias("hi")).first()
+            met = self.entries(sorted(row.t), row.lo, row.hi).join(F.broadcast(v), "t")
+        return met.where((F.col("len") >= F.col("lo")) & (F.col("len") <= F.col("hi"))) if windowed else met
+
+    def search(self, queries: DataFrame, tau: float, bound: str = "tight") -> DataFrame:
+        """(qid, sid, score, certain), and s if entries keep it, by the stored L2 entries."""
         from ..functions import bounds
         from ..operators.search import query_vectors, reduced_tau
 
         m, ix = self.manifest(), self.index()
-        vectors = reduced_tau(query_vectors(queries.limit(limit), ix), tau, m["rho"], bound, m["sigma"])
+        if m["norm"] != "l2":
+            raise ValueError("thresholds need L2 lengths; use best")
+        vectors = reduced_tau(query_vectors(queries, ix), tau, m["rho"], bound, m["sigma"])
         lo, hi = bounds.length_window(F.col("tau"), F.col("lq"))
-        v = vectors.select("qid", "t", "idf", "lq", "tau", lo.alias("lo"), hi.alias("hi"))
-        rows = v.select("t", "lo", "hi").collect()  # at most `limit` short strings' tokens
-        if not rows:
-            return v.select("qid", F.lit(0).cast("long").alias("sid"), F.lit(0.0).alias("score"), F.lit(True).alias("certain"))
-        met = self.entries(sorted({r.t for r in rows}), min(r.lo for r in rows), max(r.hi for r in rows)).join(F.broadcast(v), "t")
-        met = met.where((F.col("len") >= F.col("lo")) & (F.col("len") <= F.col("hi")))
-        scored = met.groupBy("qid", "sid").agg((F.sum(F.col("idf") * F.col("idf")) / (F.first("lq") * F.first("len"))).alias("score"), F.first("tau").alias("tau"))
-        return scored.where(F.col("score") >= F.col("tau") - bounds.EPS).select("qid", "sid", "score", (F.col("score") >= bounds.tau_certain(tau, m["rho"])).alias("certain"))
+        met = self._met(vectors.select("qid", "t", "idf", "lq", "tau", lo.alias("lo"), hi.alias("hi")), self._few(queries))
+        text = [F.first("s").alias("s")] if m["payload"] == "string" else []
+        scored = met.groupBy("qid", "sid").agg((F.sum(F.col("idf") * F.col("idf")) / (F.first("lq") * F.first("len"))).alias("score"), F.first("tau").alias("tau"), *text)
+        out = scored.where(F.col("score") >= F.col("tau") - bounds.EPS).withColumn("certain", F.col("score") >= bounds.tau_certain(tau, m["rho"]))
+        return out.drop("tau")
+
+    def best(self, queries: DataFrame, wanted: DataFrame) -> DataFrame:
+        """(qid, sid, score, rank): as many best answers as wanted (qid, k) says for each query, from whole lists."""
+        from ..operators.search import query_vectors
+
+        met = self._met(query_vectors(queries.join(wanted, "qid", "left_semi"), self.index()).select("qid", "t", "idf", "lq"), self._few(queries))
+        scored = met.groupBy("qid", "sid").agg((F.sum(F.col("idf") * F.col("idf")) / (F.first("lq") * F.first("len"))).alias("score"))
+        order = Window.partitionBy("qid").orderBy(F.desc(F.round("score", 9)), "sid")
+        return scored.withColumn("rank", F.row_number().over(order)).join(wanted, "qid").where(F.col("rank") <= F.col("k")).drop("k")
+
+    @staticmethod
+    def _few(queries: DataFrame) -> bool:
+        return queries.limit(FOLDED_QUERIES + 1).count() <= FOLDED_QUERIES
 
     # -- maintaining --
 
@@ -168,7 +215,10 @@ class IndexStore:
         return epoch in self.manifest()["epochs"]
 
     def apply(self, log: DataFrame, epoch: int | None = None, rho: float | None = None) -> dict:
-        """Propagate a batch lazily and publish the next generation. Returns the new manifest."""
+        """Propagate a batch lazily and publish the next generation. Returns the new manifest.
+
+        L0 lengths hang on no idf: only the strings of the batch are written, and idfs are kept current.
+        """
         m = self.manifest()
         rho = rho or m["rho"]
         done = up.propagate(self.index(), log, rho)
@@ -179,10 +229,8 @@ class IndexStore:
         changed = net.select("sid").unionByName(done.affected).distinct()
         self._timed("gone", lambda: changed.withColumn("segment", F.lit(segment)).write.mode("overwrite").parquet(f"{self.path}/gone/{segment}"))
         changed = self.spark.read.parquet(f"{self.path}/gone/{segment}").select("sid")
-        fresh = done.index.coll.join(changed, "sid", "left_semi").withColumn("tokens", F.array_distinct(self.tokenize(F.col("s"))))
-        self._timed("strings", lambda: fresh.write.mode("overwrite").parquet(f"{self.path}/strings/segment={segment}"))
-        own = Index(fresh, self._tokens(self.spark.read.schema("sid long, s string, tokens array<string>").parquet(f"{self.path}/strings/segment={segment}")), idf, done.index.n, self.tokenize)
-        self._timed("entries", lambda: self._write_entries(own.tokens.join(own.lengths, "sid"), segment, m["buckets"], "global_sort"))
+        self._timed("strings", lambda: self._write_strings(done.index.coll.join(changed, "sid", "left_semi"), segment))
+        self._timed("entries", lambda: self._write_entries(self._fresh_entries(segment, g, m), segment, m["buckets"], "global_sort"))
         m |= {"generation": g, "n": done.index.n, "sigma": up.sigma(idf), "segments": [*m["segments"], segment], "gone": m.get("gone", 0) + changed.count(), "rho": rho}
         m["epochs"] = [*m["epochs"], epoch] if epoch is not None else m["epochs"]
         self._publish(m)
@@ -196,6 +244,20 @@ class IndexStore:
         low, high = n_band(m["n_b"], float(self.idf().agg(F.max("df")).first()[0] or 1), m["rho"])
         return not low <= m["n"] <= high
 
+    def rebuild(self, strategy: str = "global_sort") -> None:
+        """A new generation from the live strings alone, with current idfs."""
+        from ..operators.search import make_index
+
+        m = self.manifest()
+        self._build(make_index(self.strings().select("sid", "s"), self.tokenize, m["norm"], m["idf_form"]), m, m["generation"] + 1, max(m["segments"]) + 1, strategy)
+
+    def maybe_rebuild(self) -> bool:
+        """Rebuild if the collection's size has left its band."""
+        if self.needs_rebuild():
+            self.rebuild()
+            return True
+        return False
+
     def compact(self, force: bool = False) -> bool:
         """Fold all segments into one if deltas have grown; idfs stay as they are."""
         m = self.manifest()

@@ -238,6 +238,42 @@ def test_store_over_batches(spark, sf, stores):
     assert {(r.qid, r.sid) for r in store.search(q, 0.7).collect()} == got
 
 
+def test_l0_store_has_no_cascade_and_ranks_by_current_idfs(spark, sf, tmp_path):
+    log = coll.feed(coll.phrases(spark, sf))
+    store = IndexStore(spark, str(tmp_path))
+    store.create(w.base_index(spark, sf, "l0"), 1.03, 4)
+    store.apply(log)
+    assert not any(store.check().values())
+    changed = spark.read.parquet(f"{store.path}/gone/1").select("sid")
+    assert changed.exceptAll(updates.net_effect(log).select("sid")).isEmpty()
+    q = w.sample_queries(spark, sf, 5)
+    wanted = q.select("qid", F.lit(4).alias("k"))
+    want = search.answers_k(q, replace(w.exact_after(spark, sf), norm="l0"), wanted)
+    key = lambda df: {(r.qid, r.sid, r["rank"], round(r.score, 6)) for r in df.collect()}
+    assert key(store.best(q, wanted)) == key(want)
+    with pytest.raises(ValueError):
+        store.search(q, 0.7)
+
+
+def test_entries_with_strings_and_rebuild(spark, sf, tmp_path, monkeypatch):
+    log = coll.feed(coll.phrases(spark, sf))
+    store = IndexStore(spark, str(tmp_path))
+    store.create(w.base_index(spark, sf), 1.05, 4, "group_then_sort", payload="string")
+    store.apply(log)
+    q = w.sample_queries(spark, sf, 6)
+    found = store.search(q, 0.7)
+    got = {(r.qid, r.sid, r.s, round(r.score, 9)) for r in found.collect()}
+    assert got and found.select("sid", "s").exceptAll(found.select("sid", "s").join(store.strings().select("sid", "s"), ["sid", "s"])).isEmpty()
+    monkeypatch.setattr("strsim.sources.store.FOLDED_QUERIES", 2)  # a batch too large to fold gives the same
+    assert {(r.qid, r.sid, r.s, round(r.score, 9)) for r in store.search(q, 0.7).collect()} == got
+    assert store.maybe_rebuild() is False
+    store.rebuild()
+    m = store.manifest()
+    assert m["segments"] == [2] and m["sigma"] == 1.0 and not any(store.check().values())
+    want = {(r.qid, r.sid) for r in search.search(q, w.exact_after(spark, sf), 0.7).collect()}
+    assert {(r.qid, r.sid) for r in store.search(q, 0.7).where(F.col("score") >= 0.7 - 1e-9).collect()} == want
+
+
 def test_scan_is_pruned(spark, stores):
     plan = stores["sid_sorted"].entries(["the", "##a"], 2.0, 9.0)._jdf.queryExecution().executedPlan().toString()
     assert "PartitionFilters: [" in plan and "bucket" in plan and "GreaterThanOrEqual(len,2.0)" in plan and "In(t," in plan
