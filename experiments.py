@@ -79,6 +79,7 @@ class Bench:
     def size(self):
         """Seconds to propagate the same insertions into a third, two thirds and all of the base."""
         log = self.feed.where("op = 'insert'")
+        self.store(rho=1.04).apply(log)  # warms the engine up, untimed
         for k in (1, 2, 3):
             s = self.store(self.base.where(F.expr(f"sid div {coll.PIECES}") % 3 < k), rho=1.04)
             took = seconds(lambda s=s: s.apply(log))
@@ -92,10 +93,12 @@ class Bench:
             path = f"{self.folder}/queries_{group}"
             coll.query_sample(came.where(where), k).write.parquet(path)
             q = self.spark.read.parquet(path)
-            run_all(l2.search(q, 0.8))  # the first run of a plan is not timed
+            run_all(l2.search(q, 0.8))  # the first run of each plan is not timed
+            run_all(l0.best(q, q.select("qid", F.lit(5).alias("k"))))
             for tau in (0.6, 0.7, 0.8, 0.9):
+                # both are timed with the jobs that planning them runs
+                took = seconds(lambda q=q, tau=tau: run_all(l2.search(q, tau)))
                 found = l2.search(q, tau)
-                took = seconds(lambda f=found: run_all(f))
                 wanted = self.spark.createDataFrame(found.groupBy("qid").agg(F.count(F.lit(1)).cast("int").alias("k")).collect(), "qid long, k int")  # at most k rows
                 yield {"group": group, "tau": tau, "queries": q.count(), "answers": sum(r.k for r in wanted.collect()), "l2": took, "l0": seconds(lambda q=q, wanted=wanted: run_all(l0.best(q, wanted)))}
 
