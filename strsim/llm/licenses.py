@@ -7,6 +7,10 @@ bounded sample of the corpus and on sentences that merely use licence words. A t
 on held-out variants calibrates the probabilities; a family below ``MIN_PROBABILITY`` counts as
 unknown. What remains must also share ``MIN_CONTAINMENT`` of some template's word trigrams.
 
+A notice wrapped over lines is scored as one text: where neighbouring lines, none of which is
+a licence alone, hold word trigrams of a template together, the lines from the first to the last of
+them go through the same classifier and the same comparison, and count as one licence.
+
 Nulls: a null text is empty; empty texts have no paragraph. Rows are independent, so repeated rows,
 empty tables and further columns need no rule of their own. A corpus sample without text leaves the
 written sentences as the only unknown ones.
@@ -14,8 +18,11 @@ written sentences as the only unknown ones.
 
 from __future__ import annotations
 
+import math
 import re
+from collections import Counter
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -139,6 +146,96 @@ def containment(text: str, family: str) -> float:
     return best
 
 
+def _gram_hashes(b: Block, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """A hash of the three words from each word on; those of the last two words have no meaning."""
+    h = run_hashes(_LOWER[b.data], starts, ends, seed=4)
+    with np.errstate(over="ignore"):
+        return splitmix(h[:-2] * np.uint64(3) + h[1:-1] * np.uint64(7) + h[2:] * np.uint64(13))
+
+
+@lru_cache(maxsize=1)
+def _template_grams() -> np.ndarray:
+    """The sorted hashes of the word trigrams of all templates."""
+    b = _block([t for f in TEMPLATES for t in TEMPLATES[f]])
+    starts, ends, row = b.words(_INSIDE)
+    return np.unique(_gram_hashes(b, starts, ends)[row[:-2] == row[2:]])
+
+
+def _line_spans(lines: list[str], family: str) -> set[tuple[int, int]]:
+    """First and last lines that hold enough of a template's trigrams together, closest first, then widened while lines add more of them."""
+    words = [(w, k) for k, line in enumerate(lines) for w in _WORDS.findall(line.lower())]
+    out = set()
+    for t in TEMPLATES[family]:
+        grams = trigrams(t)
+        size = len(next(iter(grams)))
+        hits = [(words[i][1], words[i + size - 1][1], g) for i in range(len(words) - size + 1) if (g := tuple(w for w, _ in words[i : i + size])) in grams]
+        need, held, at = math.ceil(MIN_CONTAINMENT * len(grams) - 1e-9), Counter(), 0
+        for k, (_, last, g) in enumerate(hits):
+            held[g] += 1
+            while held[hits[at][2]] > 1:
+                held[hits[at][2]] -= 1
+                at += 1
+            if len(held) < need:
+                continue
+            # the least run of hits that ends here; the next begins past its first
+            lo, hi, have = at, k, {h[2] for h in hits[at : k + 1]}
+            out.add((hits[lo][0], last))
+            while lo and hits[lo][0] - hits[lo - 1][1] <= 1 and hits[lo - 1][2] not in have:
+                lo -= 1
+                have.add(hits[lo][2])
+            while hi + 1 < len(hits) and hits[hi + 1][0] - hits[hi][1] <= 1 and hits[hi + 1][2] not in have:
+                hi += 1
+                have.add(hits[hi][2])
+            out.add((hits[lo][0], hits[hi][1]))
+            del held[hits[at][2]]
+            at += 1
+    return {(a, b) for a, b in out if b > a}
+
+
+def wrapped(b: Block, model: Model, para: tuple[np.ndarray, np.ndarray, np.ndarray], alone: list[str]) -> list[tuple[int, int, int, str, float, float]]:
+    """(row, start, end, family, probability, containment) of the notices that span lines.
+
+    alone has the families of the paragraphs that are licences by themselves, else empty strings. Lines next to
+    one of the same family go on with that notice and are no second one.
+    """
+    row, start, end = para
+    if len(row) < 2:
+        return []
+    # runs of lines next to one another: a blank line, another text or a licence parts them
+    newlines = np.concatenate([[0], np.cumsum(b.data == 10)])
+    near = (row[1:] == row[:-1]) & (newlines[start[1:]] - newlines[end[:-1]] == 1)
+    own = np.array([f != "" for f in alone])
+    joined = near & ~own[1:] & ~own[:-1]
+    run = np.concatenate([[0], np.cumsum(~joined)])
+    starts, ends, _ = b.words(_INSIDE)
+    if len(starts) < 3:
+        return []
+    line = np.searchsorted(start, starts, side="right") - 1
+    hit = np.isin(_gram_hashes(b, starts, ends), _template_grams())
+    crossing = hit & (run[line[:-2]] == run[line[2:]]) & (line[:-2] != line[2:])
+    out = []
+    first = np.searchsorted(run, np.arange(run[-1] + 2), side="left")
+    for k in np.unique(run[line[:-2][crossing]]).tolist():
+        at = first[k]
+        lines = [b.data[start[i] : end[i]].tobytes().decode("utf-8", "replace") for i in range(at, first[k + 1])]
+        found = []
+        for family in TEMPLATES:
+            spans = sorted(_line_spans(lines, family))
+            texts = [" ".join(lines[x : y + 1]) for x, y in spans]
+            if spans:
+                _, p = model.probabilities(_block(texts))
+                mine = model.classes.index(family)
+                found += [(containment(t, family), q[mine], x, y, family) for (x, y), t, q in zip(spans, texts, p, strict=True) if q.argmax() == mine and q[mine] >= MIN_PROBABILITY]
+        taken: set[int] = set()
+        for share, prob, x, y, family in sorted(found, key=lambda f: (-f[0], f[2] - f[3], f[2], f[4])):
+            above = at + x > 0 and near[at + x - 1] and alone[at + x - 1] == family
+            below = at + y < len(near) and near[at + y] and alone[at + y + 1] == family
+            if share >= MIN_CONTAINMENT and not above and not below and taken.isdisjoint(range(x, y + 1)):
+                taken.update(range(x, y + 1))
+                out.append((int(row[at]), int(start[at + x]), int(end[at + y]), family, float(prob), share))
+    return out
+
+
 def variants(rng: np.random.Generator, template: str, filler: list[str], n: int) -> list[str]:
     out = [template]
     words = template.split()
@@ -236,7 +333,7 @@ def fit(docs: DataFrame) -> Model:
 def scan(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """The kept columns with n_paragraphs and licences: array<struct<start, end, family, probability, containment>>.
 
-    start and end are byte positions of the paragraph in the text.
+    start and end are byte positions of the paragraph, or of the first and last line of a wrapped notice, in the text.
     """
     spark = docs.sparkSession
     ship(spark)
@@ -255,12 +352,17 @@ def scan(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) ->
             found: list[list[dict]] = [[] for _ in range(b.n)]
             best = p.argmax(axis=1)
             sure = (best != unknown) & (p[np.arange(len(p)), best] >= MIN_PROBABILITY)
+            alone = [""] * len(row)
             for i in np.flatnonzero(sure):
                 family = m.classes[best[i]]
                 share = containment(b.data[start[i] : end[i]].tobytes().decode("utf-8", "replace"), family)
                 if share >= MIN_CONTAINMENT:
+                    alone[i] = family
                     at = b.off[row[i]]
                     found[row[i]].append({"start": int(start[i] - at), "end": int(end[i] - at), "family": family, "probability": float(p[i, best[i]]), "containment": share})
+            for r, x, y, family, prob, share in wrapped(b, m, (row, start, end), alone):
+                found[r].append({"start": int(x - b.off[r]), "end": int(y - b.off[r]), "family": family, "probability": prob, "containment": share})
+            found = [sorted(f, key=lambda x: x["start"]) for f in found]
             cols = [b.rows.column(b.rows.schema.get_field_index(n)) for n in names]
             count = np.bincount(row, minlength=b.n) if len(row) else np.zeros(b.n, np.int64)
             yield pa.RecordBatch.from_arrays([*cols, pa.array(count, pa.int64()), pa.array(found, kind)], names=[*names, "n_paragraphs", "licences"])

@@ -381,3 +381,52 @@ def test_licence_families(spark):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {r.doc_id: [(x.family, x.start) for x in r.licences] for r in licenses.scan(df, model).collect()}
     assert got == {0: [("mit", 12)], 1: [("apache-2.0", 0)], 2: [], 3: [], 4: []}
+
+
+WRAPPED = {
+    "mit": """MIT License
+
+Copyright (c) 2020 Somebody
+
+Permission is hereby granted, free of charge, to any person obtaining a copy
+of this software and associated documentation files (the "Software"), to deal
+in the Software without restriction, including without limitation the rights
+to use, copy, modify, merge, publish, distribute, sublicense, and/or sell
+copies of the Software, and to permit persons to whom the Software is
+furnished to do so, subject to the following conditions:""",
+    "bsd": """# Redistribution and use in source and binary forms, with or without
+# modification, are permitted provided that the following conditions are
+# met:
+#
+# 1. Redistributions of source code must retain the above copyright
+#    notice, this list of conditions and the following disclaimer.""",
+    "gpl": """ * This program is free software: you can redistribute it and/or modify
+ * it under the terms of the GNU General Public License as published by
+ * the Free Software Foundation, either version 3 of the License, or
+ * (at your option) any later version.""",
+    "apache-2.0": """Licensed under the Apache License, Version 2.0 (the "License");
+you may not use this file except in compliance with the License.
+You may obtain a copy of the License at""",
+}
+
+
+@pytest.mark.parametrize("ending", ["\n", "\r\n"])
+def test_wrapped_notices(spark, sf, ending):
+    model = licenses.fit(spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text"))
+    texts = [("Words before.\n\n" + t + "\n\nWords after.\nMore of them.").replace("\n", ending) for t in WRAPPED.values()]
+    texts += ["The warranty covers parts and\nlabour for two years.", "Permission is hereby granted\n\nto deal in the garden", "all rights of the child\nare reserved to the court"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: r.licences for r in licenses.scan(df, model).collect()}
+    assert [[x.family for x in got[i]] for i in range(len(texts))] == [[f] for f in WRAPPED] + [[], [], []]
+    mit = got[0][0]
+    part = texts[0].encode()[mit.start : mit.end].decode()
+    assert part.startswith("Permission is hereby") and "without restriction" in part and mit.containment > 0.8
+
+
+def test_a_notice_in_narrow_lines_and_twice(spark):
+    model = licenses.train([])
+    words = licenses.TEMPLATES["gpl"][1].split()
+    narrow = "\n".join(" ".join(words[i : i + 3]) for i in range(0, len(words), 3))
+    df = spark.createDataFrame([(0, narrow), (1, narrow + "\n" + narrow), (2, "Released under\nthe MIT License.")], "doc_id long, text string")
+    got = {r.doc_id: [x.family for x in r.licences] for r in licenses.scan(df, model).collect()}
+    assert got == {0: ["gpl"], 1: ["gpl", "gpl"], 2: ["mit"]}
