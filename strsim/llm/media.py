@@ -32,10 +32,11 @@ from .staging import stage
 UNIT = 192
 RATE = 16_000
 HEADER = 44
-#: The mean chunk of a long medium is about MIN_CHUNK + 2**CUT_BITS bytes.
-CUT_BITS = 13
-MIN_CHUNK, MAX_CHUNK = 2048, 65_536
-LEVEL = 6
+#: The mean chunk of a long medium is about MIN_CHUNK + 2**CUT_BITS bytes: less than the median payload, so that most media are cut.
+CUT_BITS = 10
+MIN_CHUNK, MAX_CHUNK = 256, 8192
+#: Small chunks cost references and a second shuffle; the strongest compression wins back some of that disk.
+LEVEL = 19
 #: Documents from whose chunks the compressor's dictionary is made, the first by a hash of the id, and its size.
 DICTIONARY_ROWS, DICTIONARY_BYTES = 800, 400_000
 #: References from which a chunk counts as hot: its copies are dealt to as many tasks as it has such portions.
