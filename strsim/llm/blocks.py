@@ -6,8 +6,10 @@ word. A single text longer than the block bound makes a block of its own.
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
-from functools import lru_cache
+import ctypes
+import hashlib
+from collections.abc import Callable, Iterable, Iterator
+from functools import lru_cache, wraps
 
 import numpy as np
 import pyarrow as pa
@@ -33,23 +35,6 @@ def byte_codes(seed: int = 1) -> np.ndarray:
         return splitmix((np.arange(256, dtype=np.uint64) + _U(seed * 256 + 1)) * _U(_MULT))
 
 
-class _Powers:
-    up = np.ones(1, dtype=np.uint64)
-    down = np.ones(1, dtype=np.uint64)
-
-    @classmethod
-    def get(cls, n: int) -> tuple[np.ndarray, np.ndarray]:
-        if n > len(cls.up):
-            size = 1 << max(20, (n - 1).bit_length())
-            inverse = pow(_MULT, -1, 1 << 64)
-            for name, m in (("up", _MULT), ("down", inverse)):
-                a = np.full(size, m, dtype=np.uint64)
-                a[0] = 1
-                with np.errstate(over="ignore"):
-                    setattr(cls, name, np.multiply.accumulate(a))
-        return cls.up[:n], cls.down[:n]
-
-
 def byte_table(members: Iterable[int]) -> np.ndarray:
     t = np.zeros(256, dtype=bool)
     t[list(members)] = True
@@ -98,15 +83,33 @@ def runs(w: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.nda
     return starts, ends, np.searchsorted(off, starts, side="right") - 1
 
 
+#: Runs of more bytes than this are hashed one by one.
+LONG_RUN = 512
+
+
 def run_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray, seed: int = 1) -> np.ndarray:
-    """A 64-bit hash of each run's bytes, the same wherever it stands."""
+    """A 64-bit hash of each run's bytes, the same wherever it stands.
+
+    Eight bytes at a time are mixed into the state by a bijection of 64 bits, for all runs side by side.
+    """
     if not len(starts):
         return np.zeros(0, dtype=np.uint64)
-    up, down = _Powers.get(len(data) + 1)
+    size = ends - starts
+    padded = np.concatenate([data, np.zeros(8, dtype=np.uint8)])
+    eight = np.ndarray(len(data) + 1, dtype="<u8", buffer=padded, strides=(1,))
     with np.errstate(over="ignore"):
-        sums = np.concatenate([np.zeros(1, dtype=np.uint64), np.cumsum(byte_codes(seed)[data] * up[: len(data)], dtype=np.uint64)])
-        h = (sums[ends] - sums[starts]) * down[starts]
-        return splitmix(h + (ends - starts).astype(np.uint64) * _U(0xD6E8FEB86659FD93))
+        h = splitmix(size.astype(np.uint64) * _U(0xD6E8FEB86659FD93) + _U(seed * _MULT & 0xFFFFFFFFFFFFFFFF))
+        live, lane = np.flatnonzero(size <= LONG_RUN), 0
+        while len(live):
+            left = size[live] - lane
+            live, left = live[left > 0], left[left > 0]
+            v = eight[starts[live] + lane]
+            v &= _U(0xFFFFFFFFFFFFFFFF) >> (_U(8) * (_U(8) - np.minimum(left, 8).astype(np.uint64)))
+            h[live] = splitmix((h[live] ^ v) * _U(_MULT))
+            lane += 8
+    for i in np.flatnonzero(size > LONG_RUN):
+        h[i] = int.from_bytes(hashlib.blake2b(data[starts[i] : ends[i]].tobytes(), digest_size=8, salt=seed.to_bytes(8, "little")).digest(), "little")
+    return h
 
 
 def blocks(batches: Iterable[pa.RecordBatch], text: str = "text", limit: int = BLOCK_BYTES) -> Iterator[Block]:
@@ -124,6 +127,27 @@ def blocks(batches: Iterable[pa.RecordBatch], text: str = "text", limit: int = B
             at = to
 
 
+def tidy(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]):
+    """A task function that gives freed memory back to the system when it ends, as its worker lives on and serves others."""
+
+    @wraps(run)
+    def tidied(batches):
+        try:
+            yield from run(batches)
+        finally:
+            release_memory()
+
+    return tidied
+
+
+def release_memory() -> None:
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
 def row_slices(rows: np.ndarray, n: int) -> np.ndarray:
     """For sorted row numbers: where each row's entries begin, with the end appended."""
     return np.searchsorted(rows, np.arange(n + 1), side="left")
