@@ -30,13 +30,13 @@ import regex
 from pyspark.sql import DataFrame
 
 from ..plans.shipping import ship
-from .blocks import blocks
+from .blocks import blocks, tidy
 
 NO_RANK = np.iinfo(np.int32).max
 #: Words of more symbols than this are encoded one by one.
 MATRIX_WIDTH = 40
 #: Chunks remembered by a worker; beyond this the memory starts afresh.
-CACHE_CHUNKS = 400_000
+CACHE_CHUNKS = 200_000
 _ODD_SPACE = re.compile(r"[\x1c-\x1f]")
 
 
@@ -277,19 +277,20 @@ def load(path: str) -> str:
 def encode_column(docs: DataFrame, spec: str, text: str = "text", keep: tuple[str, ...] = ("doc_id",), digests: bool = False) -> DataFrame:
     """The kept columns with ids (array of int) and decoded text, or with their digests.
 
-    spec is the text of the tokenizer file; it goes to the workers once, by broadcast (its size
-    is that of the vocabulary, whatever the table).
+    spec is the text of the tokenizer file. It is parsed here; its arrays go to the workers once, by broadcast
+    (their size is that of the vocabulary, whatever the table).
     """
     spark = docs.sparkSession
     ship(spark)
-    shared = spark.sparkContext.broadcast(spec)
+    shared = spark.sparkContext.broadcast(BpeModel(spec))
     kept = [f for f in docs.schema.fields if f.name in keep]
     out_cols = "n_tokens long, ids_sha256 string, decoded_sha256 string" if digests else "ids array<int>, decoded string"
     ddl = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in kept] + [out_cols])
     names = [f.name for f in kept]
 
+    @tidy
     def run(batches):
-        encoder = Encoder(BpeModel(shared.value))
+        encoder = Encoder(shared.value)
         for b in blocks(batches, "_text"):
             ids = encoder.encode(b.texts())
             cols = [b.rows.column(b.rows.schema.get_field_index(n)) for n in names]

@@ -27,12 +27,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
-from .blocks import Block, blocks, row_slices, runs
+from .blocks import Block, blocks, row_slices, runs, tidy
 from .sampling import in_fold
 
 #: Labelled documents used for learning, the first by a hash of the id. The bound of the model's sample.
 SAMPLE_ROWS = 4000
 TABLE_BITS = 16
+#: Letters whose trigrams are coded and scored at a time.
+SLICE_LETTERS = 1 << 17
 SWITCH_PENALTY = 6.0
 SCRIPT_SHARE = 0.005
 #: Letters after which a letter counts 1/e of the first, as tried in learning.
@@ -45,8 +47,8 @@ UND = "und"
 
 @lru_cache(maxsize=1)
 def letters() -> tuple[np.ndarray, np.ndarray]:
-    """By code point below 0x30000 (above: letters of script OTHER): is it a letter, its script."""
-    n = 0x30000
+    """By code point: is it a letter, its script."""
+    n = 0x110000
     is_letter, script = np.zeros(n, dtype=bool), np.full(n, OTHER, dtype=np.uint8)
     place = {s: i for i, s in enumerate(SCRIPTS)}
     for i in range(n):
@@ -76,28 +78,37 @@ class Words:
     first: np.ndarray  # where each word's trigrams begin
 
 
+def _slices(size: np.ndarray) -> list[tuple[int, int]]:
+    """Consecutive words in portions of about SLICE_LETTERS letters."""
+    ends = np.cumsum(size)
+    cuts = np.searchsorted(ends, np.arange(SLICE_LETTERS, int(ends[-1]) if len(ends) else 0, SLICE_LETTERS), side="right")
+    cuts = np.unique(np.concatenate([[0], cuts, [len(size)]]))
+    return list(zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True))
+
+
 def cut(block: Block) -> Words:
     is_letter, script = letters()
     texts = [t.lower() for t in block.texts()]
-    cp = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
     off = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
-    low = np.minimum(cp, len(is_letter) - 1)
-    inside = is_letter[low]
-    starts, ends, row = runs(inside, off)
+    cp = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
+    del texts
+    starts, ends, row = runs(is_letter[cp], off)
     size = ends - starts
     # each word between two marks, one after the other: as many trigrams as letters
-    n = int(size.sum())
-    first = np.concatenate([[0], np.cumsum(size)])[:-1]
-    at = np.repeat(starts - first, size) + np.arange(n)
-    mid = cp[at].astype(np.uint64)
-    left = np.concatenate([np.zeros(1, np.uint64), mid[:-1]]) if n else mid
-    right = np.concatenate([mid[1:], np.zeros(1, np.uint64)]) if n else mid
-    left[first] = 1
-    right[first + size - 1] = 2
-    with np.errstate(over="ignore"):
-        h = (left * np.uint64(0x9E3779B97F4A7C15)) ^ (mid * np.uint64(0xC2B2AE3D27D4EB4F)) ^ (right * np.uint64(0x165667B19E3779F9))
-        h = (h * np.uint64(0xD6E8FEB86659FD93)) >> np.uint64(64 - TABLE_BITS)
-    return Words(row, size, script[low[starts]] if len(starts) else np.zeros(0, np.uint8), h.astype(np.int64), first)
+    first = np.cumsum(size) - size
+    codes = np.zeros(int(size.sum()), dtype=np.uint16)
+    for a, b in _slices(size):
+        own, begin = size[a:b], first[a:b] - first[a]
+        n = int(own.sum())
+        mid = cp[np.repeat(starts[a:b] - begin, own) + np.arange(n)].astype(np.uint64)
+        left, right = np.zeros_like(mid), np.zeros_like(mid)
+        left[1:], right[:-1] = mid[:-1], mid[1:]
+        left[begin] = 1
+        right[begin + own - 1] = 2
+        with np.errstate(over="ignore"):
+            h = (left * np.uint64(0x9E3779B97F4A7C15)) ^ (mid * np.uint64(0xC2B2AE3D27D4EB4F)) ^ (right * np.uint64(0x165667B19E3779F9))
+            codes[first[a] : first[a] + n] = (h * np.uint64(0xD6E8FEB86659FD93)) >> np.uint64(64 - TABLE_BITS)
+    return Words(row, size, script[cp[starts]] if len(starts) else np.zeros(0, np.uint8), codes, first)
 
 
 def train(texts: list[str], langs: list[str]) -> Model:
@@ -137,7 +148,10 @@ def word_scores(model: Model, w: Words) -> np.ndarray:
     """(words, languages): 0 for words whose script leaves no candidate."""
     if not len(w.row):
         return np.zeros((0, len(model.langs)), np.float32)
-    s = np.add.reduceat(model.table[w.codes], w.first, axis=0)
+    s = np.empty((len(w.row), len(model.langs)), dtype=np.float32)
+    for a, b in _slices(w.size):
+        own = model.table[w.codes[w.first[a] : w.first[b - 1] + w.size[b - 1]]]
+        s[a:b] = np.add.reduceat(own, w.first[a:b] - w.first[a], axis=0)
     ok = model.scripts[w.script]
     s = np.where(ok, s, -1e4)
     s[~ok.any(axis=1)] = 0
@@ -224,6 +238,7 @@ def identify(docs: DataFrame, model: Model, text: str = "text", keep: tuple[str,
     fields = [docs.schema[n] for n in names]
     ddl = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + ["lang_pred string", "score double"])
 
+    @tidy
     def run(batches):
         m = Model(*shared.value)
         for b in blocks(batches, at):
@@ -243,6 +258,7 @@ def spans(docs: DataFrame, model: Model, text: str = "text", id_col: str = "doc_
     shared = spark.sparkContext.broadcast((model.langs, model.table, model.scripts, model.decay))
     kind = docs.schema[id_col].dataType.simpleString()
 
+    @tidy
     def run(batches):
         m = Model(*shared.value)
         for b in blocks(batches, "_text"):

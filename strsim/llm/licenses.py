@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
-from .blocks import Block, blocks, row_slices, run_hashes, splitmix
+from .blocks import Block, blocks, row_slices, run_hashes, splitmix, tidy
 
 #: Documents whose paragraphs serve as unknown in training, the first by a hash of the id, and most paragraphs taken.
 SAMPLE_ROWS, SAMPLE_PARAGRAPHS = 400, 3000
@@ -344,6 +344,7 @@ def scan(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) ->
     ddl = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + [f"n_paragraphs long, licences array<{item}>"])
     kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("family", pa.string()), ("probability", pa.float64()), ("containment", pa.float64())]))
 
+    @tidy
     def run(batches):
         m = Model(*shared.value)
         unknown = m.classes.index(UNKNOWN)

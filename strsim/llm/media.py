@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
-from .blocks import blocks, byte_codes
+from .blocks import blocks, byte_codes, tidy
 from .staging import stage
 
 UNIT = 192
@@ -100,6 +100,7 @@ def list_media(docs: DataFrame) -> DataFrame:
     """(id, n_bytes, media_sha256, digests) of docs (id, text): the ordered chunk list of each row's medium."""
     ship(docs.sparkSession)
 
+    @tidy
     def run(batches):
         for b in blocks(batches, "text", limit=4 << 20):
             raw, sizes, shas, lists = b.data.tobytes(), [], [], []
@@ -120,6 +121,7 @@ def chunk_store(docs: DataFrame, words: bytes) -> DataFrame:
     """(digest, body): every chunk of docs (text) once, compressed. A batch sends each of its chunks once."""
     ship(docs.sparkSession)
 
+    @tidy
     def run(batches):
         press = zstandard.ZstdCompressor(level=LEVEL, dict_data=zstandard.ZstdCompressionDict(words) if words else None)
         for b in blocks(batches, "text", limit=4 << 20):
@@ -162,6 +164,7 @@ def read_media(listed: DataFrame, store: DataFrame, words: bytes, make, out: str
     several = parts.where("n_chunks > 1").groupBy("media_sha256", "n_chunks").agg(F.sort_array(F.collect_list(chunk)).alias("chunks"))
     whole = whole.unionByName(several)
 
+    @tidy
     def run(batches):
         unpress = zstandard.ZstdDecompressor(dict_data=zstandard.ZstdCompressionDict(words) if words else None)
         for b in batches:

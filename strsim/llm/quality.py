@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
-from .blocks import ASCII_SPACE, Block, blocks, row_slices, run_hashes, splitmix
+from .blocks import ASCII_SPACE, Block, blocks, row_slices, run_hashes, splitmix, tidy
 from .sampling import in_fold, labelled_sample
 
 #: Labelled documents used for learning. The bound of the model's sample.
@@ -142,6 +142,7 @@ def score(docs: DataFrame, model: Model, text: str = "text", keep: tuple[str, ..
     fields = [docs.schema[n] for n in names]
     ddl = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + ["score double"])
 
+    @tidy
     def run(batches):
         m = Model(shared.value)
         for b in blocks(batches, "_text"):

@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
-from .blocks import blocks
+from .blocks import blocks, tidy
 from .components import components
 from .shingles import digests, intersection, matrix, shingle_sets, signatures, sketches
 from .staging import drop, stage
@@ -51,6 +51,7 @@ def class_table(docs: DataFrame) -> DataFrame:
     """(id, n, cls, sketch) of docs (id, text): set size, class (null for the empty set) and parity sketch."""
     ship(docs.sparkSession)
 
+    @tidy
     def run(batches):
         for b in blocks(batches):
             cuts, h = shingle_sets(b)
@@ -66,6 +67,7 @@ def signature_rows(docs: DataFrame, percent: int) -> DataFrame:
     """(sig, cls), each once a batch."""
     ship(docs.sparkSession)
 
+    @tidy
     def run(batches):
         for b in blocks(batches, limit=4 << 20):
             cuts, h = shingle_sets(b)
@@ -117,6 +119,7 @@ def _starts(*cols: np.ndarray) -> np.ndarray:
 def candidates(sigs: DataFrame) -> DataFrame:
     """(hot, x, y): pairs of classes (x, y) from short runs, or rows (signature x, class y) of long ones."""
 
+    @tidy
     def run(batches):
         for sig, cls in _runs(batches, 1):
             once = np.ones(len(sig), dtype=bool)
@@ -201,6 +204,7 @@ def compared(rows: DataFrame, percent: int, across: bool) -> DataFrame:
                 a, b = cls[i[x]], cls[j_all[y]]
                 yield np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1)
 
+    @tidy
     def run(batches):
         for cols in _runs(batches, 3):
             sig, left, right, side, cls, n, sketch = cols[:7]
@@ -222,6 +226,7 @@ def allowed(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     met = pairs.join(classes.select(F.col("cls").alias("b"), F.col("n").alias("n_b")), "b").join(side("a"), "a").where(near("n_a", "n_b"))
     met = met.select("a", "b", "n_a", "sketch_a").join(side("b"), "b").select("a", "b", "n_a", "n_b", "sketch_a", "sketch_b")
 
+    @tidy
     def run(batches):
         for batch in batches:
             a, b, n_a, n_b, s_a, s_b = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
@@ -244,6 +249,7 @@ def verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, percent: int
     texts = stage(docs.join(_small(needed), docs["id"] == needed["head"]).select("cls", "text").dropDuplicates(["cls"]))
     side = lambda s: texts.select(F.col("cls").alias(s), F.col("text").alias(f"text_{s}"))
 
+    @tidy
     def run(batches):
         for batch in batches:
             sets: list[dict[int, np.ndarray]] = []

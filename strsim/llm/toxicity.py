@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
-from .blocks import blocks
+from .blocks import blocks, tidy
 from .sampling import in_fold, labelled_sample
 from .staging import stage
 
@@ -154,6 +154,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> L
     ship(docs.sparkSession)
     sample = stage(labelled_sample(docs, labels, "toxic", sample_rows).withColumn("part", F.abs(F.xxhash64("doc_id", F.lit(3))) % 3))
 
+    @tidy
     def count(batches):
         toxic, other, n = Counter(), Counter(), Counter()
         for b in batches:
@@ -202,6 +203,7 @@ def measured(docs: DataFrame, lexicon: Lexicon, text: str = "text", keep: tuple[
     fields = [docs.schema[n] for n in names]
     ddl = ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in fields] + ["weight double, words long, score double"])
 
+    @tidy
     def run(batches):
         lex = Lexicon(*shared.value)
         for b in blocks(batches, at):
