@@ -10,7 +10,7 @@ from .media import op2_media
 from .merkle import op3_merkle
 from .mixing import OP7_SQL, op7_mixing
 from .quality import op6_quality
-from .setjoin import op8_setjoin
+from .setjoin import OP8_SQL, op8_setjoin
 from .toxicity import op4_toxicity
 
 QUERIES = {
@@ -29,5 +29,6 @@ QUERIES = {
 ORACLES = {
     "op1_licenses": OP1_SQL,
     "op7_mixing": OP7_SQL,
+    "op8_setjoin": OP8_SQL,
     "op9_chat": OP9_SQL,
 }

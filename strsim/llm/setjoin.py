@@ -1,22 +1,26 @@
-"""Exact similarity join of documents by the Jaccard coefficient of their word shingles.
+"""Similarity join of documents by the Jaccard coefficient of their word shingles.
 
-1. Every text becomes its set of shingles (hashes). Equal sets are one class; all that follows is
-   between classes, so copies are never expanded.
+1. Every text becomes its set of shingles (64-bit hashes). Equal sets are one class; all that follows is
+   between classes, so copies are never expanded. A class is known by a 64-bit digest; a second one tells
+   apart sets that share it by chance, which then get numbers of their own.
 2. PartEnum signatures (:func:`~strsim.llm.shingles.signatures`): linked classes always share one.
-   They are shuffled by value and read as sorted runs.
+   They are shuffled by value and read as sorted runs. Signatures that a sample shows to be very common are
+   dealt by value and class instead, so that none is gathered in one task.
 3. A run of up to ``COLD_RUN`` classes gives its pairs. A longer one (a passage that many share, or a
    large group of near copies) is dealt in blocks; inside a block all pairs are tested by numpy on
    parity sketches, whose distance never exceeds that of the sets, and only each class's nearest
    possible partners leave.
 4. Pairs that sizes and sketches allow are verified on the whole texts; verified links are contracted
    to components.
-5. Long runs are gone through once more: every possible pair between different components is verified.
+5. Long runs that hold several components are gone through once more: what is not in a run's largest
+   component is compared with all of the run, and every possible pair between different components is verified.
    So no link is lost, while pairs within a component, which are most of the pairs of a
-   group of near copies, are never made.
+   group of near copies, are never made, and the work grows with the run times what its largest component lacks.
 
-Nulls: a null text is empty and links with nothing. Repeated rows are copies of each other. Rows
-without an id are kept and never give a component its number while a row with an id is in it. An
-empty table gives an empty result; further columns are ignored.
+Nulls: a null text is empty and links with nothing. Repeated rows are copies of each other; rows that share an id but
+not the text are documents of their own. Rows without an id are kept and never give a component its number while a
+row with an id is in it. Very long texts are sets like others, in a block of their own. Ties: the least id names a
+component. An empty table gives an empty result; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -25,7 +29,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
@@ -40,6 +44,15 @@ COLD_RUN = 8
 BLOCK_CLASSES = 4096
 #: Rows (of 24 bytes at most) up to which a table of classes is broadcast; beyond, it is joined by shuffling.
 BROADCAST_ROWS = 1_000_000
+#: One distinct text in so many shows which signatures are common: those that SAMPLED_RUN of them hold. It decides how a run is dealt, not what is found.
+SAMPLE_SHARE, SAMPLED_RUN = 64, 8
+#: Portions in which the classes of a common signature are shuffled.
+PORTIONS = 1024
+#: Sets that may share their class's digest by chance (some 70 are expected among 5e10 texts).
+CLASH_ROWS = 100_000
+SECOND_SALT = 0x8BB84B93962EACC9
+
+Renamed = dict[tuple[int, int], int]
 
 
 def _small(df: DataFrame) -> DataFrame:
@@ -47,41 +60,74 @@ def _small(df: DataFrame) -> DataFrame:
     return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
 
 
+def class_ids(cuts: np.ndarray, h: np.ndarray, renamed: Renamed) -> np.ndarray:
+    d = digests(cuts, h).view(np.int64)
+    if renamed:
+        check = digests(cuts, h, SECOND_SALT).view(np.int64)
+        for i in np.flatnonzero(np.isin(d, [k[0] for k in renamed])):
+            d[i] = renamed.get((int(d[i]), int(check[i])), d[i])
+    return d
+
+
 def class_table(docs: DataFrame) -> DataFrame:
-    """(id, n, cls, sketch) of docs (id, text): set size, class (null for the empty set) and parity sketch."""
+    """(id, key, n, cls, second, sketch) of docs (id, text): a hash of the text, set size, class (null for the empty set), its second digest, parity sketch."""
     ship(docs.sparkSession)
 
     @tidy
     def run(batches):
         for b in blocks(batches):
             cuts, h = shingle_sets(b)
-            n, d = np.diff(cuts), digests(cuts, h)
-            cols = [b.rows.column(0), pa.array(n, pa.int64()), pa.array(d.view(np.int64), mask=n == 0), pa.array(sketches(cuts, h), pa.binary())]
-            yield pa.RecordBatch.from_arrays(cols, names=["id", "n", "cls", "sketch"])
+            n = np.diff(cuts)
+            two = [pa.array(digests(cuts, h, *salt).view(np.int64), mask=n == 0) for salt in ((), (SECOND_SALT,))]
+            cols = [b.rows.column(0), b.rows.column(1), pa.array(n, pa.int64()), *two, pa.array(sketches(cuts, h), pa.binary())]
+            yield pa.RecordBatch.from_arrays(cols, names=["id", "key", "n", "cls", "second", "sketch"])
 
     kind = docs.schema["id"].dataType.simpleString()
-    return docs.select("id", "text").mapInArrow(run, f"id {kind}, n long, cls long, sketch binary")
+    return docs.select("id", F.xxhash64("text").alias("key"), "text").mapInArrow(run, f"id {kind}, key long, n long, cls long, second long, sketch binary")
 
 
-def signature_rows(docs: DataFrame, percent: int) -> DataFrame:
+def told_apart(rows: DataFrame) -> tuple[DataFrame, Renamed]:
+    """rows in which classes with one digest but different second ones have numbers of their own, and which these are. rows is a staged table."""
+    clash = rows.where("cls is not null").groupBy("cls").agg(F.min("second").alias("least"), F.max("second").alias("most")).where("least != most").limit(CLASH_ROWS).select("cls", "least")
+    clash = clash.sparkSession.createDataFrame(clash.collect(), clash.schema)  # at most CLASH_ROWS
+    strays = rows.join(F.broadcast(clash), "cls").where("second != least").select("cls", "second").distinct().limit(CLASH_ROWS + 1).collect()
+    if len(strays) > CLASH_ROWS:
+        raise ValueError("more sets share digests than chance explains")
+    if not strays:
+        return rows, {}
+    new = rows.sparkSession.createDataFrame([(*r,) for r in strays], "cls long, second long").withColumn("new", F.xxhash64("cls", "second"))
+    renamed = {(r.cls, r.second): r.new for r in new.collect()}
+    out = rows.join(F.broadcast(new), ["cls", "second"], "left")
+    return out.select("id", "key", "n", F.coalesce("new", "cls").alias("cls"), "sketch"), renamed
+
+
+def signature_rows(docs: DataFrame, percent: int, renamed: Renamed | None = None) -> DataFrame:
     """(sig, cls), each once a batch."""
     ship(docs.sparkSession)
+    renamed = renamed or {}
 
     @tidy
     def run(batches):
-        for b in blocks(batches, limit=4 << 20):
+        for b in blocks(batches, limit=2 << 20):
             cuts, h = shingle_sets(b)
-            d = digests(cuts, h)
+            d = class_ids(cuts, h, renamed)
             _, once = np.unique(d, return_index=True)
             row, sig = signatures(cuts, h, percent)
             keep = np.zeros(b.n, dtype=bool)
             keep[once] = True
             keep = keep[row]
-            yield pa.RecordBatch.from_arrays([pa.array(sig[keep].view(np.int64)), pa.array(d[row[keep]].view(np.int64))], names=["sig", "cls"])
+            yield pa.RecordBatch.from_arrays([pa.array(sig[keep].view(np.int64)), pa.array(d[row[keep]])], names=["sig", "cls"])
 
     return docs.select("text").mapInArrow(run, "sig long, cls long")
 
 
+def common_signatures(docs: DataFrame, percent: int) -> DataFrame:
+    """(sig): the most common signatures, at most BROADCAST_ROWS, as a sample of the texts shows them."""
+    sample = docs.where(F.pmod(F.xxhash64("text"), F.lit(SAMPLE_SHARE)) == 0)
+    counts = signature_rows(sample, percent).groupBy("sig").count().where(F.col("count") >= SAMPLED_RUN)
+    return counts.orderBy(F.desc("count"), "sig").limit(BROADCAST_ROWS).select("sig")
+
+
 def _runs(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[list[np.ndarray]]:
     """Columns of sorted batches, cut so that no run of equal keys (the first columns) is torn."""
     kept: list[list[np.ndarray]] = []
@@ -116,39 +162,61 @@ def _starts(*cols: np.ndarray) -> np.ndarray:
     return np.flatnonzero(new)
 
 
-def candidates(sigs: DataFrame) -> DataFrame:
-    """(hot, x, y): pairs of classes (x, y) from short runs, or rows (signature x, class y) of long ones."""
+def candidates(sigs: DataFrame, common: DataFrame) -> DataFrame:
+    """(hot, x, y): pairs of classes (x, y) from short runs, or rows (signature x, class y) of long ones.
+
+    common (sig) is a staged table of bounded size.
+    """
 
     @tidy
     def run(batches):
-        for sig, cls in _runs(batches, 1):
+        for sig, cls, known in _runs(batches, 1):
             once = np.ones(len(sig), dtype=bool)
             once[1:] = (sig[1:] != sig[:-1]) | (cls[1:] != cls[:-1])
-            sig, cls = sig[once], cls[once]
+            sig, cls, known = sig[once], cls[once], known[once].astype(bool)
             at = _starts(sig)
             size = np.diff(np.append(at, len(sig)))
+            long_ = np.repeat(size > COLD_RUN, size) | known
             out: list[np.ndarray] = []
             for gap in range(1, COLD_RUN):
                 # within a run, each class with the one `gap` places on
-                i = np.flatnonzero(np.repeat((size > gap) & (size <= COLD_RUN), size))
+                i = np.flatnonzero(np.repeat(size > gap, size) & ~long_)
                 i = i[i + gap < len(sig)]
                 i = i[sig[i] == sig[i + gap]]
                 out.append(np.stack([cls[i], cls[i + gap]], axis=1))
             pairs = np.unique(np.concatenate(out), axis=0)
-            long_ = np.repeat(size > COLD_RUN, size)
             hot = np.concatenate([np.zeros(len(pairs), dtype=bool), np.ones(int(long_.sum()), dtype=bool)])
             yield pa.RecordBatch.from_arrays([pa.array(hot), pa.array(np.concatenate([pairs[:, 0], sig[long_]])), pa.array(np.concatenate([pairs[:, 1], cls[long_]]))], names=["hot", "x", "y"])
 
-    return sigs.repartition("sig").sortWithinPartitions("sig", "cls").mapInArrow(run, "hot boolean, x long, y long")
+    marked = sigs.join(F.broadcast(common.withColumn("known", F.lit(True))), "sig", "left").select("sig", "cls", F.coalesce("known", F.lit(False)).alias("known"))
+    portion = F.when(F.col("known"), F.pmod("cls", F.lit(PORTIONS))).otherwise(0)
+    return marked.repartition("sig", portion).sortWithinPartitions("sig", "cls").mapInArrow(run, "hot boolean, x long, y long")
+
+
+def _block(parts: Column | str) -> Column:
+    """In which block of its run a class lies: for each signature another one."""
+    return F.pmod(F.xxhash64("cls", "sig"), F.col(parts) if isinstance(parts, str) else parts).cast("int")
 
 
-def dealt_runs(hot: DataFrame, classes: DataFrame) -> DataFrame:
-    """(sig, left, right, side, cls, n, sketch): long runs in pairs of blocks, with what a comparison needs."""
-    parts = hot.groupBy(F.col("x").alias("sig")).agg(F.ceil(F.count(F.lit(1)) / BLOCK_CLASSES).cast("int").alias("parts"))
-    rows = hot.select(F.col("x").alias("sig"), F.col("y").alias("cls")).join(parts, "sig").join(classes, "cls")
-    rows = rows.withColumn("own", F.pmod(F.xxhash64("cls"), "parts").cast("int"))
-    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    return rows.select("sig", F.least("own", "other").alias("left"), F.greatest("own", "other").alias("right"), (F.col("own") > F.col("other")).alias("side"), "cls", "n", "sketch")
+def dealt_runs(runs: DataFrame, sizes: DataFrame) -> DataFrame:
+    """(sig, left, right, side, cls): each class of the long runs once, in its block."""
+    return runs.join(sizes, "sig").select("sig", _block("parts").alias("left"), F.lit(0).alias("right"), F.lit(False).alias("side"), "cls")
+
+
+def dealt_across(runs: DataFrame, sizes: DataFrame, labels: DataFrame) -> DataFrame:
+    """(sig, left, right, side, cls, label): what is not in a run's largest component against all of the run, in pairs of blocks.
+
+    Runs within one component are left out. runs, sizes and labels are staged tables.
+    """
+    own = F.coalesce("label", "cls").alias("label")
+    marked = runs.join(_small(labels), runs["cls"] == labels["node"], "left").select("sig", "cls", own)
+    tally = marked.groupBy("sig", "label").count().groupBy("sig")
+    tally = tally.agg(F.max_by("label", F.struct("count", "label")).alias("main"), F.sum("count").alias("total"), F.max("count").alias("most")).where("total > most")
+    tally = stage(tally.select("sig", "main", F.ceil((F.col("total") - F.col("most")) / BLOCK_CLASSES).cast("int").alias("minor")).join(sizes, "sig"))
+    met = marked.join(_small(tally), "sig")
+    whole = met.withColumn("right", F.explode(F.sequence(F.lit(0), F.col("minor") - 1))).select("sig", _block("parts").alias("left"), "right", F.lit(False).alias("side"), "cls", "label")
+    rest = met.where("label != main").withColumn("left", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select("sig", "left", _block("minor").alias("right"), F.lit(True).alias("side"), "cls", "label")
+    return whole.unionByName(rest)
 
 
 def possible(n: np.ndarray, sketch: np.ndarray, i: np.ndarray, j: np.ndarray, percent: int) -> np.ndarray:
@@ -171,15 +239,14 @@ def possible(n: np.ndarray, sketch: np.ndarray, i: np.ndarray, j: np.ndarray, pe
 
 
 def compared(rows: DataFrame, percent: int, across: bool) -> DataFrame:
-    """(a, b) from dealt runs: each class's nearest possible partners, or all across components.
+    """(a, b) from dealt runs: each class's nearest possible partners in its block, or all across components of one side with the other.
 
     rows has (sig, left, right, side, cls, n, sketch), and label if across.
     """
 
     def pairs(cls, n, sketch, side, label) -> Iterator[np.ndarray]:
-        two = side.any() and not side.all()
-        i_all = np.flatnonzero(~side) if two else np.arange(len(cls))
-        j_all = np.flatnonzero(side) if two else i_all
+        i_all = np.flatnonzero(~side)
+        j_all = np.flatnonzero(side) if across else i_all
         for s in range(0, len(i_all), 256):
             i = i_all[s : s + 256]
             d = possible(n, sketch, i, j_all, percent)
@@ -187,19 +254,16 @@ def compared(rows: DataFrame, percent: int, across: bool) -> DataFrame:
             if across:
                 d[label[i][:, None] == label[j_all][None, :]] = -1
                 x, y = np.nonzero(d >= 0)
-                if not two:
-                    x, y = x[i[x] < j_all[y]], y[i[x] < j_all[y]]
             else:
                 far = np.where(d < 0, np.iinfo(np.int32).max, d)
                 near = far.argmin(axis=1)
                 keep = far[np.arange(len(i)), near] < np.iinfo(np.int32).max
                 x, y = np.flatnonzero(keep), near[keep]
-                if not two:
-                    # and the nearest of those before it, so that one group does not fall into pairs
-                    far[i[:, None] <= j_all[None, :]] = np.iinfo(np.int32).max
-                    near = far.argmin(axis=1)
-                    keep = far[np.arange(len(i)), near] < np.iinfo(np.int32).max
-                    x, y = np.append(x, np.flatnonzero(keep)), np.append(y, near[keep])
+                # and the nearest of those before it, so that one group does not fall into pairs
+                far[i[:, None] <= j_all[None, :]] = np.iinfo(np.int32).max
+                near = far.argmin(axis=1)
+                keep = far[np.arange(len(i)), near] < np.iinfo(np.int32).max
+                x, y = np.append(x, np.flatnonzero(keep)), np.append(y, near[keep])
             if len(x):
                 a, b = cls[i[x]], cls[j_all[y]]
                 yield np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1)
@@ -243,10 +307,12 @@ def allowed(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
 
 
 def verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
-    """(a, b): the pairs whose texts are that similar. pairs and classes are staged tables."""
+    """(a, b), staged: the pairs whose texts are that similar. pairs and classes are staged tables."""
     ship(docs.sparkSession)
-    needed = stage(pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct().join(classes.select("cls", "head"), "cls"))
-    texts = stage(docs.join(_small(needed), docs["id"] == needed["head"]).select("cls", "text").dropDuplicates(["cls"]))
+    needed = stage(pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct().join(classes.select("cls", "head", "key"), "cls"))
+    # by id and text, as rows that share an id may differ; a row without an id is found by its text
+    wanted = docs["id"].eqNullSafe(needed["head"]) & (F.xxhash64(docs["text"]) == needed["key"])
+    texts = stage(docs.join(_small(needed), wanted).select("cls", "text").dropDuplicates(["cls"]))
     side = lambda s: texts.select(F.col("cls").alias(s), F.col("text").alias(f"text_{s}"))
 
     @tidy
@@ -272,49 +338,81 @@ def verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, percent: int
             m = pa.array(keep, pa.bool_())
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()).filter(m), pa.array(b, pa.int64()).filter(m)], names=["a", "b"])
 
-    return pairs.select("a", "b").join(side("a"), "a").join(side("b"), "b").mapInArrow(run, "a long, b long")
+    out = stage(pairs.select("a", "b").join(side("a"), "a").join(side("b"), "b").mapInArrow(run, "a long, b long"))
+    drop(needed, texts)
+    return out
 
 
 def similarity_classes(docs: DataFrame, percent: int = PERCENT) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(rows, classes, links) of docs (id, text).
 
-    rows (id, n, cls), classes (cls, head, copies, n, label): least id, number of rows, set size and
+    rows (id, key, n, cls), classes (cls, head, key, copies, n, label): least id with its text's hash, number of rows, set size and
     component, links (a, b): verified links between classes that hold the components together.
     """
     if not 50 < percent <= 100:
         raise ValueError("percent must be over 50 and at most 100")
-    rows = stage(class_table(docs))
-    first = rows.where("cls is not null").groupBy("cls").agg(F.min("id").alias("head"), F.count(F.lit(1)).alias("copies"), F.first("n").alias("n"), F.first("sketch").alias("sketch"))
-    found = stage(candidates(signature_rows(docs, percent)))
-    members = found.where("not hot").select(F.explode(F.array("x", "y")).alias("cls")).unionByName(found.where("hot").select(F.col("y").alias("cls"))).distinct()
+    docs = docs.select("id", "text")
+    rows, renamed = told_apart(stage(class_table(docs)))
+    least = F.min(F.struct(F.col("id").isNull().alias("none"), "id", "key"))
+    first = rows.where("cls is not null").groupBy("cls").agg(least.alias("least"), F.count(F.lit(1)).alias("copies"), F.first("n").alias("n"), F.first("sketch").alias("sketch"))
+    first = first.select("cls", F.col("least.id").alias("head"), F.col("least.key").alias("key"), "copies", "n", "sketch")
+    common = stage(common_signatures(docs, percent))
+    found = stage(candidates(signature_rows(docs, percent, renamed), common))
+    runs = found.where("hot").select(F.col("x").alias("sig"), F.col("y").alias("cls"))
+    members = found.where("not hot").select(F.explode(F.array("x", "y")).alias("cls")).unionByName(runs.select("cls")).distinct()
     # classes that share a signature with another, the only ones that may link
     classes = stage(first.join(members, "cls", "left_semi"))
     brief = classes.select("cls", "n", "sketch")
-    dealt = stage(dealt_runs(found.where("hot"), brief))
     pairs = found.where("not hot").select(F.col("x").alias("a"), F.col("y").alias("b")).distinct()
-    near = allowed(pairs, brief, percent).unionByName(compared(dealt, percent, across=False)).distinct()
+    near = allowed(pairs, brief, percent)
+    long_runs = not runs.isEmpty()
+    if long_runs:
+        sizes = stage(runs.groupBy("sig").agg(F.ceil(F.count(F.lit(1)) / BLOCK_CLASSES).cast("int").alias("parts")))
+        near = near.unionByName(compared(dealt_runs(runs, _small(sizes)).join(brief, "cls"), percent, across=False)).distinct()
     near = stage(near)
-    links = stage(verified(near, classes, docs, percent))
+    links = verified(near, classes, docs, percent)
     labels = stage(components(links))
-    own = F.coalesce("label", "cls").alias("label")
-    marked = dealt.join(labels, dealt["cls"] == labels["node"], "left").select(*[dealt[c] for c in dealt.columns], own)
-    rest = stage(compared(marked, percent, across=True).distinct().join(near, ["a", "b"], "left_anti"))
-    more = stage(verified(rest, classes, docs, percent))
-    if not more.isEmpty():
-        links = stage(links.unionByName(more))
-        labels = stage(components(links))
-    drop(found, dealt)
-    table = first.select("cls", "head", "copies", "n").join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("label", own)
-    return rows.select("id", "n", "cls"), table, links
+    if long_runs:
+        across = dealt_across(runs, _small(sizes), labels).join(brief, "cls")
+        rest = stage(compared(across, percent, across=True).distinct().join(near, ["a", "b"], "left_anti"))
+        more = verified(rest, classes, docs, percent)
+        if not more.isEmpty():
+            before = links, more, labels
+            links = stage(links.unionByName(more))
+            labels = stage(components(links))
+            drop(*before)
+        drop(sizes, rest)
+    drop(common, found, classes, near)
+    table = first.select("cls", "head", "key", "copies", "n").join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("label", F.coalesce("label", "cls"))
+    return rows.select("id", "key", "n", "cls"), table, links
 
 
 def similarity_components(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """(id, n, component) of docs (id, text): the least id that links lead to, itself included."""
-    rows, classes, _ = similarity_classes(docs, percent)
-    heads = classes.groupBy("label").agg(F.min("head").alias("component"), F.sum("copies").alias("members")).where("members > 1")
-    shared = stage(classes.join(heads, "label").select("cls", "component"))
-    shared = _small(shared)
-    return rows.join(shared, "cls", "left").select("id", "n", F.coalesce("component", "id").alias("component"))
+    """(id, key, n, component, stays) of docs (id, text).
+
+    key is xxhash64 of the text, n the set's size, component the least id that links lead to, itself included. stays is true for
+    the rows of one id and text of each component: those of its least id, among equals of the least key.
+    """
+    rows, classes, links = similarity_classes(docs, percent)
+    least = F.min(F.struct(F.col("head").isNull().alias("none"), "head", "key")).alias("least")
+    heads = classes.groupBy("label").agg(least, F.sum("copies").alias("members")).where("members > 1")
+    shared = stage(classes.join(heads, "label").select("cls", F.col("least.head").alias("head"), F.col("least.key").alias("head_key"), F.lit(True).alias("shared")))
+    drop(links)
+    first = F.col("id").eqNullSafe(F.col("head")) & (F.col("key") == F.col("head_key"))
+    return rows.join(_small(shared), "cls", "left").select("id", "key", "n", F.coalesce("head", "id").alias("component"), (F.col("shared").isNull() | first).alias("stays"))
+
+
+OP8_SQL = r"""
+WITH RECURSIVE d AS (SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
+g AS (
+  SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) >= 5 THEN list_transform(range(1, len(w) - 3), lambda k: array_to_string(w[k:k + 4], ' ')) WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END) AS g
+  FROM d),
+n AS (SELECT doc_id, count(*) AS n FROM g GROUP BY doc_id),
+m AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS o FROM g a JOIN g b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2),
+e AS (SELECT a, b FROM m JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * o >= 80 * (x.n + y.n - o)),
+s AS (SELECT a, b FROM e UNION ALL SELECT b, a FROM e),
+r(i, j) AS (SELECT doc_id, doc_id FROM documents UNION SELECT r.i, s.b FROM r JOIN s ON s.a = r.j)
+SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, c.component_id FROM d LEFT JOIN n USING (doc_id) JOIN (SELECT i, min(j) AS component_id FROM r GROUP BY i) c ON c.i = d.doc_id"""
 
 
 def op8_setjoin(spark, sf_dir: str) -> DataFrame:

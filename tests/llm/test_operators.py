@@ -260,13 +260,48 @@ def test_set_join_equals_brute_force(spark, monkeypatch):
     rng.shuffle(docs)
     df = spark.createDataFrame(docs, "id long, text string").repartition(5)
     want = brute_components(docs)
-    for cold, block in ((8, 4096), (2, 7)):  # long runs, in several blocks
+    for cold, block, common in ((8, 4096, 8), (2, 7, 8), (3, 5, 1)):  # long runs, in several blocks; common signatures dealt by class
         monkeypatch.setattr(setjoin, "COLD_RUN", cold)
         monkeypatch.setattr(setjoin, "BLOCK_CLASSES", block)
+        monkeypatch.setattr(setjoin, "SAMPLED_RUN", common)
+        monkeypatch.setattr(setjoin, "SAMPLE_SHARE", 64 if common > 1 else 2)
         got = {r.id: (r.n, r.component) for r in setjoin.similarity_components(df).collect()}
         assert got == want
 
 
+def test_sets_that_share_a_digest_are_told_apart(spark):
+    rows = [(1, 1, 3, 77, 5, b"x"), (2, 2, 3, 77, 5, b"x"), (3, 3, 4, 77, 6, b"y"), (4, 4, 4, 77, 7, b"z"), (5, 5, 1, 78, 9, b"w"), (6, 6, 0, None, None, b"")]
+    df = spark.createDataFrame(rows, "id long, key long, n long, cls long, second long, sketch binary")
+    out, renamed = setjoin.told_apart(df)
+    cls = {r.id: r.cls for r in out.collect()}
+    assert cls[1] == cls[2] == 77 and len({cls[1], cls[3], cls[4], cls[5]}) == 4 and cls[6] is None
+    assert renamed == {(77, 6): cls[3], (77, 7): cls[4]}
+    cuts, h = np.array([0, 3]), np.array([4, 5, 6], dtype=np.uint64)
+    d, second = int(setjoin.digests(cuts, h).view(np.int64)[0]), int(setjoin.digests(cuts, h, setjoin.SECOND_SALT).view(np.int64)[0])
+    assert setjoin.class_ids(cuts, h, {(d, second): 9}).tolist() == [9] and setjoin.class_ids(cuts, h, {(d, 1): 9}).tolist() == [d]
+
+
+def test_ids_with_several_texts(spark):
+    """Texts count, not ids: (3, b) is no copy, and a row without an id is a copy like others."""
+    a, b = "one two three four five six seven", "quite another text with other words in it"
+    rows = [(1, a), (3, a), (3, b), (None, a), (None, "a third text that nobody else has at all"), (4, None), (4, "")]
+    got = sorted(((r.id, r.n, r.component, r.stays) for r in setjoin.similarity_components(spark.createDataFrame(rows, "id long, text string")).collect()), key=repr)
+    assert got == sorted([(1, 3, 1, True), (3, 3, 1, False), (3, 4, 3, True), (None, 3, 1, False), (None, 5, None, True), (4, 0, 4, True), (4, 0, 4, True)], key=repr)
+
+
+def test_word_hashes():
+    """No two of many words that differ little, or are long, hash alike; equal words do at any place."""
+    rng = random.Random(6)
+    words = {bytes(rng.choice(b"ab") for _ in range(rng.choice([1, 7, 8, 9, 16, 511, 512, 513, 1024]))) for _ in range(3000)}
+    # each byte value doubled as sums of powers have it: the same total, another order
+    words |= {b"ab" * 512, b"ba" * 512, b"abba" * 256, b"a" * 1024, b"\0" * 8, b"\0" * 9, b"\0"}
+    words = sorted(words)
+    data = np.frombuffer(b"".join(words) * 2, dtype=np.uint8)
+    ends = np.cumsum([len(w) for w in words * 2])
+    h = run_hashes(data, np.concatenate([[0], ends[:-1]]), ends)
+    assert (h[: len(words)] == h[len(words) :]).all() and len(set(h.tolist())) == len(words)
+
+
 def test_linked_sets_share_a_signature_and_sketches_bound_distance():
     rng = np.random.default_rng(3)
     for n in (1, 2, 5, 10, 39, 40, 49, 50, 64, 100, 700):
@@ -279,13 +314,14 @@ def test_linked_sets_share_a_signature_and_sketches_bound_distance():
                 continue
             cuts, h = np.array([0, len(a), len(a) + len(b)]), np.concatenate([a, b])
             row, sig = signatures(cuts, h, 80)
-            assert set(sig[row == 0]) & set(sig[row == 1])
+            # equal sets are one class and need none
+            assert not worst or set(sig[row == 0]) & set(sig[row == 1])
             s = np.array(sketches(cuts, h), dtype=object)
             m = matrix(s, min(map(len, s)))
             assert np.bitwise_count(m[0] ^ m[1]).sum() <= len(a) + len(b) - 2 * o
 
 
-def test_linked_sets_that_agree_on_empty_parts_only_share_a_signature():
+def test_linked_sets_whose_elements_lie_in_few_parts_share_a_signature():
     """Elements in 16 places of the hashed domain, with a difference at each of them."""
     rng = np.random.default_rng(4)
     at = lambda k, m: (np.uint64((2 * k + 1) * 2**32 // 40) << np.uint64(32)) + rng.integers(0, 2**32, m).astype(np.uint64)
@@ -297,13 +333,29 @@ def test_linked_sets_that_agree_on_empty_parts_only_share_a_signature():
     assert set(sig[row == 0]) & set(sig[row == 1])
 
 
-def test_few_sets_need_prefixes_besides_parts():
+@pytest.mark.parametrize("n", [4, 5, 6, 8, 9, 12, 16, 20, 27, 33, 40, 52, 53, 80, 200])
+def test_every_linked_pair_shares_a_signature_at_every_size(n):
+    """Sets within the largest distance, also such as lie in a small part of the domain."""
+    rng = np.random.default_rng(n)
+    for trial in range(200):
+        top = 2**63 if trial % 2 else 2**56
+        a = np.unique(rng.integers(0, top, n).astype(np.uint64) * np.uint64(2))
+        less = int(rng.integers(0, len(a) // 5 + 1))
+        more = int(rng.integers(0, len(a) // 4 + 1))
+        b = np.unique(np.concatenate([a[rng.permutation(len(a))[less:]], rng.integers(0, top, more).astype(np.uint64) * np.uint64(2) + np.uint64(1)]))
+        o = intersection(a, b)
+        if 100 * o < 80 * (len(a) + len(b) - o) or (less == 0 and more == 0):
+            continue
+        row, sig = signatures(np.array([0, len(a), len(a) + len(b)]), np.concatenate([a, b]), 80)
+        assert set(sig[row == 0].tolist()) & set(sig[row == 1].tolist())
+
+
+def test_hardly_a_set_needs_single_elements():
     rng = np.random.default_rng(5)
-    for n in (50, 64, 80, 81, 128, 500, 2000, 10000):
-        sets = [np.sort(rng.integers(0, 2**63, n).astype(np.uint64) * np.uint64(2)) for _ in range(40)]
-        row, sig = signatures(np.arange(41) * n, np.concatenate(sets), 80)
-        with_prefix = np.unique(row[np.isin(sig, element_signatures(np.concatenate(sets)))])
-        assert len(with_prefix) <= 2
+    for n in (7, 12, 20, 40, 64, 81, 128, 2000):
+        sets = [np.sort(rng.integers(0, 2**63, n).astype(np.uint64) * np.uint64(2)) for _ in range(200)]
+        row, sig = signatures(np.arange(201) * n, np.concatenate(sets), 80)
+        assert not np.isin(sig, element_signatures(np.concatenate(sets))).any()
 
 
 def test_components_of_paths_and_stars(spark):

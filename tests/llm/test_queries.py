@@ -40,6 +40,14 @@ def test_pipeline_on_odd_tables(spark, request, folder):
     assert (docs.count() > 0) == (folder == "odd")
 
 
+def test_near_duplicates_keep_texts_that_share_an_id(spark):
+    a, b = "one two three four five six seven", "quite another text with other words in it"
+    rows = [(1, a, "en", "s", 1), (3, a, "en", "s", 1), (3, b, "en", "s", 1), (None, a, "en", "s", 1), (None, b, "en", "s", 1), (7, None, "en", "s", 0), (8, b[1:], "en", "s", 1), (8, b[1:], "en", "s", 1), (9, "", "en", "s", 0)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    got = sorted(((r.doc_id, r.text) for r in corpus_pipeline.distinct(spark, docs, "").collect()), key=repr)
+    assert got == sorted([(1, a), (3, b), (7, None), (8, b[1:]), (9, "")], key=repr)
+
+
 def test_pipeline_stages(spark, sf01):
     docs = spark.read.parquet(f"{sf01}/documents.parquet").select(*corpus_pipeline.COLUMNS)
     steps = dict(corpus_pipeline.STAGES)
