@@ -12,12 +12,12 @@ from pyspark.sql import functions as F
 
 from strsim.llm import bpe, langid, mixing, setjoin, toxicity
 from strsim.llm.sampling import in_fold
-from strsim.llm.staging import stage
+from strsim.llm.staging import drop, stage
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 #: Documents whose language is less sure than this are rejected.
 MIN_LANGUAGE_SCORE = 0.02
-#: Ids of removed documents (8 bytes each) up to which they are broadcast; beyond, they are joined by shuffling.
+#: Ids and text hashes of removed documents (16 bytes each) up to which they are broadcast; beyond, they are joined by shuffling.
 BROADCAST_ROWS = 2_000_000
 
 
@@ -40,17 +40,21 @@ def harmless(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def distinct(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """N-gram Jaccard join: of each group of near duplicates the document with the least id stays.
 
-    Documents without a word are groups of their own. Rows that repeat id and text are one document.
+    A document is an id with its text: rows that repeat both are one, and rows that share only the id are told apart. Documents
+    without a word are groups of their own; a document without an id stays only where its group has none with one.
     """
     found = stage(setjoin.similarity_components(docs.select(F.col("doc_id").alias("id"), "text")))
-    gone = stage(found.where(~F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias("gone")).distinct())
-    again = stage(found.groupBy(F.col("id").alias("again")).count().where("count > 1").select("again"))
-    gone = F.broadcast(gone) if gone.count() <= BROADCAST_ROWS else gone
-    kept = docs.join(gone, docs["doc_id"] == gone["gone"], "left_anti").select(*COLUMNS)
+    gone = stage(found.where(~F.col("stays")).select(F.col("id").alias("_id"), F.col("key").alias("_key")).distinct())
+    again = stage(found.where("stays").groupBy(F.col("id").alias("_id"), F.col("key").alias("_key")).count().where("count > 1").select("_id", "_key"))
+    drop(found)
+    met = lambda t: docs["doc_id"].eqNullSafe(t["_id"]) & (F.xxhash64(docs["text"]) == t["_key"])
+    small = lambda t: F.broadcast(t) if t.count() <= BROADCAST_ROWS else t
+    kept = docs.join(small(gone), met(gone), "left_anti").select(*COLUMNS)
     if again.isEmpty():
         return kept
-    repeats = kept["doc_id"].eqNullSafe(again["again"])
-    return kept.join(again, repeats, "left_anti").unionByName(kept.join(again, repeats, "left_semi").dropDuplicates(["doc_id", "text"]))
+    again = small(again)
+    repeated = kept["doc_id"].eqNullSafe(again["_id"]) & (F.xxhash64(kept["text"]) == again["_key"])
+    return kept.join(again, repeated, "left_anti").unionByName(kept.join(again, repeated, "left_semi").dropDuplicates(["doc_id", "text"]))
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -79,5 +83,6 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select(*COLUMNS)
     for _, step in STAGES:
-        docs = stage(step(spark, docs, sf_dir))
+        before, docs = docs, stage(step(spark, docs, sf_dir))
+        drop(before)
     return docs
