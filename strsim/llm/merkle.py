@@ -6,27 +6,30 @@ text, a section node of its paragraph nodes, the root of the section nodes, each
 prefix. So equal roots mean equal texts, and comparing two trees from the root down finds the
 sections and paragraphs that an edit touched (:func:`differing`).
 
-Below the paragraphs lie leaves of up to three words (of four characters, in texts too short for
-words to tell), as 64-bit hashes. :func:`likeness` is 1 for equal roots, else the larger of two
-shares: paragraphs equal at their place over the paragraphs of the longer tree, and twice the
-shared distinct leaves over the distinct leaves of both.
-
-Nulls: a null text is empty, and the empty text has a tree of one empty paragraph. Rows without
-an id are kept; they come before the others, in the order of their texts. Repeated ids are ordered by
-text. An empty table gives an empty result. Further columns are carried.
+Below the paragraphs lie leaves: a paragraph is cut without loss into pieces of a few words, behind words that end in
+certain letters or marks (so that a piece stays the same wherever it stands, whatever was put in before it) or after LEAF_CHARS
+characters. A leaf node is the SHA-256 of its piece, a paragraph node that of its leaf nodes. The same rule holds at all
+lengths. :func:`likeness` is 1 for equal roots, else the larger of two shares: paragraph nodes equal at their place over the
+paragraphs of the longer tree, and twice the shared distinct leaf nodes over the distinct leaf nodes of both.
+
+Nulls: a null text is empty, and the empty text has a tree of one empty paragraph. Rows without an id are kept; they have no place
+in the order, and the document after them is empty. Repeated ids are ordered by text; rows that repeat both are told apart by
+nothing and stand in any order. Very long texts are handled whole, in one row. An empty table gives an empty result. Further
+columns are carried; a column with the name of one that is made here is replaced.
 """
 
 from __future__ import annotations
 
+import hashlib
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 SECTION = r"(?=\n[ \t]*\n)|(?<=\n)(?=#)"
 PARAGRAPH = r"(?<=\n)"
-LEAF = r"[^\s]{1,40}(?:[^\S\n]+[^\s]{1,40}){0,2}"
-
-SHORT_LEAF = r"(?s)(?=(.{1,4}))"
-SHORT_TEXT = 200
+LEAF_CHARS = 48
+LEAF = rf"(?s).{{1,{LEAF_CHARS}}}?(?:(?<=[aeount.,;:!?аеиоναος]\s)|\z)|.{{1,{LEAF_CHARS}}}"
 
 #: Ids that share these high bits lie in one bucket of consecutive documents.
 BUCKET_BITS = 8
@@ -36,23 +39,27 @@ LEVEL_BITS = 16
 BROADCAST_ROWS = 2_000_000
 
 
-def tree(text: Column) -> Column:
-    """struct<sections: array<struct<hash, paragraphs: array<hash>>>>."""
-    node = lambda level, parts: F.sha2(F.concat(F.lit(level), F.array_join(parts, "")), 256)
-    paragraphs = lambda s: F.transform(F.split(s, PARAGRAPH, -1), lambda p: F.sha2(F.concat(F.lit("p:"), p), 256))
-    with_hash = lambda ps: F.struct(node("s:", ps).alias("hash"), ps.alias("paragraphs"))
-    return F.transform(F.transform(F.split(text, SECTION, -1), paragraphs), with_hash)
+_hex = lambda s: hashlib.sha256(s.encode()).hexdigest()
+#: The root of the empty text: one section of one paragraph without a leaf.
+EMPTY_ROOT = _hex("r:" + _hex("s:" + _hex("p:")))
 
 
-def root(sections: Column) -> Column:
-    return F.sha2(F.concat(F.lit("r:"), F.array_join(F.transform(sections, lambda s: s["hash"]), "")), 256)
+def _node(level: str, parts: Column) -> Column:
+    return F.sha2(F.concat(F.lit(level), F.array_join(parts, "")), 256)
 
 
-def leaves(text: Column) -> Column:
-    """The distinct leaves, as hashes."""
-    cut = F.when(F.length(text) < SHORT_TEXT, F.regexp_extract_all(text, F.lit(SHORT_LEAF), F.lit(1)))
-    cut = cut.otherwise(F.regexp_extract_all(text, F.lit(LEAF), F.lit(0)))
-    return F.array_distinct(F.transform(cut, lambda x: F.xxhash64(x)))
+def tree(text: Column) -> Column:
+    """array<struct<hash, paragraphs: array<struct<hash, leaves: array<long>>>>>: a leaf is known by 64 bits of its node."""
+    leaf_nodes = lambda p: F.transform(F.regexp_extract_all(p, F.lit(LEAF), F.lit(0)), lambda x: F.sha2(F.concat(F.lit("l:"), x), 256))
+    leaves = lambda nodes: F.transform(nodes, lambda x: F.xxhash64(x))
+    paragraph = lambda nodes: F.struct(_node("p:", nodes).alias("hash"), leaves(nodes).alias("leaves"))
+    paragraphs = lambda s: F.transform(F.transform(F.split(s, PARAGRAPH, -1), leaf_nodes), paragraph)
+    section = lambda ps: F.struct(_node("s:", ps["hash"]).alias("hash"), ps.alias("paragraphs"))
+    return F.transform(F.transform(F.split(text, SECTION, -1), paragraphs), section)
+
+
+def root(sections: Column) -> Column:
+    return _node("r:", sections["hash"])
 
 
 def likeness(a: Column, b: Column) -> Column:
@@ -64,10 +71,11 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when(a["root"] == b["root"], 1.0).otherwise(F.greatest(shared, placed))
 
 
-def summary(sections: Column, leaf_hashes: Column) -> Column:
-    """What :func:`likeness` compares."""
-    paragraphs = F.flatten(F.transform(sections, lambda s: s["paragraphs"]))
-    return F.struct(root(sections).alias("root"), paragraphs.alias("paragraphs"), leaf_hashes.alias("leaves"))
+def summary(sections: Column) -> Column:
+    """What :func:`likeness` compares: struct<root, paragraphs: their nodes in order, leaves: the distinct ones>."""
+    paragraphs = F.flatten(F.transform(sections, lambda s: s["paragraphs"]["hash"]))
+    leaves = F.array_distinct(F.flatten(F.flatten(F.transform(sections, lambda s: s["paragraphs"]["leaves"]))))
+    return F.struct(root(sections).alias("root"), paragraphs.alias("paragraphs"), leaves.alias("leaves"))
 
 
 def differing(a: Column, b: Column) -> Column:
@@ -81,7 +89,7 @@ def differing(a: Column, b: Column) -> Column:
     )
     opened = lambda z: F.filter(
         F.transform(
-            F.arrays_zip(z["a"]["paragraphs"].alias("p"), z["b"]["paragraphs"].alias("q")),
+            F.arrays_zip(z["a"]["paragraphs"]["hash"].alias("p"), z["b"]["paragraphs"]["hash"].alias("q")),
             lambda y, i: F.when(~y["p"].eqNullSafe(y["q"]), i),
         ),
         lambda i: i.isNotNull(),
@@ -92,10 +100,9 @@ def differing(a: Column, b: Column) -> Column:
 
 
 def fingerprint(docs: DataFrame, text: str = "text") -> DataFrame:
-    """docs with columns sections (the tree), root and leaves."""
-    df = docs.withColumn("_t", F.coalesce(F.col(text), F.lit("")))
-    df = df.withColumns({"sections": tree(F.col("_t")), "leaves": leaves(F.col("_t"))}).drop("_t")
-    return df.withColumn("root", root(F.col("sections")))
+    """docs with columns sections (the tree), root and leaves (the distinct ones)."""
+    df = docs.withColumn("sections", tree(F.coalesce(docs[text], F.lit(""))))
+    return df.withColumns({"root": root(F.col("sections")), "leaves": summary(F.col("sections"))["leaves"]})
 
 
 def _before(keys: DataFrame, low: int, high: int) -> DataFrame:
@@ -116,50 +123,52 @@ def _before(keys: DataFrame, low: int, high: int) -> DataFrame:
     return own.where(F.col("own").isNotNull()).select("key", F.col("own").alias("prev")).unionByName(firsts)
 
 
-def with_next(docs: DataFrame, id_col: str = "doc_id") -> DataFrame:
+def with_next(docs: DataFrame, id_col: str = "doc_id", derive: Callable[[Column], Column] | None = None) -> DataFrame:
     """docs(id, text), null texts empty, with next_text: the text of the following document by id, after the last the first's.
 
-    Texts are shuffled once, by bucket of ids. The first document of each bucket is also sent to
-    the bucket before it; which one that is comes from the ids alone.
+    derive, a function of the text's column, is computed once for each document and comes back as derived and next_derived
+    (null where no document follows). Texts are shuffled once, by bucket of ids. The first document of each bucket is also
+    sent to the bucket before it; which one that is comes from the ids alone.
     """
-    ids = docs.select(F.col(id_col).alias("id"))
+    derive = derive or (lambda text: F.lit(0))
+    ids = docs.select(F.col(id_col).cast("long").alias("id"))
     low, high = ids.agg(F.min("id"), F.max("id")).first()
-    docs = docs.withColumn("text", F.coalesce("text", F.lit("")))
-    bucket = F.shiftright(F.col(id_col).cast("long"), BUCKET_BITS)
-    own = docs.select("*", bucket.alias("_bucket"), F.lit(0).alias("_extra"))
-    if low is not None:
-        heads = ids.where("id is not null").groupBy(F.shiftright(F.col("id").cast("long"), BUCKET_BITS).alias("key")).agg(F.min("id").alias("head"))
-        before = _before(heads.select("key"), low >> BUCKET_BITS, high >> BUCKET_BITS)
-        sent = heads.join(before, "key").select("head", F.coalesce("prev", F.lit(high >> BUCKET_BITS)).alias("to"))
-        if (high - low) >> BUCKET_BITS < BROADCAST_ROWS:
-            sent = F.broadcast(sent)
-        extra = docs.join(sent, docs[id_col] == F.col("head")).select(*[docs[c] for c in docs.columns], F.col("to").alias("_bucket"), F.lit(1).alias("_extra"))
-        own = own.unionByName(extra)
-    order = Window.partitionBy("_bucket").orderBy("_extra", id_col, "text")
-    out = own.withColumn("next_text", F.lead("text").over(order)).where("_extra = 0")
-    return out.withColumn("next_text", F.coalesce("next_text", F.lit(""))).drop("_bucket", "_extra")
+    docs = docs.drop("next_text", "derived", "next_derived").withColumn("text", F.coalesce("text", F.lit("")))
+    out = docs.where(F.col(id_col).isNull()).withColumns({"derived": derive(F.col("text")), "next_text": F.lit("")})
+    out = out.withColumn("next_derived", F.when(F.lit(False), F.col("derived")))
+    if low is None:
+        return out
+    placed = docs.where(F.col(id_col).isNotNull()).select(F.struct(*docs.columns).alias("row"), F.col(id_col).cast("long").alias("id"))
+    heads = ids.where("id is not null").groupBy(F.shiftright("id", BUCKET_BITS).alias("key")).agg(F.min("id").alias("head"))
+    before = _before(heads.select("key"), low >> BUCKET_BITS, high >> BUCKET_BITS)
+    sent = heads.join(before, "key").select("head", F.coalesce("prev", F.lit(high >> BUCKET_BITS)).alias("bucket"))
+    if (high - low) >> BUCKET_BITS < BROADCAST_ROWS:
+        sent = F.broadcast(sent)
+    own = placed.select("row", "id", F.shiftright("id", BUCKET_BITS).alias("bucket"), F.lit(0).alias("extra"))
+    extra = placed.join(sent, F.col("id") == F.col("head")).select("row", "id", "bucket", F.lit(1).alias("extra"))
+    # what is derived comes behind the shuffle, so that it is not shuffled itself
+    met = own.unionByName(extra).repartition("bucket").withColumn("t", F.col("row.text"))
+    met = met.withColumn("derived", derive(F.col("t")))
+    order = Window.partitionBy("bucket").orderBy("extra", "id", "t")
+    met = met.withColumns({"next_text": F.lead("t").over(order), "next_derived": F.lead("derived").over(order)}).where("extra = 0")
+    return met.select("row.*", "derived", F.coalesce("next_text", F.lit("")).alias("next_text"), "next_derived").unionByName(out)
 
 
 def op3_merkle(spark, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
-    df = with_next(docs).withColumn("n_chars", F.length("text").cast("long"))
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
+    whole = lambda text: (lambda t: F.struct(t.alias("tree"), summary(t).alias("summary")))(tree(text))
+    df = with_next(docs, derive=whole).withColumn("n_chars", F.length("text").cast("long"))
     half = F.shiftright("n_chars", 1).cast("int")
     df = df.withColumn("edited", F.concat(F.substr("text", F.lit(1), F.col("n_chars").cast("int") - half), F.substr("next_text", F.lit(1), half)))
-    df = df.select(
-        "doc_id",
-        "n_chars",
-        F.sha2("edited", 256).alias("edited_sha256"),
-        *[tree(F.col(t)).alias(f"{t}_tree") for t in ("text", "edited", "next_text")],
-        *[leaves(F.col(t)).alias(f"{t}_leaves") for t in ("text", "edited", "next_text")],
-    )
-    df = df.withColumns({t: summary(F.col(f"{t}_tree"), F.col(f"{t}_leaves")) for t in ("text", "edited", "next_text")})
+    df = df.withColumn("edited_tree", tree(F.col("edited"))).withColumn("edited_summary", summary(F.col("edited_tree")))
+    own, after = F.col("derived.summary"), F.col("next_derived.summary")
     return df.select(
         "doc_id",
         "n_chars",
-        "edited_sha256",
-        F.col("text.root").alias("fingerprint"),
-        F.col("edited.root").alias("edited_fingerprint"),
-        likeness(F.col("text"), F.col("edited")).alias("near_edited"),
-        likeness(F.col("text"), F.col("next_text")).alias("near_next"),
-        F.size(differing(F.col("text_tree"), F.col("edited_tree"))).cast("long").alias("sections_touched"),
+        F.sha2("edited", 256).alias("edited_sha256"),
+        own["root"].alias("fingerprint"),
+        F.col("edited_summary.root").alias("edited_fingerprint"),
+        likeness(own, F.col("edited_summary")).alias("near_edited"),
+        F.coalesce(likeness(own, after), F.when(own["root"] == EMPTY_ROOT, 1.0).otherwise(0.0)).alias("near_next"),
+        F.size(differing(F.col("derived.tree"), F.col("edited_tree"))).cast("long").alias("sections_touched"),
     )

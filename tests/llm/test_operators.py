@@ -101,6 +101,62 @@ def test_edits_and_next_documents(spark, sf):
     assert np.mean([r.near_edited for r in rows.values()]) > 0.4 > 0.05 > np.mean([r.near_next for r in rows.values()])
 
 
+def brute_tree(text):
+    """(root, paragraph nodes, leaf nodes) by plain Python."""
+    h = lambda level, s: hashlib.sha256((level + s).encode()).hexdigest()
+    stops, sections, paragraphs, leaves = "aeount.,;:!?аеиоναος", [], [], set()
+    for section in re.split(r"(?=\n[ \t]*\n)|(?<=\n)(?=#)", text):
+        own = []
+        for paragraph in re.split(r"(?<=\n)", section):
+            pieces, at = [], 0
+            while at < len(paragraph):
+                ends = [k for k in range(at + 1, min(at + 48, len(paragraph)) + 1) if k == len(paragraph) or (k >= 2 and paragraph[k - 1] in " \t\n\x0b\f\r" and paragraph[k - 2] in stops)]
+                end = ends[0] if ends else min(at + 48, len(paragraph))
+                pieces.append(h("l:", paragraph[at:end]))
+                at = end
+            leaves |= set(pieces)
+            own.append(h("p:", "".join(pieces)))
+        paragraphs += own
+        sections.append(h("s:", "".join(own)))
+    return h("r:", "".join(sections)), paragraphs, leaves
+
+
+def brute_likeness(a, b):
+    if a[0] == b[0]:
+        return 1.0
+    placed = sum(x == y for x, y in zip(a[1], b[1])) / max(len(a[1]), len(b[1]))
+    return max(placed, 2 * len(a[2] & b[2]) / max(1, len(a[2]) + len(b[2])))
+
+
+def test_fingerprints_and_likeness_equal_brute_force(spark, odd, odd_docs):
+    rows = collections.Counter((r.doc_id, r.n_chars, r.edited_sha256, r.fingerprint, r.edited_fingerprint, round(r.near_edited, 9), round(r.near_next, 9)) for r in QUERIES["op3_merkle"](spark, odd).collect())
+    docs = sorted((i, t or "") for i, t, *_ in odd_docs if i is not None)
+    nxt = [(i, t, docs[(k + 1) % len(docs)][1]) for k, (i, t) in enumerate(docs)] + [(None, t, "") for i, t, *_ in odd_docs if i is None]
+    want = collections.Counter()
+    for i, t, n in nxt:
+        half = len(t) // 2
+        e = t[: len(t) - half] + n[:half]
+        a, b, c = brute_tree(t), brute_tree(e), brute_tree(n)
+        want[i, len(t), hashlib.sha256(e.encode()).hexdigest(), a[0], b[0], round(brute_likeness(a, b), 9), round(brute_likeness(a, c), 9)] += 1
+    assert rows == want
+
+
+def test_likeness_does_not_jump_with_length(spark):
+    """A text against the same with two more characters, at all lengths from 150 to 250."""
+    long_ = prose(random.Random(3), 60)
+    df = spark.createDataFrame([(n, long_[:n], long_[: n + 2]) for n in range(150, 251)], "n int, a string, b string")
+    df = df.select("n", *[merkle.summary(merkle.tree(F.col(c))).alias(c) for c in "ab"])
+    got = [r.x for r in df.orderBy("n").select(merkle.likeness(F.col("a"), F.col("b")).alias("x")).collect()]
+    assert min(got) > 0.7
+
+
+def test_fingerprint_carries_other_columns(spark):
+    df = spark.createDataFrame([(1, "a\nb", "x", 5), (2, None, "y", 6)], "doc_id long, text string, root string, _t int")
+    got = {r.doc_id: r for r in merkle.fingerprint(df).collect()}
+    assert got[1]._t == 5 and got[1].root == brute_tree("a\nb")[0] and got[2].root == merkle.EMPTY_ROOT == brute_tree("")[0]
+    assert [r.next_text for r in merkle.with_next(df.withColumn("next_text", F.lit("?"))).orderBy("doc_id").collect()] == ["", "a\nb"]
+
+
 @pytest.mark.parametrize("ids", [[5], [1, 2, 300, 70_000, 70_001], [0, 2**20, 2**40, 2**62], list(range(0, 5000, 7))])
 def test_next_document_for_any_ids(spark, ids):
     df = spark.createDataFrame([(i, f"t{i}") for i in ids], "doc_id long, text string")
