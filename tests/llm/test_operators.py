@@ -265,6 +265,30 @@ def test_mix_meets_targets(spark, sf01):
     assert {d: n for d, n in zip(mixed.doc_id, mixed["count"])} == {d: round(n) for d, n in want.items() if n > 0}
 
 
+def test_repeated_ids_meet_the_targets(spark):
+    """Fifty rows of one id, with one text or with several; ties and a source without ids."""
+    rows = [(7, "a b c d e f g h i j", "a")] * 50 + [(7, f"w{k} " * 12, "a") for k in range(30)] + [(k, "x y z", "b") for k in range(400)] + [(None, "p q", "c")] * 90 + [(9, None, None), (9, "", "c")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    out = mixing.draw(df).toPandas()
+    assert len(out) == len(rows) and (out.epochs <= 3).all() and (out.epochs >= 0).all()
+    out["taken"] = out["size"] * out.epochs
+    for _, g in out.groupby("source"):
+        assert abs(g.taken.sum() - g.target.iloc[0]) <= g["size"].max() / 2 + 1e-6
+    mixed = mixing.mix_documents(df).groupBy("source").agg(F.sum(mixing.word_count(F.col("text"))).alias("n")).collect()
+    assert {r.source: r.n for r in mixed} == out.groupby("source").taken.sum().to_dict()
+
+
+def test_many_sources_get_the_same_plan(spark):
+    rng = random.Random(9)
+    rows = [(f"s{k:04d}", rng.choice([0, 1, 5, 100, 10_000])) for k in range(300)] + [(None, 50), ("é", 7), ("", 3)]
+    sizes = spark.createDataFrame(rows, "source string, source_size long")
+    few, many = ({r.source: r for r in f(sizes).collect()} for f in (mixing.plan_sources, mixing.plan_many_sources))
+    assert few.keys() == many.keys()
+    for k, a in few.items():
+        b = many[k]
+        assert (a.source_size, a.whole) == (b.source_size, b.whole) and a.target == pytest.approx(b.target) and a.quota == pytest.approx(b.quota, abs=1e-6)
+
+
 # -- set join --
 
 
