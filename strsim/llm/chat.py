@@ -2,12 +2,13 @@
 
 A template names the control strings around a turn, the roles that carry loss and the allowed
 role transitions. Each conversation becomes a list of segments ``(text, loss)``; their
-concatenation is the formatted text. Control strings inside a turn are escaped reversibly: a run
-``<``, any number of backslashes, ``|`` gets one backslash more, so ``<|`` never occurs in a turn.
+concatenation is the formatted text. Control strings inside a turn are escaped reversibly: the first character of
+a template's mark, any number of backslashes and its second character get one backslash more, so that the beginning
+of a mark (``<|``) never occurs in a turn. A template whose marks cannot be kept apart from texts in this way is refused.
 
 Nulls: a null text or role is empty; a null conv_id is a conversation of its own. Turns are
-ordered by (turn, role, text), so ties and repeated rows are kept in a fixed order. An empty table
-gives an empty result; further columns are ignored.
+ordered by (turn, role, text), so ties and repeated rows are kept in a fixed order. Very long texts are kept
+whole; a conversation is one row, so it must fit in one. An empty table gives an empty result; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -35,25 +36,47 @@ class ChatTemplate:
     )
     final: tuple[str, ...] = ("user", "assistant")
 
+    @property
+    def marks(self) -> tuple[str, ...]:
+        """What a turn must not hold; a line feed after the role is safe, as roles keep to one line."""
+        return (self.begin, self.end) if "\n" in self.after_role else (self.begin, self.end, self.after_role)
+
+    @property
+    def guards(self) -> tuple[str, ...]:
+        """The first two characters of the marks."""
+        return tuple(dict.fromkeys(m[:2] for m in self.marks))
+
+    def __post_init__(self):
+        if any(len(g.strip()) < 2 or "\\" in g for g in self.guards):
+            raise ValueError("a mark must begin with two characters that are neither blanks nor backslashes; what follows a role may hold a line feed instead")
+
 
 CHATML = ChatTemplate()
 
 
-def escape(text: Column) -> Column:
-    return F.regexp_replace(text, r"<(\\*)\|", r"<\\$1|")
+def _quoted(c: str) -> str:
+    return "\\Q" + c + "\\E"
+
+
+def escape(text: Column, template: ChatTemplate = CHATML) -> Column:
+    for a, b in template.guards:
+        text = F.regexp_replace(text, rf"({_quoted(a)}\\*)(?={_quoted(b)})", r"$1\\")
+    return text
 
 
-def unescape(text: Column) -> Column:
-    return F.regexp_replace(text, r"<\\(\\*)\|", r"<$1|")
+def unescape(text: Column, template: ChatTemplate = CHATML) -> Column:
+    for a, b in reversed(template.guards):
+        text = F.regexp_replace(text, rf"({_quoted(a)}\\*)\\(?={_quoted(b)})", "$1")
+    return text
 
 
-def _role_out(role: Column) -> Column:
+def _role_out(role: Column, template: ChatTemplate) -> Column:
     """A role keeps to one line: percent signs and line feeds are coded."""
-    return escape(F.replace(F.replace(role, F.lit("%"), F.lit("%25")), F.lit("\n"), F.lit("%0A")))
+    return escape(F.replace(F.replace(role, F.lit("%"), F.lit("%25")), F.lit("\n"), F.lit("%0A")), template)
 
 
-def _role_in(role: Column) -> Column:
-    return F.replace(F.replace(unescape(role), F.lit("%0A"), F.lit("\n")), F.lit("%25"), F.lit("%"))
+def _role_in(role: Column, template: ChatTemplate) -> Column:
+    return F.replace(F.replace(unescape(role, template), F.lit("%0A"), F.lit("\n")), F.lit("%25"), F.lit("%"))
 
 
 def gather_turns(conversations: DataFrame) -> DataFrame:
@@ -76,8 +99,8 @@ def segments(turns: Column, template: ChatTemplate = CHATML) -> Column:
         F.transform(
             turns,
             lambda t: F.array(
-                seg(F.concat(F.lit(template.begin), _role_out(t["role"]), F.lit(template.after_role)), F.lit(False)),
-                seg(escape(t["text"]), t["role"].isin(*template.loss_roles)),
+                seg(F.concat(F.lit(template.begin), _role_out(t["role"], template), F.lit(template.after_role)), F.lit(False)),
+                seg(escape(t["text"], template), t["role"].isin(*template.loss_roles)),
                 seg(F.lit(template.end), F.lit(False)),
             ),
         )
@@ -100,15 +123,15 @@ def read_turns(formatted: Column, template: ChatTemplate = CHATML) -> Column:
     return F.transform(
         blocks,
         lambda b: F.struct(
-            _role_in(role(b)).alias("role"),
-            unescape(F.substr(b, F.length(role(b)) + F.lit(len(template.begin) + len(template.after_role) + 1))).alias("text"),
+            _role_in(role(b), template).alias("role"),
+            unescape(F.substr(b, F.length(role(b)) + F.lit(len(template.begin) + len(template.after_role) + 1)), template).alias("text"),
         ),
     )
 
 
-def read_loss(segs: Column) -> Column:
+def read_loss(segs: Column, template: ChatTemplate = CHATML) -> Column:
     """All text under the loss mask, unescaped, in order."""
-    return F.array_join(F.transform(F.filter(segs, lambda s: s["loss"]), lambda s: unescape(s["text"])), "")
+    return F.array_join(F.transform(F.filter(segs, lambda s: s["loss"]), lambda s: unescape(s["text"], template)), "")
 
 
 #: Fixed by the query's contract.

@@ -11,7 +11,8 @@ trigrams are of the words so labelled.
 
 Nulls: a null text is empty. Text without a letter has language ``und`` and score 0. A word whose
 script no language has is labelled with its neighbours. Training rows need a text and a language;
-with none to learn from, every text is ``und``. Rows are independent, so repeated rows, empty
+with none to learn from, every text is ``und``. Ties go to the language that sorts first. Very long texts are labelled whole, in a
+block of their own. Rows are independent, so repeated rows, empty
 tables and further columns need no rule of their own.
 """
 
@@ -28,7 +29,7 @@ from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
 from .blocks import Block, blocks, row_slices, runs, tidy
-from .sampling import in_fold
+from .sampling import in_fold, sampled
 
 #: Labelled documents used for learning, the first by a hash of the id. The bound of the model's sample.
 SAMPLE_ROWS = 4000
@@ -223,9 +224,8 @@ def verdicts(model: Model, block: Block) -> tuple[list[str], np.ndarray]:
 
 def fit(docs: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Model:
     """Learn from docs (doc_id, text, lang); at most sample_rows of them, chosen by a hash of the id."""
-    marked = docs.where("text is not null and lang is not null")
-    ids = marked.select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows)
-    rows = docs.where("text is not null and lang is not null").join(F.broadcast(ids.distinct()), "doc_id").select("text", "lang").toArrow()
+    marked = docs.select("doc_id", "text", "lang").where("text is not null and lang is not null")
+    rows = sampled(marked, sample_rows).select("text", "lang").toArrow()
     return train(rows.column("text").to_pylist(), rows.column("lang").to_pylist())
 
 

@@ -31,6 +31,7 @@ from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
 from .blocks import Block, blocks, row_slices, run_hashes, splitmix, tidy
+from .sampling import sampled
 
 #: Documents whose paragraphs serve as unknown in training, the first by a hash of the id, and most paragraphs taken.
 SAMPLE_ROWS, SAMPLE_PARAGRAPHS = 400, 3000
@@ -325,8 +326,7 @@ def train(corpus: list[str], seed: int = 23) -> Model:
 
 
 def fit(docs: DataFrame) -> Model:
-    ids = docs.select("doc_id").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(SAMPLE_ROWS)
-    rows = docs.join(F.broadcast(ids), "doc_id").select("doc_id", "text").toArrow().sort_by("doc_id")
+    rows = sampled(docs.select("doc_id", "text"), SAMPLE_ROWS).toArrow().sort_by([("doc_id", "ascending"), ("text", "ascending")])
     return train([t for t in rows.column("text").to_pylist() if t])
 
 

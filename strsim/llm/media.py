@@ -7,7 +7,7 @@ and stored once, compressed; a medium is its SHA-256 and the ordered list of its
 joins lists and chunks, puts every medium together once, however many rows refer to it, and
 verifies its digest before anything is computed from it.
 
-Nulls: a null text is an empty payload of one unit of blanks. Repeated rows and rows of equal text
+Nulls: a null text is an empty payload of one unit of blanks. Very long texts are media of many chunks, put together in one row. Repeated rows and rows of equal text
 refer to the same medium, and each keeps its own row. Empty tables give empty results; further
 columns are ignored.
 """
@@ -27,6 +27,7 @@ from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
 from .blocks import blocks, byte_codes, tidy
+from .sampling import sampled
 from .staging import stage
 
 UNIT = 192
@@ -87,9 +88,8 @@ def cut_points(media: bytes) -> list[int]:
 
 def dictionary(docs: DataFrame) -> bytes:
     """A compression dictionary from a bounded sample; empty if there is too little text."""
-    ids = docs.select("id").distinct().orderBy(F.xxhash64("id"), "id").limit(DICTIONARY_ROWS)
-    texts = docs.join(F.broadcast(ids), "id").select("text").toArrow().column(0).to_pylist()
-    waves = [to_wave(pad((t or "").encode())) for t in texts[: 2 * DICTIONARY_ROWS]]
+    texts = sampled(docs.select("id", "text"), DICTIONARY_ROWS, "id").toArrow().sort_by([("id", "ascending"), ("text", "ascending")]).column("text").to_pylist()
+    waves = [to_wave(pad((t or "").encode())) for t in texts]
     chunks = [w[s:e] for w in waves for c in [cut_points(w)] for s, e in zip([0, *c[:-1]], c, strict=True)]
     if sum(map(len, chunks)) < 2 * DICTIONARY_BYTES:
         return b""

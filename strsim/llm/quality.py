@@ -5,7 +5,7 @@ and bigrams of their shapes (how a word is cased; a run of signs is its own shap
 share of the text as value. Training visits the sampled documents in a fixed order and updates per
 coordinate; scoring is a sparse dot product, summed by numpy for a block of texts at once.
 
-Nulls: a null text is empty; empty texts have no features and get the intercept's score. With one
+Nulls: a null text is empty; empty texts have no features and get the intercept's score. Very long texts are scored whole. With one
 class or nothing to learn from, every score is the share of label 1 (1 without labels). Rows are
 independent, so repeated rows, empty tables and further columns need no rule of their own.
 """
@@ -129,7 +129,7 @@ def scores(model: Model, block: Block) -> np.ndarray:
 
 
 def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Model:
-    rows = labelled_sample(docs, labels, "quality", sample_rows).toArrow().sort_by("doc_id")
+    rows = labelled_sample(docs, labels, "quality", sample_rows).toArrow().sort_by([("doc_id", "ascending"), ("text", "ascending")])
     return train(rows.column("text").to_pylist(), rows.column("label").to_pylist())
 
 

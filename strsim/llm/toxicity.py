@@ -1,14 +1,16 @@
 """Toxicity by a weighted lexicon, matched with an Aho-Corasick automaton after folding.
 
 Folding undoes disguises: compatibility forms, look-alike letters of other scripts, digits and
-signs that stand for letters, invisible characters, case. The lexicon is learned from labelled
+signs that stand for letters, accents, invisible characters, case, runs of blanks. The lexicon is learned from labelled
 documents: words and stems (a word's first letters) that toxic ones hold far more often than others,
 weighted by their log odds. Hits begin at a word's start, and end at its end unless they are stems;
-those inside an exception phrase do not count. A document's score is a logistic
+those inside an exception phrase do not count. Exception phrases are learned too: a hit with the word before or
+after it, where clean labelled documents hold the two together and toxic ones never do. A document's score is a logistic
 function of the weight of its hits, in all and per word, with coefficients learned on labelled
 documents that the lexicon did not see.
 
-Nulls: a null text is empty; empty texts get the score of a text without hits. With nothing to
+Nulls: a null text is empty; empty texts get the score of a text without hits. Very long texts are matched whole. Ties
+between entries for the last place in the lexicon go to the lesser word. With nothing to
 learn from, every score is ``NO_LABELS``. Rows are independent, so repeated rows, empty tables
 and further columns need no rule of their own.
 """
@@ -30,13 +32,15 @@ from pyspark.sql import functions as F
 from ..plans.shipping import ship
 from .blocks import blocks, tidy
 from .sampling import in_fold, labelled_sample
-from .staging import stage
+from .staging import drop, stage
 
 #: Labelled documents used for learning. The bound of the model's sample.
 SAMPLE_ROWS = 30_000
 #: Most words a lexicon may hold, the heaviest by weight times documents.
 LEXICON_WORDS = 20_000
 MIN_TOXIC_DOCS = 5
+#: Clean documents that must hold an exception phrase, and most phrases kept, the commonest.
+MIN_CLEAN_DOCS, EXCEPTION_PHRASES = 3, 5000
 STEM = 5
 MIN_LOG_ODDS = 3.0
 NO_LABELS = 0.0
@@ -53,11 +57,14 @@ DIGITS = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "8": "b",
 SIGNS = {"@": "a", "$": "s"}
 INVISIBLE = dict.fromkeys((0xAD, 0x200B, 0x200C, 0x200D, 0x2060, 0xFEFF))
 
-_TABLE = INVISIBLE | {ord(k): v for k, v in (LOOK_ALIKES | DIGITS).items()}
+#: Marks laid over letters, which compatibility decomposition sets free.
+ACCENTS = dict.fromkeys(range(0x300, 0x370))
+
+_TABLE = INVISIBLE | ACCENTS | {ord(k): v for k, v in (LOOK_ALIKES | DIGITS).items()}
 _SIGN = re.compile(r"[@$](?=[^\W\d_])|(?<=[^\W\d_])@(?=\w)")
 _WORD = re.compile(r"[^\W_]+")
 
-#: Phrases in which a word of the lexicon is harmless, after folding.
+#: Phrases in which a word of the lexicon is harmless, besides those that are learned.
 EXCEPTIONS = ("trash can", "trash bin", "clown fish", "class clown", "sore loser bracket")
 
 
@@ -69,11 +76,11 @@ def entries(folded: str) -> set[str]:
 
 def fold(text: str) -> str:
     if not text.isascii():
-        text = unicodedata.normalize("NFKC", text)
+        text = unicodedata.normalize("NFKD", text)
     text = text.lower()
     if "@" in text or "$" in text:
         text = _SIGN.sub(lambda m: SIGNS[m.group()], text)
-    return text.translate(_TABLE)
+    return " ".join(text.translate(_TABLE).split())
 
 
 @dataclass
@@ -125,7 +132,24 @@ class Lexicon:
     def measure(self, text: str) -> tuple[float, int]:
         """Weight of the hits, and words of the text."""
         folded = fold(text)
-        return sum(h[2] for h in self.hits(folded)), folded.count(" ") + folded.count("\n") + 1
+        return sum(h[2] for h in self.hits(folded)), folded.count(" ") + bool(folded)
+
+    def surroundings(self, folded: str) -> set[str]:
+        """The hits that count, each with the word before it and with the word behind it."""
+        out = set()
+        for start, end, _ in self.hits(folded):
+            end = next((k for k in range(end, len(folded)) if not folded[k].isalnum()), len(folded))  # a stem's whole word
+            if start > 1 and folded[start - 1] == " " and folded[start - 2].isalnum():
+                first = start - 1
+                while first and folded[first - 1].isalnum():
+                    first -= 1
+                out.add(folded[first:end])
+            if end + 1 < len(folded) and folded[end] == " " and folded[end + 1].isalnum():
+                last = end + 1
+                while last < len(folded) and folded[last].isalnum():
+                    last += 1
+                out.add(folded[start:last])
+        return out
 
 
 def features(weight: np.ndarray, words: np.ndarray) -> np.ndarray:
@@ -186,11 +210,29 @@ def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> L
         kept = kept.orderBy(F.desc(F.col("weight") * F.col(toxic)), "word").limit(LEXICON_WORDS)
         return {r.word: float(r.weight) for r in kept.collect()}
 
-    # the link is learned where the lexicon did not look; then the lexicon takes in those documents too
-    seen = measured(sample.where("part = 2"), Lexicon(words("toxic", "other")), keep=("label",)).toPandas()
     lexicon = Lexicon(words("toxic_all", "other_all"))
+
+    @tidy
+    def surround(batches):
+        lex = Lexicon(lexicon.weights)
+        for b in batches:
+            rows = [(p, part == 2, bool(label)) for text, label, part in zip(b.column("text").to_pylist(), b.column("label").to_pylist(), b.column("part").to_pylist(), strict=True) for p in lex.surroundings(fold(text))]
+            cols = list(zip(*rows, strict=True)) or [(), (), ()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.string(), pa.bool_(), pa.bool_()), strict=True)], names=["phrase", "held", "toxic"])
+
+    around = stage(sample.mapInArrow(surround, "phrase string, held boolean, toxic boolean").groupBy("phrase", "held", "toxic").count())
+
+    def phrases(where: str) -> tuple[str, ...]:
+        by = around.where(where).groupBy("phrase").agg(F.sum(F.when(F.col("toxic"), F.col("count")).otherwise(0)).alias("t"), F.sum(F.when(~F.col("toxic"), F.col("count")).otherwise(0)).alias("c"))
+        rows = by.where((F.col("t") == 0) & (F.col("c") >= MIN_CLEAN_DOCS)).orderBy(F.desc("c"), "phrase").limit(EXCEPTION_PHRASES).collect()
+        return EXCEPTIONS + tuple(r.phrase for r in rows)
+
+    # the link is learned where the lexicon did not look; then lexicon and phrases take in those documents too
+    seen = measured(sample.where("part = 2"), Lexicon(words("toxic", "other"), phrases("not held")), keep=("label",)).toPandas()
+    lexicon.exceptions = phrases("true")
     if seen.label.nunique() == 2:
         lexicon.link = fit_link(seen.weight.to_numpy(), seen.words.to_numpy(), seen.label.to_numpy())
+    drop(sample, counts, around)
     return lexicon
 
 

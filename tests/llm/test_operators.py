@@ -192,10 +192,46 @@ def test_hits_boundaries_and_exceptions():
 def test_toxic_held_out(spark, sf01):
     r = QUERIES["op4_toxicity"](spark, sf01).toPandas().merge(spark.read.parquet(f"{sf01}/labels.parquet").toPandas(), on="doc_id")
     held = r[r.held_out]
-    assert (held.predicted == held.toxic).mean() > 0.93 and held[held.toxic == 0].predicted.mean() < 0.02
+    assert held[held.toxic == 1].predicted.mean() > 0.66 and held[held.toxic == 0].predicted.mean() < 0.02
     assert set(r.doc_id[r.held_out]) == {i for i in r.doc_id if zlib.crc32(str(i).encode()) % 5 == 0}
 
 
+def test_scores_equal_a_naive_scan(spark, sf):
+    """The automaton against a look at every place of the text, and the score recomputed by hand."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
+    labels = spark.read.parquet(f"{sf}/labels.parquet").select("doc_id", "toxic")
+    lex = toxicity.fit(docs, labels)
+    lex.weights |= {"the": 1.5, "su*": 0.25, "sun": 0.5}
+    lex.exceptions += ("the sun", "of the")
+    for r in toxicity.measured(docs, lex).join(docs, "doc_id").limit(60).collect():
+        t = toxicity.fold(r.text or "")
+        words = [(m.start(), m.end()) for m in re.finditer(r"[^\W_]+", t)]
+        spared = [(k, k + len(e)) for e in map(toxicity.fold, lex.exceptions) for k in range(len(t)) if t.startswith(e, k) and not t[k - 1 : k].isalnum() and not t[k + len(e) : k + len(e) + 1].isalnum()]
+        weight = 0.0
+        for w, x in lex.weights.items():
+            stem = w.rstrip("*")
+            for a, b in words:
+                whole = t[a:b] == stem
+                hit = (whole and w == stem) or (w != stem and not whole and t[a:b].startswith(stem))
+                if hit and not any(s <= a and a + len(stem) <= e for s, e in spared):
+                    weight += x
+        assert r.weight == pytest.approx(weight) and r.words == len(t.split())
+        x = [1, float(weight > 0), np.log1p(weight), np.log1p(100 * weight / max(1, len(t.split())))]
+        assert r.score == pytest.approx(1 / (1 + np.exp(-np.dot(x, lex.link))))
+
+
+def test_exception_phrases_are_learned(spark):
+    """A word that is toxic by itself and harmless before another; blanks of any kind count alike; accents are folded."""
+    rng = random.Random(5)
+    docs = [(i, prose(rng, 30) + [" you rotten fool ", " such rot here "][i % 2] + prose(rng, 9)) for i in range(120)]
+    docs += [(1000 + i, prose(rng, 40) + (" the fool moon rose " if i < 6 else " ") + prose(rng, 5)) for i in range(600)]
+    labels = [(i, int(i < 1000)) for i, _ in docs]
+    lex = toxicity.fit(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, toxic int"))
+    assert "fool" in lex.weights and "fool moon" in lex.exceptions and "rotten fool" not in lex.exceptions
+    assert lex.measure("the fool  moon")[0] == 0 < lex.measure("a fôol")[0]
+    assert lex.measure("a  b\tc\n\nd ")[1] == lex.measure("a b c d")[1] == 4 and lex.measure("")[1] == 0
+
+
 # -- encoding --
 
 
@@ -238,6 +274,39 @@ def test_quality_held_out(spark, sf01):
     assert (held.predicted == held.quality).mean() > 0.93
 
 
+def test_training_equals_a_plain_leader(monkeypatch):
+    """Follow-the-regularised-leader step by step over dictionaries, and scores as plain sums."""
+    rng = random.Random(7)
+    texts = [prose(rng, 25) + (" good words indeed" if k % 2 else " !!! BUY now $$$") for k in range(40)]
+    labels = [k % 2 for k in range(40)]
+    model = quality.train(texts, labels, epochs=2)
+    (block,) = blocks([pa.record_batch({"text": texts})])
+    rows, ids = quality.feature_ids(block)
+    size = 1 << quality.BITS
+    z, n = collections.defaultdict(float), collections.defaultdict(float)
+
+    def weight(i):
+        l1 = 0.0 if i == size else quality.L1
+        return 0.0 if abs(z[i]) <= l1 else -(z[i] - np.sign(z[i]) * l1) / ((quality.BETA + n[i] ** 0.5) / quality.ALPHA + quality.L2)
+
+    order = np.random.default_rng(5)
+    for _ in range(2):
+        for k in order.permutation(len(texts)):
+            count = collections.Counter(ids[rows == k].tolist())
+            x = {i: c * quality.SCALE / sum(count.values()) for i, c in count.items()} | {size: 1.0}
+            w = {i: weight(i) for i in x}
+            p = 1 / (1 + np.exp(-sum(w[i] * v for i, v in x.items())))
+            for i, v in x.items():
+                g = (p - labels[k]) * v
+                z[i] += g - ((n[i] + g * g) ** 0.5 - n[i] ** 0.5) / quality.ALPHA * w[i]
+                n[i] += g * g
+    got = quality.scores(model, block)
+    for k in range(len(texts)):
+        own = ids[rows == k]
+        dot = sum(weight(i) for i in own.tolist()) * quality.SCALE / len(own) + weight(size)
+        assert got[k] == pytest.approx(1 / (1 + np.exp(-dot)), abs=1e-5)
+
+
 def test_quality_without_two_classes():
     (b,) = blocks([pa.record_batch({"text": ["a b c", ""]})])
     assert (quality.scores(quality.train(["a b"], [1]), b) > 0.9).all()
@@ -463,6 +532,22 @@ def test_chat_round_trip(spark, odd):
     assert valid[1] and valid[4] and not valid[2] and not valid[3] and not valid[5]
 
 
+@pytest.mark.parametrize("template", [chat.ChatTemplate(begin="[INST]", after_role="[ROLE]", end="[/INST]\n"), chat.ChatTemplate(begin="[[S]]", end="[[E]]"), chat.ChatTemplate(begin="<s>", after_role=": \n", end="</s>")])
+def test_other_templates_are_reversible(spark, template):
+    marks = [template.begin, template.end, template.after_role, "[", "<", "\\", "/", "INST]", "a", "%", "\n"]
+    rng = random.Random(3)
+    turns = [(c, k, "".join(rng.choices(marks, k=rng.randrange(0, 4))), "".join(rng.choices(marks, k=rng.randrange(0, 9)))) for c in range(60) for k in range(3)]
+    out = chat.format_chats(spark.createDataFrame(turns, "conv_id long, turn long, role string, text string"), template)
+    for r in out.select("conv_id", chat.read_turns(F.col("formatted"), template).alias("t")).collect():
+        assert [(t.role, t.text) for t in r.t] == [(role, text) for c, _, role, text in turns if c == r.conv_id]
+
+
+def test_templates_that_cannot_be_kept_apart_are_refused():
+    for bad in ({"begin": "["}, {"end": " x"}, {"after_role": " "}, {"begin": "\\x"}):
+        with pytest.raises(ValueError):
+            chat.ChatTemplate(**bad)
+
+
 # -- languages --
 
 
@@ -477,6 +562,51 @@ def test_language_spans_and_scripts(spark):
     assert pred[2] == pred[3] == "und" and pred[4] == "ru" and pred[5] in ("en", "de", "ru")
 
 
+def test_verdicts_equal_brute_force():
+    """Word scores from trigram probabilities, labels by dynamic programming, the document's language and score, in plain Python."""
+    rng = random.Random(11)
+    en, de = "the cat and the dog were of the house".split(), "der hund und die katze sind nicht".split()
+    model = langid.train([" ".join(rng.choices(en, k=30)) for _ in range(20)] + [" ".join(rng.choices(de, k=30)) for _ in range(20)] + ["это текст на русском языке"] * 9, ["en"] * 20 + ["de"] * 20 + ["ru"] * 9)
+    texts = [" ".join(rng.choices(en + de + ["это"], k=rng.randrange(1, 40))) for _ in range(60)]  # no word without a script, whose label is a tie
+    (block,) = blocks([pa.record_batch({"text": texts})])
+    lang, score = langid.verdicts(model, block)
+    k = len(model.langs)
+    is_letter, script = langid.letters()
+    mask = (1 << 64) - 1
+
+    def code(a, b, c):
+        h = (a * 0x9E3779B97F4A7C15 & mask) ^ (b * 0xC2B2AE3D27D4EB4F & mask) ^ (c * 0x165667B19E3779F9 & mask)
+        return (h * 0xD6E8FEB86659FD93 & mask) >> (64 - langid.TABLE_BITS)
+
+    for t, got_lang, got_score in zip(texts, lang, score):
+        words = t.split()
+        s = []
+        for w in words:
+            c = [1, *map(ord, w), 2]
+            own = np.sum([model.table[code(*c[i : i + 3])].astype(np.float64) for i in range(len(w))], axis=0)
+            ok = model.scripts[script[ord(w[0])]]
+            s.append(np.where(ok, own, -1e4) if ok.any() else np.zeros(k))
+        best = {(j,): s[0][j] for j in range(k)}
+        for x in s[1:]:
+            best = {max(((p, v - (langid.SWITCH_PENALTY if p[-1] != j else 0)) for p, v in best.items()), key=lambda e: e[1])[0] + (j,): max(v - (langid.SWITCH_PENALTY if p[-1] != j else 0) for p, v in best.items()) + x[j] for j in range(k)}
+        path = max(best.items(), key=lambda e: e[1])[0]
+        mass, before = np.zeros(k), 0
+        for w, j in zip(words, path):
+            mass[j] += len(w) * np.exp(-before / model.decay)
+            before += len(w)
+        win = int(mass.argmax())
+        own = np.sum([x for x, j in zip(s, path) if j == win], axis=0)
+        margin = own[win] - max(own[j] for j in range(k) if j != win)
+        sure = 1 / (1 + np.exp(-np.clip(2 * margin / np.sqrt(path.count(win)), -30, 30)))
+        assert got_lang == model.langs[win] and got_score == pytest.approx(mass[win] / mass.sum() * sure, abs=1e-3)
+
+
+def test_letters_of_all_planes_are_letters():
+    model = langid.train(["the cat and the dog"] * 5 + ["der hund und die katze"] * 5, ["en"] * 5 + ["de"] * 5)
+    (block,) = blocks([pa.record_batch({"text": ["\U00030000\U00030001", "\U0001F600 12", None]})])
+    assert [x == "und" for x in langid.verdicts(model, block)[0]] == [False, True, True]
+
+
 def test_viterbi_equals_dynamic_programming():
     rng = np.random.default_rng(1)
     rows = np.repeat([0, 2, 3], [7, 1, 12])
