@@ -1,7 +1,7 @@
 """Toxicity by a weighted lexicon, matched with an Aho-Corasick automaton after folding.
 
 Folding undoes disguises: compatibility forms, look-alike letters of other scripts, digits and
-signs that stand for letters, accents, invisible characters, case, runs of blanks. The lexicon is learned from labelled
+signs that stand for letters, marks laid over letters, invisible characters, case, runs of blanks. The lexicon is learned from labelled
 documents: words and stems (a word's first letters) that toxic ones hold far more often than others,
 weighted by their log odds. Hits begin at a word's start, and end at its end unless they are stems;
 those inside an exception phrase do not count. Exception phrases are learned too: a hit with the word before or
@@ -57,7 +57,7 @@ DIGITS = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "8": "b",
 SIGNS = {"@": "a", "$": "s"}
 INVISIBLE = dict.fromkeys((0xAD, 0x200B, 0x200C, 0x200D, 0x2060, 0xFEFF))
 
-#: Marks laid over letters, which compatibility decomposition sets free.
+#: Marks laid over letters that make no letter of an alphabet with them; letters such as é stay, as folding them mixes words up.
 ACCENTS = dict.fromkeys(range(0x300, 0x370))
 
 _TABLE = INVISIBLE | ACCENTS | {ord(k): v for k, v in (LOOK_ALIKES | DIGITS).items()}
@@ -76,7 +76,7 @@ def entries(folded: str) -> set[str]:
 
 def fold(text: str) -> str:
     if not text.isascii():
-        text = unicodedata.normalize("NFKD", text)
+        text = unicodedata.normalize("NFKC", text)
     text = text.lower()
     if "@" in text or "$" in text:
         text = _SIGN.sub(lambda m: SIGNS[m.group()], text)

@@ -221,14 +221,14 @@ def test_scores_equal_a_naive_scan(spark, sf):
 
 
 def test_exception_phrases_are_learned(spark):
-    """A word that is toxic by itself and harmless before another; blanks of any kind count alike; accents are folded."""
+    """A word that is toxic by itself and harmless before another; blanks of any kind count alike; marks laid over letters are dropped."""
     rng = random.Random(5)
     docs = [(i, prose(rng, 30) + [" you rotten fool ", " such rot here "][i % 2] + prose(rng, 9)) for i in range(120)]
     docs += [(1000 + i, prose(rng, 40) + (" the fool moon rose " if i < 6 else " ") + prose(rng, 5)) for i in range(600)]
     labels = [(i, int(i < 1000)) for i, _ in docs]
     lex = toxicity.fit(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, toxic int"))
     assert "fool" in lex.weights and "fool moon" in lex.exceptions and "rotten fool" not in lex.exceptions
-    assert lex.measure("the fool  moon")[0] == 0 < lex.measure("a fôol")[0]
+    assert lex.measure("the fool  moon")[0] == 0 < lex.measure("a fo\u0335\u0353ol")[0]
     assert lex.measure("a  b\tc\n\nd ")[1] == lex.measure("a b c d")[1] == 4 and lex.measure("")[1] == 0
 
 
