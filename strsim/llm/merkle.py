@@ -1,15 +1,14 @@
 """Merkle fingerprints of documents: a hash tree over sections and paragraphs, in SQL functions only.
 
 A text is cut without loss into sections (before a blank line or a heading that starts with ``#``)
-and each section into paragraphs (after each line feed). A paragraph node is the SHA-256 of its
-text, a section node of its paragraph nodes, the root of the section nodes, each level with its own
-prefix. So equal roots mean equal texts, and comparing two trees from the root down finds the
+and each section into paragraphs (after each line feed). A section node is the SHA-256 of its
+paragraph nodes, the root that of the section nodes, each level with its own prefix. So equal roots mean equal texts, and comparing two trees from the root down finds the
 sections and paragraphs that an edit touched (:func:`differing`).
 
 Below the paragraphs lie leaves: a paragraph is cut without loss into pieces of a few words, behind words that end in
 certain letters or marks (so that a piece stays the same wherever it stands, whatever was put in before it) or after LEAF_CHARS
-characters. A leaf node is the SHA-256 of its piece, a paragraph node that of its leaf nodes. The same rule holds at all
-lengths. :func:`likeness` is 1 for equal roots, else the larger of two shares: paragraph nodes equal at their place over the
+characters. A leaf node is a 64-bit hash of its piece, a paragraph node the SHA-256 of its leaf nodes and its text. The same
+rule holds at all lengths. :func:`likeness` is 1 for equal roots, else the larger of two shares: paragraph nodes equal at their place over the
 paragraphs of the longer tree, and twice the shared distinct leaf nodes over the distinct leaf nodes of both.
 
 Nulls: a null text is empty, and the empty text has a tree of one empty paragraph. Rows without an id are kept; they have no place
@@ -28,8 +27,9 @@ from pyspark.sql import functions as F
 
 SECTION = r"(?=\n[ \t]*\n)|(?<=\n)(?=#)"
 PARAGRAPH = r"(?<=\n)"
+#: Behind a word that ends in one of these, a leaf ends.
+LEAF_END = r"(?<=[aeount.,;:!?аеиоναος]\s)"
 LEAF_CHARS = 48
-LEAF = rf"(?s).{{1,{LEAF_CHARS}}}?(?:(?<=[aeount.,;:!?аеиоναος]\s)|\z)|.{{1,{LEAF_CHARS}}}"
 
 #: Ids that share these high bits lie in one bucket of consecutive documents.
 BUCKET_BITS = 8
@@ -41,19 +41,26 @@ BROADCAST_ROWS = 2_000_000
 
 _hex = lambda s: hashlib.sha256(s.encode()).hexdigest()
 #: The root of the empty text: one section of one paragraph without a leaf.
-EMPTY_ROOT = _hex("r:" + _hex("s:" + _hex("p:")))
+EMPTY_ROOT = _hex("r:" + _hex("s:" + _hex("p::")))
 
 
 def _node(level: str, parts: Column) -> Column:
     return F.sha2(F.concat(F.lit(level), F.array_join(parts, "")), 256)
 
 
+def _leaves(paragraph: Column) -> Column:
+    pieces = F.filter(F.split(paragraph, LEAF_END, -1), lambda x: x != "")
+    long_ = lambda x: F.regexp_extract_all(x, F.lit(f"(?s).{{1,{LEAF_CHARS}}}"), F.lit(0))
+    pieces = F.flatten(F.transform(pieces, lambda x: F.when(F.length(x) <= LEAF_CHARS, F.array(x)).otherwise(long_(x))))
+    return F.transform(pieces, lambda x: F.xxhash64(x))
+
+
 def tree(text: Column) -> Column:
-    """array<struct<hash, paragraphs: array<struct<hash, leaves: array<long>>>>>: a leaf is known by 64 bits of its node."""
-    leaf_nodes = lambda p: F.transform(F.regexp_extract_all(p, F.lit(LEAF), F.lit(0)), lambda x: F.sha2(F.concat(F.lit("l:"), x), 256))
-    leaves = lambda nodes: F.transform(nodes, lambda x: F.xxhash64(x))
-    paragraph = lambda nodes: F.struct(_node("p:", nodes).alias("hash"), leaves(nodes).alias("leaves"))
-    paragraphs = lambda s: F.transform(F.transform(F.split(s, PARAGRAPH, -1), leaf_nodes), paragraph)
+    """array<struct<hash, paragraphs: array<struct<hash, leaves: array<long>>>>>."""
+    children = lambda p: F.struct(p.alias("p"), _leaves(p).alias("leaves"))
+    own = lambda c: F.sha2(F.concat(F.lit("p:"), F.array_join(F.transform(c["leaves"], lambda x: x.cast("string")), ","), F.lit(":"), c["p"]), 256)
+    paragraph = lambda c: F.struct(own(c).alias("hash"), c["leaves"].alias("leaves"))
+    paragraphs = lambda s: F.transform(F.transform(F.split(s, PARAGRAPH, -1), children), paragraph)
     section = lambda ps: F.struct(_node("s:", ps["hash"]).alias("hash"), ps.alias("paragraphs"))
     return F.transform(F.transform(F.split(text, SECTION, -1), paragraphs), section)
 
@@ -123,18 +130,25 @@ def _before(keys: DataFrame, low: int, high: int) -> DataFrame:
     return own.where(F.col("own").isNotNull()).select("key", F.col("own").alias("prev")).unionByName(firsts)
 
 
-def with_next(docs: DataFrame, id_col: str = "doc_id", derive: Callable[[Column], Column] | None = None) -> DataFrame:
+def with_next(docs: DataFrame, id_col: str = "doc_id", derive: tuple[Callable[[Column], Column], ...] = ()) -> DataFrame:
     """docs(id, text), null texts empty, with next_text: the text of the following document by id, after the last the first's.
 
-    derive, a function of the text's column, is computed once for each document and comes back as derived and next_derived
-    (null where no document follows). Texts are shuffled once, by bucket of ids. The first document of each bucket is also
+    derive, functions applied to the text's column one after the other, are computed once for each document and come back as
+    derived and next_derived (null where no document follows). Texts are shuffled once, by bucket of ids. The first document of each bucket is also
     sent to the bucket before it; which one that is comes from the ids alone.
     """
-    derive = derive or (lambda text: F.lit(0))
+
+    def with_derived(df: DataFrame, text: str) -> DataFrame:
+        # a column a step: what a step uses several times is not computed again
+        df = df.withColumn("derived", F.col(text))
+        for f in derive:
+            df = df.withColumn("derived", f(F.col("derived")))
+        return df
+
     ids = docs.select(F.col(id_col).cast("long").alias("id"))
     low, high = ids.agg(F.min("id"), F.max("id")).first()
     docs = docs.drop("next_text", "derived", "next_derived").withColumn("text", F.coalesce("text", F.lit("")))
-    out = docs.where(F.col(id_col).isNull()).withColumns({"derived": derive(F.col("text")), "next_text": F.lit("")})
+    out = with_derived(docs.where(F.col(id_col).isNull()), "text").withColumn("next_text", F.lit(""))
     out = out.withColumn("next_derived", F.when(F.lit(False), F.col("derived")))
     if low is None:
         return out
@@ -147,8 +161,7 @@ def with_next(docs: DataFrame, id_col: str = "doc_id", derive: Callable[[Column]
     own = placed.select("row", "id", F.shiftright("id", BUCKET_BITS).alias("bucket"), F.lit(0).alias("extra"))
     extra = placed.join(sent, F.col("id") == F.col("head")).select("row", "id", "bucket", F.lit(1).alias("extra"))
     # what is derived comes behind the shuffle, so that it is not shuffled itself
-    met = own.unionByName(extra).repartition("bucket").withColumn("t", F.col("row.text"))
-    met = met.withColumn("derived", derive(F.col("t")))
+    met = with_derived(own.unionByName(extra).repartition("bucket").withColumn("t", F.col("row.text")), "t")
     order = Window.partitionBy("bucket").orderBy("extra", "id", "t")
     met = met.withColumns({"next_text": F.lead("t").over(order), "next_derived": F.lead("derived").over(order)}).where("extra = 0")
     return met.select("row.*", "derived", F.coalesce("next_text", F.lit("")).alias("next_text"), "next_derived").unionByName(out)
@@ -156,8 +169,8 @@ def with_next(docs: DataFrame, id_col: str = "doc_id", derive: Callable[[Column]
 
 def op3_merkle(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
-    whole = lambda text: (lambda t: F.struct(t.alias("tree"), summary(t).alias("summary")))(tree(text))
-    df = with_next(docs, derive=whole).withColumn("n_chars", F.length("text").cast("long"))
+    whole = lambda t: F.struct(t.alias("tree"), summary(t).alias("summary"))
+    df = with_next(docs, derive=(tree, whole)).withColumn("n_chars", F.length("text").cast("long"))
     half = F.shiftright("n_chars", 1).cast("int")
     df = df.withColumn("edited", F.concat(F.substr("text", F.lit(1), F.col("n_chars").cast("int") - half), F.substr("next_text", F.lit(1), half)))
     df = df.withColumn("edited_tree", tree(F.col("edited"))).withColumn("edited_summary", summary(F.col("edited_tree")))

@@ -9,6 +9,7 @@ import zlib
 import numpy as np
 import pyarrow as pa
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
 from strsim.llm import bpe, chat, components, langid, licenses, media, merkle, mixing, quality, setjoin, toxicity
@@ -112,10 +113,10 @@ def brute_tree(text):
             while at < len(paragraph):
                 ends = [k for k in range(at + 1, min(at + 48, len(paragraph)) + 1) if k == len(paragraph) or (k >= 2 and paragraph[k - 1] in " \t\n\x0b\f\r" and paragraph[k - 2] in stops)]
                 end = ends[0] if ends else min(at + 48, len(paragraph))
-                pieces.append(h("l:", paragraph[at:end]))
+                pieces.append(int(np.uint64(xxhash.xxh64_intdigest(paragraph[at:end].encode(), seed=42)).astype(np.int64)))
                 at = end
             leaves |= set(pieces)
-            own.append(h("p:", "".join(pieces)))
+            own.append(h("p:", ",".join(map(str, pieces)) + ":" + paragraph))
         paragraphs += own
         sections.append(h("s:", "".join(own)))
     return h("r:", "".join(sections)), paragraphs, leaves
