@@ -41,7 +41,7 @@ from .staging import drop, stage
 PERCENT = 80
 COLD_RUN = 8
 #: Classes of a long run that one task compares with as many others.
-BLOCK_CLASSES = 4096
+BLOCK_CLASSES = 1024
 #: Rows (of 24 bytes at most) up to which a table of classes is broadcast; beyond, it is joined by shuffling.
 BROADCAST_ROWS = 1_000_000
 #: One distinct text in so many shows which signatures are common: those that SAMPLED_RUN of them hold. It decides how a run is dealt, not what is found.
