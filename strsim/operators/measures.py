@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.shipping import ship
+
 
 def accuracy(found: DataFrame, true: DataFrame, queries: DataFrame) -> DataFrame:
     """One row (recall, precision, are, mean_true) of answers (qid, sid, score) against the true ones.
@@ -31,12 +35,31 @@ def list_profile(posts: DataFrame) -> DataFrame:
     return posts.groupBy("t").agg(F.count(F.lit(1)).alias("df"), F.min(w).alias("w_min"), F.max(w).alias("w_max"), F.min("len").alias("l2_min"), F.max("len").alias("l2_max"))
 
 
+def _inversions(pdf: pd.DataFrame) -> int:
+    """Pairs of cells (a, b, c) with a rising and b falling, c counting each cell's strings: by a merge sort in numpy, bit by bit of the ranks."""
+    pdf = pdf.sort_values(["a", "b"])  # equal a: b ascends, so such pairs are no inversions
+    rank = np.unique(pdf["b"].to_numpy(), return_inverse=True)[1].astype(np.int64)
+    weight, total = pdf["c"].to_numpy(), 0
+    for bit in range(int(rank.max()).bit_length()):
+        # cells that agree above the bit: each with a one before one with a zero is turned
+        order = np.argsort(rank >> (bit + 1), kind="stable")
+        r, w = rank[order], weight[order]
+        ones = np.where(r >> bit & 1, w, 0)
+        before = np.cumsum(ones) - ones
+        group = r >> (bit + 1)
+        start = np.flatnonzero(np.concatenate([[True], group[1:] != group[:-1]]))
+        before = before - np.repeat(before[start], np.diff(np.append(start, len(r))))
+        total += int((before * np.where(r >> bit & 1, 0, w)).sum())
+    return total
+
+
 def order_changes(before: DataFrame, after: DataFrame) -> DataFrame:
-    """(t, flips): pairs of strings in a list whose order by length turned; both are (t, sid, len).
+    """(t, flips): pairs of strings in a list whose order by length turned; both are (t, sid, len). Lists without a flip are left out.
 
-    Lists are compared inside, on strings that both hold; callers restrict them to the lists of interest.
+    Lists are compared on strings that both hold. Strings of equal old and equal new length (to 9 digits) are one cell, counted
+    before the shuffle; a list's cells, fewer than its strings, meet in one task, which sorts them.
     """
-    both = before.select("t", "sid", F.col("len").alias("a")).join(after.select("t", "sid", F.col("len").alias("b")), ["t", "sid"])
-    left, right = both.alias("l"), both.alias("r")
-    turned = left.join(right, (F.col("l.t") == F.col("r.t")) & (F.col("l.a") < F.col("r.a") - 1e-12) & (F.col("l.b") > F.col("r.b") + 1e-12))
-    return turned.groupBy(F.col("l.t").alias("t")).agg(F.count(F.lit(1)).alias("flips"))
+    ship(before.sparkSession)
+    both = before.select("t", "sid", F.round("len", 9).alias("a")).join(after.select("t", "sid", F.round("len", 9).alias("b")), ["t", "sid"])
+    cells = both.groupBy("t", "a", "b").agg(F.count(F.lit(1)).alias("c"))
+    return cells.groupBy("t").applyInPandas(lambda key, pdf: pd.DataFrame({"t": [key[0]], "flips": [_inversions(pdf)]}), "t string, flips long").where("flips > 0")

@@ -69,7 +69,10 @@ def _score(norm: str) -> Column:
 
 
 def candidates(vectors: DataFrame, index: Index, tau: Column | float | None, small: bool = True) -> DataFrame:
-    """The list entries inside the length window for tau (a number or a column of vectors), or all."""
+    """The list entries inside the length window for tau (a number or a column of vectors), or all, with their strings' lengths.
+
+    This is what reading whole lists means; :func:`within_window` answers thresholds without the lengths of all strings.
+    """
     keep = ["qid", "t", "idf", "lq"] + (["tau"] if isinstance(tau, Column) else [])
     side = vectors.select(*keep)
     hits = index.tokens.join(F.broadcast(side) if small else side, "t").join(index.lengths, "sid")
@@ -79,6 +82,24 @@ def candidates(vectors: DataFrame, index: Index, tau: Column | float | None, sma
     return hits.where((F.col("len") >= low) & (F.col("len") <= high))
 
 
+def within_window(vectors: DataFrame, index: Index, small: bool) -> DataFrame:
+    """(qid, sid, score, tau) of the pairs that reach the column tau of vectors, under L2 or L1.
+
+    A string is at least as long as what it shares with the query, so the shared mass alone drops nearly all pairs before any
+    length is known; lengths are then taken of the strings that are left, and the window of lengths is applied.
+    """
+    side = vectors.select("qid", "t", "idf", "lq", "tau")
+    mass = F.sum("idf") if index.norm == "l1" else F.sum(F.col("idf") * F.col("idf"))
+    met = index.tokens.join(F.broadcast(side) if small else side, "t").groupBy("qid", "sid").agg(mass.alias("x"), F.first("lq").alias("lq"), F.first("tau").alias("tau"))
+    least = F.col("tau") * F.col("tau") * (F.col("lq") if index.norm == "l1" else F.col("lq") * F.col("lq"))
+    met = met.where(F.col("x") >= least * (1 - 1e-6))
+    lens = stats.lengths(index.tokens.join(met.select("sid").distinct(), "sid", "left_semi"), index.idf, index.norm)
+    low, high = bounds.length_window(F.col("tau"), F.col("lq"), index.norm)
+    met = met.join(lens, "sid").where((F.col("len") >= low) & (F.col("len") <= high))
+    score = F.col("x") / (F.sqrt(F.col("lq") * F.col("len")) if index.norm == "l1" else F.col("lq") * F.col("len"))
+    return met.select("qid", "sid", score.alias("score"), "tau").where(F.col("score") >= F.col("tau") - bounds.EPS)
+
+
 def _small(queries: DataFrame) -> bool:
     return queries.limit(BROADCAST_QUERIES + 1).count() <= BROADCAST_QUERIES
 
@@ -86,8 +107,10 @@ def _small(queries: DataFrame) -> bool:
 def search(queries: DataFrame, index: Index, tau: float, method: str = "window", unseen: str = "as_df1") -> DataFrame:
     """(qid, sid, score) with score >= tau, by one of: merge (whole lists), window, ta, nra, ta+window, nra+window."""
     vectors = query_vectors(queries, index, unseen)
+    if method == "window" and index.norm != "l0":
+        return within_window(vectors.withColumn("tau", F.lit(float(tau))), index, _small(queries)).drop("tau")
     if method in ("merge", "brute", "window"):
-        hits = candidates(vectors, index, tau if method == "window" else None, _small(queries))
+        hits = candidates(vectors, index, None, _small(queries))
         return hits.groupBy("qid", "sid").agg(_score(index.norm).alias("score")).where(F.col("score") >= tau - bounds.EPS)
     kind, _, windowed = method.partition("+")
     if kind not in ("ta", "nra") or index.norm != "l2":
@@ -191,7 +214,7 @@ def early_stop(vectors: DataFrame, index: Index, kind: str, tau: float | None, k
     kind ta looks every new string up in the other lists, nra never does. A query's lists meet in one task.
     """
     ship(vectors.sparkSession)
-    hits = candidates(vectors, index, tau if windowed else None)
+    hits = candidates(vectors, index, tau if windowed else None, _small(vectors.select("qid").distinct()))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values(["t", "len", "sid"])
@@ -207,11 +230,12 @@ def early_stop(vectors: DataFrame, index: Index, kind: str, tau: float | None, k
 def entries_read(queries: DataFrame, index: Index, tau: float, method: str) -> DataFrame:
     """(method, qid, touched, available): list entries that a method reads, of those in the query's lists."""
     vectors = query_vectors(queries, index)
-    whole = candidates(vectors, index, None).groupBy("qid").agg(F.count(F.lit(1)).alias("available"))
+    small = _small(queries)
+    whole = candidates(vectors, index, None, small).groupBy("qid").agg(F.count(F.lit(1)).alias("available"))
     if method == "merge":
         touched = whole.withColumnRenamed("available", "touched")
     elif method == "window":
-        touched = candidates(vectors, index, tau).groupBy("qid").agg(F.count(F.lit(1)).alias("touched"))
+        touched = candidates(vectors, index, tau, small).groupBy("qid").agg(F.count(F.lit(1)).alias("touched"))
     else:
         kind, _, windowed = method.partition("+")
         touched = early_stop(vectors, index, kind, tau, None, bool(windowed)).groupBy("qid").agg(F.max("reads").alias("touched"))
@@ -236,10 +260,7 @@ def reduced_tau(vectors: DataFrame, tau: float, rho: float, bound: str, sigma: f
 def search_lazy(queries: DataFrame, index: Index, tau: float, rho: float, bound: str = "tight", sigma: float | None = None, unseen: str = "as_df1") -> DataFrame:
     """(qid, sid, score, certain) by stale weights: no answer at tau is missed, as long as idfs are within rho."""
     vectors = reduced_tau(query_vectors(queries, index, unseen), tau, rho, bound, sigma)
-    hits = candidates(vectors, index, F.col("tau"), _small(queries))
-    scored = hits.groupBy("qid", "sid").agg(_score("l2").alias("score"), F.first("tau").alias("tau"))
-    out = scored.where(F.col("score") >= F.col("tau") - bounds.EPS)
-    return out.select("qid", "sid", "score", (F.col("score") >= bounds.tau_certain(tau, rho)).alias("certain"))
+    return within_window(vectors, index, _small(queries)).select("qid", "sid", "score", (F.col("score") >= bounds.tau_certain(tau, rho)).alias("certain"))
 
 
 def verify(found: DataFrame, queries: DataFrame, index: Index, tau: float) -> DataFrame:
@@ -284,10 +305,32 @@ def complete(texts: DataFrame, index: Index, k: int, least: int = 3) -> DataFram
     return search_topk(prefixes, index, k).join(prefixes, "qid").select("qid", "q", "sid", "score", "rank")
 
 
+def prefixes(vectors: DataFrame, key: str, tau: float) -> DataFrame:
+    """(key, t): a string's heaviest tokens, without which what is left of it cannot score tau; vectors has (key, t, idf).
+
+    The order is by falling idf and then by token, the same for all strings, so two strings that reach tau share a token of both prefixes.
+    """
+    order = Window.partitionBy(key).orderBy(F.desc("idf"), F.desc("t"))
+    square = F.col("idf") * F.col("idf")
+    df = vectors.withColumns({"before": F.coalesce(F.sum(square).over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0)), "whole": F.sum(square).over(Window.partitionBy(key))})
+    return df.where((F.col("whole") - F.col("before")) >= tau * tau * F.col("whole") * (1 - 1e-9)).select(key, "t")
+
+
 def sim_join(left: DataFrame, index: Index, tau: float) -> DataFrame:
-    """(a, b, score): strings of left (sid, s) with those of the index. Queries may be many: nothing is broadcast by rule."""
-    queries = left.select(F.col("sid").alias("qid"), F.col("s").alias("q"))
-    return search(queries, index, tau).select(F.col("qid").alias("a"), F.col("sid").alias("b"), "score")
+    """(a, b, score): strings of left (sid, s) with those of an L2 index. Queries may be many: nothing is broadcast by rule.
+
+    Pairs are made of strings that share a token of both prefixes, so tokens that all strings hold make none.
+    """
+    vectors = query_vectors(left.select(F.col("sid").alias("qid"), F.col("s").alias("q")), index)
+    right = index.tokens.join(index.idf.select("t", "idf"), "t")
+    near = prefixes(vectors.select("qid", "t", "idf"), "qid", tau).join(prefixes(right, "sid", tau), "t").select("qid", "sid").distinct()
+    lens = index.lengths
+    low, high = bounds.length_window(tau, F.col("lq"))
+    near = near.join(vectors.select("qid", "lq").distinct(), "qid").join(lens, "sid").where((F.col("len") >= low) & (F.col("len") <= high))
+    shared = near.join(vectors.groupBy("qid").agg(F.collect_list(F.struct("t", "idf")).alias("v")), "qid").join(index.tokens.groupBy("sid").agg(F.collect_list("t").alias("w")), "sid")
+    mass = F.aggregate(F.filter("v", lambda e: F.array_contains("w", e["t"])), F.lit(0.0), lambda x, e: x + e["idf"] * e["idf"])
+    scored = shared.select(F.col("qid").alias("a"), F.col("sid").alias("b"), (mass / (F.col("lq") * F.col("len"))).alias("score"))
+    return scored.where(F.col("score") >= tau - bounds.EPS)
 
 
 def exact_match(queries: DataFrame, index: Index) -> DataFrame:

@@ -6,8 +6,6 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 IDF_FLOOR = 1e-3
-#: Tokens (about 40 bytes each) up to which an idf table is broadcast; beyond, it is joined by shuffling.
-BROADCAST_TOKENS = 1_000_000
 
 
 def doc_freq(tokens: DataFrame) -> DataFrame:
@@ -42,11 +40,6 @@ def size_row(coll: DataFrame) -> DataFrame:
     return coll.agg(F.count(F.lit(1)).alias("n"))
 
 
-def hinted(table: DataFrame, rows: int | None) -> DataFrame:
-    """table with a broadcast hint if it is known to be small; else the planner decides by its statistics."""
-    return F.broadcast(table) if rows is not None and rows <= BROADCAST_TOKENS else table
-
-
 def lengths(tokens: DataFrame, idf: DataFrame, norm: str = "l2") -> DataFrame:
     """(sid, len) by the named norm."""
     if norm == "l0":

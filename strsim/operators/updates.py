@@ -18,6 +18,19 @@ from .search import Index
 from .stats import IDF_FORMS
 
 
+LOG = {"seq": "bigint", "op": "string", "sid": "bigint", "old_s": "string", "new_s": "string"}
+OPS = ("insert", "delete", "modify")
+
+
+def update_log(df: DataFrame) -> DataFrame:
+    """df as an update log, refused if a column is missing or of another type; further columns go."""
+    kinds = dict(df.dtypes)
+    wrong = [c for c, kind in LOG.items() if kinds.get(c) not in ((kind, "int") if kind == "bigint" else (kind,))]
+    if wrong:
+        raise ValueError(f"an update log needs {', '.join(f'{c} {LOG[c]}' for c in wrong)}")
+    return df.select(*[F.col(c).cast(kind).alias(c) for c, kind in LOG.items()])
+
+
 def expand_modifications(log: DataFrame) -> DataFrame:
     """(seq, op, sid, s): a modification as a deletion and an insertion."""
     parts = F.array(F.struct(F.lit("delete").alias("op"), F.col("old_s").alias("s")), F.struct(F.lit("insert").alias("op"), F.col("new_s").alias("s")))
@@ -60,9 +73,11 @@ def merge_df(idf: DataFrame, signed: DataFrame) -> DataFrame:
 
 
 def judged(merged: DataFrame, n: int | Column, rho: float, form: str = "log1p", n_old: int | None = None, relax: str = "both") -> DataFrame:
-    """(t, df, idf, idf_now, idf_old, moved, new) of the tokens that are still held.
+    """(t, df, idf, idf_now, idf_old, moved, new, changed) of the tokens that are still held.
 
-    relax: both; n (df stays exact, only the collection's size may be stale); df (its size stays exact).
+    relax: both; n (df stays exact, only the collection's size may be stale); df (its size stays exact). Under the latter two
+    idfs change that are within the band: changed tells of all whose strings need new lengths. merged may give new tokens
+    the idf of their arrival, which is then tested like others.
     """
     now = IDF_FORMS[form](F.lit(n) if not isinstance(n, Column) else n, F.col("df_new"))
     if relax == "n":
@@ -71,11 +86,13 @@ def judged(merged: DataFrame, n: int | Column, rho: float, form: str = "log1p",
         held = IDF_FORMS[form](F.lit(n) if not isinstance(n, Column) else n, F.greatest("df_old", F.lit(1)))
     else:
         held = F.col("idf_p")
-    out = merged.where("df_new > 0").withColumn("idf_now", now).withColumn("held", F.when(F.col("idf_p").isNotNull(), held))
+    at_arrival = F.col("arrival") if "arrival" in merged.columns else F.lit(None).cast("double")
+    out = merged.where("df_new > 0").withColumn("idf_now", now).withColumn("held", F.when(F.col("idf_p").isNotNull(), held).otherwise(at_arrival))
     moved = F.coalesce(deviation(F.col("held"), F.col("idf_now")) > rho + 1e-12, F.lit(False))
     out = out.withColumns({"moved": moved, "new": F.col("idf_p").isNull()})
-    idf = F.when(F.col("moved") | F.col("new"), F.col("idf_now")).otherwise(F.col("held"))
-    return out.select("t", F.col("df_new").alias("df"), idf.alias("idf"), "idf_now", F.col("idf_p").alias("idf_old"), "moved", "new")
+    out = out.withColumn("idf", F.when(F.col("moved"), F.col("idf_now")).otherwise(F.coalesce("held", "idf_now")))
+    changed = F.coalesce(F.abs(F.col("idf") - F.col("idf_p")) > 1e-12, F.lit(False)) | (F.col("new") & F.col("moved"))
+    return out.select("t", F.col("df_new").alias("df"), "idf", "idf_now", F.col("idf_p").alias("idf_old"), "moved", "new", changed.alias("changed"))
 
 
 @dataclass(frozen=True)
@@ -84,7 +101,7 @@ class Propagation:
 
     index: Index
     signed: DataFrame
-    affected: DataFrame  # (sid) strings that hold a moved token
+    affected: DataFrame  # (sid) strings that hold a token whose idf was changed
     rewritten: DataFrame  # (sid, t) entries of these strings
 
     def counters(self) -> DataFrame:
@@ -100,22 +117,31 @@ def apply_strings(coll: DataFrame, net: DataFrame) -> DataFrame:
     return kept.unionByName(net.where("new_s is not null").select("sid", F.col("new_s").alias("s")))
 
 
-def propagate(index: Index, log: DataFrame, rho: float, relax: str = "both") -> Propagation:
+def propagate(index: Index, log: DataFrame, rho: float, relax: str = "both", new_idf: str = "at_commit") -> Propagation:
     """Apply a batch lazily. rho = 1 refreshes every idf that changed at all.
 
+    New tokens get their idf from the sizes after the batch (at_commit), or the one of their first arrival (at_arrival), when one string
+    held them, until it leaves the band.
+
     Under L0 no length hangs on an idf: idfs are always current and no other string is affected.
     """
+    log = update_log(log)
     net = net_effect(log)
     signed = signed_tokens(net, index.tokenize)
     delta = net.agg(F.count_if(F.col("new_s").isNotNull()) - F.count_if(F.col("old_s").isNotNull())).first()[0]
     n = index.n + int(delta)
-    idf = judged(merge_df(index.idf, signed), n, rho, index.form, index.n, relax)
+    merged = merge_df(index.idf, signed)
+    if new_idf == "at_arrival":
+        merged = merged.join(new_token_idf_at_arrival(log, index).select("t", F.col("idf").alias("arrival")), "t", "left")
+    elif new_idf != "at_commit":
+        raise ValueError("new_idf must be at_commit or at_arrival")
+    idf = judged(merged, n, rho, index.form, index.n, relax)
     if index.norm == "l0":
-        idf = idf.withColumns({"idf": F.col("idf_now"), "moved": F.lit(False)})
+        idf = idf.withColumns({"idf": F.col("idf_now"), "moved": F.lit(False), "changed": F.lit(False)})
     tokens = index.tokens.join(net.select("sid"), "sid", "left_anti").unionByName(signed.where("sign > 0").select("sid", "t"))
     after = Index(apply_strings(index.coll, net), tokens, idf, n, index.tokenize, index.norm, index.form)
-    # a string counts once, however many moved tokens it holds
-    affected = tokens.join(idf.where("moved").select("t"), "t", "left_semi").select("sid").distinct()
+    # a string counts once, however many changed tokens it holds
+    affected = tokens.join(idf.where("changed").select("t"), "t", "left_semi").select("sid").distinct()
     return Propagation(after, signed, affected, tokens.join(affected, "sid", "left_semi"))
 
 
@@ -201,7 +227,7 @@ def staged(index: Index, log: DataFrame, budget: int) -> Index:
     """A baseline without guarantee: entries are updated, then idfs by falling deviation until `budget` entries are rewritten."""
     after = propagate(index, log, 1.0).index
     order = Window.orderBy(F.desc("dev"), "t").rowsBetween(Window.unboundedPreceding, 0)
-    changed = after.idf.where("moved").select("t", "df", deviation(F.col("idf_old"), F.col("idf_now")).alias("dev"))
+    changed = after.idf.where("moved").select("t", "df", F.round(deviation(F.col("idf_old"), F.col("idf_now")), 9).alias("dev"))
     # the heaviest movers only: enough tokens to use the budget up
     chosen = changed.orderBy(F.desc("dev"), "t").limit(max(1, budget)).withColumn("spent", F.sum("df").over(order)).where(F.col("spent") <= budget).select("t", F.lit(True).alias("paid"))
     idf = after.idf.join(chosen, "t", "left")

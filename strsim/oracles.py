@@ -74,13 +74,15 @@ def sample(k: int, where: str = "true") -> str:
     return f"SELECT sid AS qid, s AS q FROM inserted WHERE {where} ORDER BY md5(sid::VARCHAR), sid LIMIT {k}"
 
 
-cte("queries", sample(20), "inserted")
-cte("q_short", sample(20, "length(s) <= 10"), "inserted")
-cte("q_mid", sample(20, "length(s) BETWEEN 11 AND 17"), "inserted")
-cte("q_long", sample(20, "length(s) >= 18"), "inserted")
-cte("heads_q", "SELECT sid AS qid, s AS q FROM heads ORDER BY md5(sid::VARCHAR), sid LIMIT 20", "heads")
+#: Queries of a registered search, as many as the published experiments take.
+QUERIES = 100
+cte("queries", sample(QUERIES), "inserted")
+cte("q_short", sample(QUERIES, "length(s) <= 10"), "inserted")
+cte("q_mid", sample(QUERIES, "length(s) BETWEEN 11 AND 17"), "inserted")
+cte("q_long", sample(QUERIES, "length(s) >= 18"), "inserted")
+cte("heads_q", "SELECT sid AS qid, s AS q FROM heads WHERE sid % 50 = 0", "heads")
 # listings asked for with their fourth character left out
-cte("listing_q", "SELECT sid AS qid, substring(s, 1, 3) || substring(s, 5) AS q FROM listings ORDER BY md5(sid::VARCHAR), sid LIMIT 20", "listings")
+cte("listing_q", "SELECT sid AS qid, substring(s, 1, 3) || substring(s, 5) AS q FROM listings WHERE sid % 50 = 0", "listings")
 
 
 def vectors(name: str, queries: str, idf: str, coll: str, unseen: str = "log2(1 + n)") -> None:

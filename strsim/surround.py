@@ -97,6 +97,39 @@ def daily_diff_updates(spark, d):
     return gone.withColumnRenamed("s", "old_s").join(come.withColumnRenamed("s", "new_s"), "sid", "full_outer").select("sid", "old_s", "new_s")
 
 
+@query("updates_by_day_net", sql(f"SELECT ts::DATE AS day, sid, arg_min_null(old_s, seq) AS old_s, arg_max_null(new_s, seq) AS new_s FROM ({_TIMED}) GROUP BY 1, 2 HAVING arg_min_null(old_s, seq) IS DISTINCT FROM arg_max_null(new_s, seq)", "feed"))
+def updates_by_day_net(spark, d):
+    """What each of the days changes, string by string."""
+    days = timed_feed(spark, d).groupBy(F.to_date("ts").alias("day"), "sid").agg(F.min_by(F.struct("old_s"), "seq")["old_s"].alias("old_s"), F.max_by(F.struct("new_s"), "seq")["new_s"].alias("new_s"))
+    return days.where(~F.col("old_s").eqNullSafe(F.col("new_s")))
+
+
+# joins by hint: the same answers by each strategy
+for _hint in ("broadcast", "shuffle_hash", "merge", "shuffle_replicate_nl"):
+    query(f"join_{_hint}", "SELECT n_name, count(*) AS suppliers, round(sum(s_acctbal), 2) AS balance FROM supplier JOIN nation ON s_nationkey = n_nationkey GROUP BY n_name")(
+        lambda s, d, h=_hint: t(s, d, "supplier").join(t(s, d, "nation").hint(h), F.col("s_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(F.count(F.lit(1)).alias("suppliers"), F.round(F.sum("s_acctbal"), 2).alias("balance"))
+    )
+
+
+@query("ranks_in_lists", sql("""SELECT t, sid, rank() OVER w AS r, dense_rank() OVER w AS dr, round(percent_rank() OVER w, 6) AS pr, first_value(sid) OVER w2 AS first_sid, nth_value(sid, 2) OVER w2 AS second_sid, lead(sid) OVER w2 AS next_sid
+    FROM (SELECT t, sid, round(len, 6) AS len FROM gl JOIN l_gl USING (sid) WHERE sid % 50 = 0) WINDOW w AS (PARTITION BY t ORDER BY len), w2 AS (PARTITION BY t ORDER BY len, sid ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)""", "gl", "l_gl"))
+def ranks_in_lists(spark, d):
+    """Ranking and analytic windows over the list entries of the query set (ids divisible by 50)."""
+    ix = search.make_index(coll.listings(spark, d), TRI)
+    p = ix.tokens.join(ix.lengths, "sid").where("sid % 50 = 0").select("t", "sid", F.round("len", 6).alias("len"))
+    w, w2 = Window.partitionBy("t").orderBy("len"), Window.partitionBy("t").orderBy("len", "sid")
+    whole = w2.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return p.select("t", "sid", F.rank().over(w).cast("long").alias("r"), F.dense_rank().over(w).cast("long").alias("dr"), r6(F.percent_rank().over(w)).alias("pr"), F.first_value("sid").over(whole).alias("first_sid"), F.nth_value("sid", 2).over(whole).alias("second_sid"), F.lead("sid").over(w2).alias("next_sid"))
+
+
+query("length_stats", sql("SELECT round(stddev_samp(length(s)), 6) AS sd, round(corr(length(s), len), 6) AS r, round(avg(len), 6) AS mean FROM listings JOIN l_gl USING (sid)", "listings", "l_gl"))(
+    lambda s, d: (lambda ix: ix.coll.withColumn("chars", F.length("s").cast("double")).join(ix.lengths, "sid").agg(r6(F.stddev("chars")).alias("sd"), r6(F.corr("chars", "len")).alias("r"), r6(F.avg("len")).alias("mean")))(search.make_index(coll.listings(s, d), TRI))
+)
+query("profile_unpivot", sql("SELECT name, n FROM (SELECT count(*) AS strings, sum(length(s))::BIGINT AS chars, count(DISTINCT s) AS distinct_strings FROM listings) UNPIVOT (n FOR name IN (strings, chars, distinct_strings))", "listings"))(
+    lambda s, d: coll.listings(s, d).agg(F.count(F.lit(1)).alias("strings"), F.sum(F.length("s")).alias("chars"), F.count_distinct("s").alias("distinct_strings")).unpivot([], ["strings", "chars", "distinct_strings"], "name", "n")
+)
+
+
 # -- grouping, windows, arrays --
 
 query("updates_rollup", sql("SELECT op, (seq - 1) // 100 AS batch, count(*) AS n, grouping_id(op, (seq - 1) // 100) AS g FROM feed GROUP BY ROLLUP (op, (seq - 1) // 100)", "feed"))(
@@ -129,12 +162,16 @@ def list_gaps(spark, d):
     return stats.postings(ix.tokens, ix.idf).withColumn("gap", gap).groupBy("t").agg(r6(F.max("gap")).alias("widest"), F.count(F.lit(1)).alias("n"))
 
 
-@query("postings_lists", sql("SELECT t, count(*) AS n, md5(string_agg(sid::VARCHAR, ',' ORDER BY round(len, 9), sid)) AS order_md5 FROM gl JOIN l_gl USING (sid) WHERE t IN (SELECT t FROM i_gl WHERE df <= 200) GROUP BY t", "gl", "l_gl", "i_gl"))
+@query("postings_lists", sql("""SELECT t, sum(n)::BIGINT AS n, md5(string_agg(digest, ',' ORDER BY block, part)) AS order_md5 FROM (
+    SELECT t, floor(round(len, 9) * 4)::BIGINT AS block, sid // 1000 AS part, count(*) AS n, md5(string_agg(sid::VARCHAR, ',' ORDER BY round(len, 9), sid)) AS digest FROM gl JOIN l_gl USING (sid) GROUP BY 1, 2, 3) GROUP BY t""", "gl", "l_gl"))
 def postings_lists(spark, d):
+    """Whole lists as arrays, in blocks of like lengths and near ids: no array grows with the list."""
     ix = search.make_index(coll.listings(spark, d), TRI)
-    p = ix.tokens.join(ix.idf.where("df <= 200").select("t"), "t", "left_semi").join(ix.lengths, "sid")
-    lists = p.groupBy("t").agg(F.array_sort(F.collect_list(F.struct(F.round("len", 9).alias("len"), "sid"))).alias("l"))
-    return lists.select("t", F.size("l").cast("long").alias("n"), F.md5(F.array_join(F.transform("l", lambda e: e["sid"].cast("string")), ",")).alias("order_md5"))
+    p = ix.tokens.join(ix.lengths, "sid").withColumn("len", F.round("len", 9))
+    lists = p.groupBy("t", F.floor(F.col("len") * 4).alias("block"), F.expr("sid div 1000").alias("part")).agg(F.array_sort(F.collect_list(F.struct("len", "sid"))).alias("l"))
+    digest = F.md5(F.array_join(F.transform("l", lambda e: e["sid"].cast("string")), ","))
+    blocks = lists.select("t", "block", "part", F.size("l").alias("n"), digest.alias("digest")).groupBy("t").agg(F.sum("n").alias("n"), F.array_sort(F.collect_list(F.struct("block", "part", "digest"))).alias("b"))
+    return blocks.select("t", "n", F.md5(F.array_join(F.col("b.digest"), ",")).alias("order_md5"))
 
 
 query("jaccard_pairs", sql("""SELECT a.sid AS a, b.sid AS b, round(count(*) / (any_value(na.n) + any_value(nb.n) - count(*)), 6) AS jaccard FROM (""" + "SELECT DISTINCT sid, unnest(list_transform(range(1, length(s) + 3), lambda k: substring('##' || s || '##', k, 3))) AS t FROM bheads" + """) a
@@ -195,7 +232,7 @@ def sql_thresholds(spark, d):
     return spark.sql("SELECT tau, round(tau_loose(tau, 1.05D), 6) AS loose, round(tau_tight(tau, 1.05D), 6) AS tight FROM VALUES (0.5D), (0.7D), (0.9D) AS v(tau)")
 
 
-@query("stream_updates_memory")
+@query("stream_updates_memory", "SELECT time_bucket(INTERVAL 5 MINUTES, ts)::TIMESTAMP AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
 def stream_updates_memory(spark, d):
     """Five-minute counts of the event stream, run to its end into a memory table."""
     import uuid
@@ -207,4 +244,4 @@ def stream_updates_memory(spark, d):
     stream = windows.event_stream(spark, path + "*", schema)
     q = windows.tumbling(stream, late="10 minutes").writeStream.format("memory").queryName(name).outputMode("complete").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    return spark.table(name).withColumn("start", F.col("start").cast("timestamp_ntz"))

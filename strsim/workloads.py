@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from dataclasses import replace
 
@@ -48,7 +49,7 @@ def inserted(spark, d) -> DataFrame:
     return coll.feed(coll.phrases(spark, d)).where("op = 'insert'").select("sid", F.col("new_s").alias("s"))
 
 
-def sample_queries(spark, d, k=20, where="true") -> DataFrame:
+def sample_queries(spark, d, k=o.QUERIES, where="true") -> DataFrame:
     return coll.query_sample(inserted(spark, d).where(where), k)
 
 
@@ -250,7 +251,7 @@ def _topk(method):
 
 query("topk_answers", sql(_TOP.format("sc", 5), "sc"))(_topk("merge"))
 query("topk_ta", sql(_TOP.format("sc", 5), "sc"))(_topk("ta"))
-query("topk_nra", sql("SELECT qid, sid FROM (" + _TOP.format("sc", 1) + ") WHERE score > 0.999", "sc"))(lambda s, d: _topk("nra")(s, d).where("rank = 1 and score > 0.999").select("qid", "sid"))
+query("topk_nra", sql(_TOP.format("sc", 5), "sc"))(_topk("nra"))
 
 
 @query("length_window_filter", sql("SELECT qid, count(*) FILTER (len BETWEEN 0.7 * lq * (1 - 1e-9) AND lq / 0.7 * (1 + 1e-9)) AS n_in_window, count(*) AS n_total FROM v_l, l_gb GROUP BY qid", "v_l", "l_gb"))
@@ -258,8 +259,12 @@ def length_window_filter(spark, d):
     ix = base_index(spark, d)
     lq = search.query_vectors(sample_queries(spark, d), ix).select("qid", "lq").distinct()
     low, high = bounds.length_window(0.7, F.col("lq"))
-    met = ix.lengths.crossJoin(F.broadcast(lq))  # a bounded batch of queries against all lengths
-    return met.groupBy("qid").agg(F.count_if(F.col("len").between(low, high)).alias("n_in_window"), F.count(F.lit(1)).alias("n_total"))
+    # lengths are counted by band and value first, so that a query meets bands and not strings
+    counts = ix.lengths.groupBy("len").agg(F.count(F.lit(1)).alias("c")).withColumn("band", F.floor(F.log("len") / math.log(search.BAND)))
+    spans = lq.withColumn("band", F.explode(F.sequence(F.floor(F.log(low) / math.log(search.BAND)), F.floor(F.log(high) / math.log(search.BAND)))))
+    met = counts.join(F.broadcast(spans), "band").where(F.col("len").between(low, high))
+    found = lq.select("qid").join(met.groupBy("qid").agg(F.sum("c").alias("n")), "qid", "left")
+    return found.select("qid", F.coalesce("n", F.lit(0)).alias("n_in_window"), F.lit(ix.n).cast("long").alias("n_total"))
 
 
 @query("entries_read", sql("""SELECT 'merge' AS method, qid, count(*) AS touched, count(*) AS available FROM v JOIN gb USING (t) GROUP BY qid UNION ALL
@@ -279,8 +284,9 @@ def entries_read_early_stop(spark, d):
     return out
 
 
-def listing_queries(spark, d, k=20):
-    df = coll.listings(spark, d).orderBy(F.md5(F.col("sid").cast("string")), "sid").limit(k)
+def listing_queries(spark, d):
+    """Listings with an id divisible by 50, without their fourth character."""
+    df = coll.listings(spark, d).where("sid % 50 = 0")
     return df.select(F.col("sid").alias("qid"), F.concat(F.substring("s", 1, 3), F.expr("substring(s, 5)")).alias("q"))
 
 
@@ -291,7 +297,7 @@ def cascade_listings(spark, d):
     return rounded(search.cascade(listing_queries(spark, d), [lambda q: search.search(q, ix, 0.9), lambda q: search.search(q, ix, 0.7)], 3), "score")
 
 
-o.cte("prefix_q", "SELECT qid * 1000 + m AS qid, substring(q, 1, m) AS q FROM (SELECT qid, q, unnest(range(3, greatest(length(q), 3) + 1)) AS m FROM (SELECT qid, q FROM heads_q ORDER BY qid LIMIT 5))", "heads_q")
+o.cte("prefix_q", "SELECT qid * 1000 + m AS qid, substring(q, 1, m) AS q FROM (SELECT qid, q, unnest(range(3, greatest(length(q), 3) + 1)) AS m FROM heads_q)", "heads_q")
 o.vectors("vp", "prefix_q", "i_gh", "heads")
 o.scores("scp", "vp", "gh", "l_gh")
 
@@ -299,7 +305,7 @@ o.scores("scp", "vp", "gh", "l_gh")
 @query("complete_prefixes", sql("SELECT qid, q, sid, score, rank FROM (" + _TOP.format("scp", 3) + ") JOIN prefix_q USING (qid)", "scp", "prefix_q"))
 def complete_prefixes(spark, d):
     h = coll.heads(spark, d)
-    q = h.orderBy(F.md5(F.col("sid").cast("string")), "sid").limit(20).orderBy("sid").limit(5).select(F.col("sid").alias("qid"), F.col("s").alias("q"))
+    q = h.where("sid % 50 = 0").select(F.col("sid").alias("qid"), F.col("s").alias("q"))
     return rounded(search.complete(q, search.make_index(h, TRI), 3).withColumn("rank", F.col("rank").cast("long")), "score")
 
 
@@ -320,7 +326,7 @@ o.scores("scb", "vb", "gh", "l_gh")
 query("linkage_join", sql("SELECT qid AS a, sid AS b, round(score, 6) AS score FROM scb WHERE score >= 0.5 - 1e-9", "scb"))(
     lambda s, d: rounded(search.sim_join(coll.benchmark_heads(s, d), search.make_index(coll.heads(s, d), TRI), 0.5), "score")
 )
-o.cte("dl", "SELECT min(sid) AS sid, s FROM listings GROUP BY s HAVING min(sid) % 10 < 3", "listings")
+o.cte("dl", "SELECT min(sid) AS sid, s FROM listings GROUP BY s", "listings")
 o.cte("gdl", o.grams("dl", 3), "dl")
 o.cte("i_gdl", o.idf_of("gdl", "dl"), "gdl", "dl")
 o.cte("l_gdl", "SELECT sid, sqrt(sum(idf * idf)) AS len FROM gdl JOIN i_gdl USING (t) GROUP BY sid", "gdl", "i_gdl")
@@ -329,7 +335,7 @@ o.cte("l_gdl", "SELECT sid, sqrt(sum(idf * idf)) AS len FROM gdl JOIN i_gdl USIN
 @query("dedup_listings", sql("""SELECT a.sid AS a, b.sid AS b, round(x / (la.len * lb.len), 6) AS score FROM (SELECT p.sid AS pa, q.sid AS pb, sum(idf * idf) AS x FROM gdl p JOIN gdl q ON p.t = q.t AND p.sid < q.sid JOIN i_gdl i ON i.t = p.t GROUP BY 1, 2)
     JOIN dl a ON a.sid = pa JOIN dl b ON b.sid = pb JOIN l_gdl la ON la.sid = pa JOIN l_gdl lb ON lb.sid = pb WHERE x / (la.len * lb.len) >= 0.9 - 1e-9""", "dl", "gdl", "i_gdl", "l_gdl"))
 def dedup_listings(spark, d):
-    df = coll.listings(spark, d).groupBy("s").agg(F.min("sid").alias("sid")).where("sid % 10 < 3").select("sid", "s")
+    df = coll.listings(spark, d).groupBy("s").agg(F.min("sid").alias("sid")).select("sid", "s")
     return rounded(search.sim_join(df, search.make_index(df, TRI), 0.9).where("a < b"), "score")
 
 
@@ -337,12 +343,12 @@ def dedup_listings(spark, d):
 def brute_pairs_heads(spark, d):
     h = coll.heads(spark, d)
     ix = search.make_index(h, TRI)
-    q = h.orderBy(F.md5(F.col("sid").cast("string")), "sid").limit(20).select(F.col("sid").alias("qid"), F.col("s").alias("q"))
+    q = h.where("sid % 50 = 0").select(F.col("sid").alias("qid"), F.col("s").alias("q"))
     sets = lambda v, key: v.groupBy(key).agg(F.map_from_entries(F.collect_list(F.struct("t", "idf"))).alias(f"m_{key}"))
     left = sets(search.query_vectors(q, ix), "qid")
     right = sets(ix.tokens.join(ix.idf, "t"), "sid")
     mass = lambda m: F.aggregate(F.map_values(m), F.lit(0.0), lambda s, x: s + x * x)
-    pairs = right.crossJoin(F.broadcast(left))  # the exhaustive baseline: every string against 20 queries
+    pairs = right.crossJoin(F.broadcast(left))  # the exhaustive baseline: every string against the query set
     shared = F.aggregate(F.array_intersect(F.map_keys("m_qid"), F.map_keys("m_sid")), F.lit(0.0), lambda s, t: s + F.element_at("m_sid", t) * F.element_at("m_sid", t))
     scored = pairs.select(F.col("qid").alias("a"), F.col("sid").alias("b"), (shared / F.sqrt(mass("m_qid") * mass("m_sid"))).alias("score"))
     return rounded(scored.where(F.col("score") >= 0.5 - bounds.EPS), "score")
@@ -469,8 +475,39 @@ def _batches(slices):
 
 
 query("propagate_batch_all", _stats_sql("z103").replace("SELECT (SELECT count(*) FROM new_t)", "SELECT 0::BIGINT AS batch_id, (SELECT count(*) FROM feed) AS n_updates, (SELECT count(*) FROM new_t)", 1))(_batches(1))
-query("propagate_batch_mid")(_batches(4))
-query("propagate_batch_small")(_batches(34))
+
+
+def _batches_sql(slices: int, rho: float = 1.03) -> str:
+    """Batch after batch by recursion: every token's frequency and idf, then the strings in force that hold a moved token."""
+    k = f"fb{slices}"
+    o.cte(k, f"SELECT *, ((seq - 1) * {slices} // (SELECT count(*) FROM feed))::INT AS batch FROM feed", "feed")
+    gram = lambda c, sign: f"SELECT DISTINCT batch, sid, unnest(list_transform(range(1, length({c}) + 3), lambda k: substring('##' || {c} || '##', k, 3))) AS t, {sign} AS sign FROM {k} WHERE {c} IS NOT NULL"
+    o.cte(f"{k}_s", f"{gram('old_s', -1)} UNION ALL {gram('new_s', 1)}", k)
+    o.cte(f"{k}_d", f"SELECT batch, t, sum(sign)::BIGINT AS d FROM {k}_s GROUP BY batch, t", f"{k}_s")
+    o.cte(f"{k}_n", f"SELECT b AS batch, (SELECT count(*) FROM base) + (SELECT coalesce(sum(CASE op WHEN 'insert' THEN 1 WHEN 'delete' THEN -1 ELSE 0 END), 0) FROM {k} WHERE batch <= b) AS n FROM (SELECT unnest(range(0, {slices}))::INT AS b)", k, "base")
+    o.cte(
+        f"{k}_r(batch, t, df, idf, moved)",
+        f"""SELECT -1, coalesce(i.t, x.t), coalesce(i.df, 0), i.idf, false FROM i_gb i FULL JOIN (SELECT DISTINCT t FROM {k}_d) x ON x.t = i.t UNION ALL
+        SELECT batch, t, df, CASE WHEN df > 0 THEN CASE WHEN idf IS NULL OR dev > {rho} + 1e-12 THEN now ELSE idf END END, coalesce(df > 0 AND dev > {rho} + 1e-12, false) FROM (
+        SELECT *, greatest(now / idf, idf / now) AS dev FROM (SELECT r.batch + 1 AS batch, r.t, r.df + coalesce(c.d, 0) AS df, r.idf, CASE WHEN r.df + coalesce(c.d, 0) > 0 THEN log2(1 + m.n / (r.df + coalesce(c.d, 0))) END AS now
+        FROM {k}_r r JOIN {k}_n m ON m.batch = r.batch + 1 LEFT JOIN {k}_d c ON c.batch = r.batch + 1 AND c.t = r.t))""",
+        "i_gb", f"{k}_d", f"{k}_n",
+    )
+    o.cte(f"{k}_m", f"SELECT batch, t FROM {k}_r WHERE moved", f"{k}_r(batch, t, df, idf, moved)")
+    o.cte(f"{k}_l", f"SELECT sid, t, -1 AS since, (SELECT min(batch) FROM {k} f WHERE f.sid = gb.sid) AS until FROM gb UNION ALL SELECT sid, t, batch, NULL FROM {k}_s WHERE sign > 0", "gb", f"{k}_s", k)
+    force = "since <= batch AND (until IS NULL OR batch < until)"
+    o.cte(f"{k}_a", f"SELECT DISTINCT batch, sid FROM {k}_l JOIN {k}_m USING (t) WHERE {force}", f"{k}_l", f"{k}_m")
+    o.cte(f"{k}_w", f"SELECT batch, count(DISTINCT sid) AS n_ids, count(DISTINCT t) AS n_lists, count(*) AS n_idf_updates FROM {k}_l JOIN {k}_a USING (sid) WHERE {force} GROUP BY batch", f"{k}_l", f"{k}_a")
+    return sql(
+        f"""SELECT batch::BIGINT AS batch_id, n_updates, coalesce(n_ops, 0) AS n_ops, coalesce(n_moved, 0) AS n_moved, coalesce(n_ids, 0) AS n_ids, coalesce(n_lists, 0) AS n_lists, coalesce(n_idf_updates, 0) AS n_idf_updates
+        FROM (SELECT batch, count(*) AS n_updates FROM {k} GROUP BY batch) LEFT JOIN (SELECT batch, count(*) AS n_ops FROM {k}_s GROUP BY batch) USING (batch)
+        LEFT JOIN (SELECT batch, count(*) AS n_moved FROM {k}_m GROUP BY batch) USING (batch) LEFT JOIN {k}_w USING (batch)""",
+        k, f"{k}_s", f"{k}_m", f"{k}_w", recursive=True,
+    )
+
+
+query("propagate_batch_mid", _batches_sql(4))(_batches(4))
+query("propagate_batch_small", _batches_sql(34))(_batches(34))
 
 
 query("lazy_idf_after_batch", sql("SELECT t, df, round(idf, 6) AS idf_p FROM z103", "z103"))(lambda s, d: after_feed(s, d, 1.03).index.idf.select("t", "df", r6("idf").alias("idf_p")))
@@ -493,6 +530,20 @@ query("relax_n_moved", sql("SELECT count(*) FILTER (greatest(log2(1 + nb / df_ne
 query("relax_df_moved", sql("SELECT count(*) FILTER (greatest(log2(1 + na / df_old) / idf_a, idf_a / log2(1 + na / df_old)) > 1.03 + 1e-12) AS n_moved FROM merged, (SELECT count(*)::DOUBLE AS na FROM after_coll) WHERE df_new > 0 AND df_old > 0", "merged", "after_coll"))(
     lambda s, d: after_feed(s, d, 1.03, "df").index.idf.agg(F.count_if("moved").alias("n_moved"))
 )
+o.cte("zn", "SELECT t, df_new AS df, idf_a AS now, log2(1 + nb / df_new) AS held, idf_b FROM merged, (SELECT count(*)::DOUBLE AS nb FROM base) WHERE df_new > 0", "merged", "base")
+o.cte("zd", "SELECT t, df_new AS df, idf_a AS now, log2(1 + na / greatest(df_old, 1)) AS held, idf_b FROM merged, (SELECT count(*)::DOUBLE AS na FROM after_coll) WHERE df_new > 0", "merged", "after_coll")
+for _z, _r in (("zn", 1.001), ("zd", 1.03)):
+    o.cte(f"{_z}_idf", f"SELECT t, df, idf_b, greatest(held / now, now / held) > {_r} + 1e-12 AND idf_b IS NOT NULL AS moved, CASE WHEN idf_b IS NULL OR greatest(held / now, now / held) > {_r} + 1e-12 THEN now ELSE held END AS idf FROM {_z}", _z)
+    o.cte(f"{_z}_aff", f"SELECT DISTINCT sid FROM ga WHERE t IN (SELECT t FROM {_z}_idf WHERE idf_b IS NOT NULL AND abs(idf - idf_b) > 1e-12)", "ga", f"{_z}_idf")
+query("relax_n_stats", _stats_sql("zn").replace("FROM zn WHERE", "FROM zn_idf WHERE"))(lambda s, d: after_feed(s, d, 1.001, "n").counters())
+query("relax_df_stats", _stats_sql("zd").replace("FROM zd WHERE", "FROM zd_idf WHERE"))(lambda s, d: after_feed(s, d, 1.03, "df").counters())
+o.cte("arrived", "SELECT t, log2(1 + n) AS idf_r FROM (SELECT t, min(seq) AS seq FROM new_t JOIN feed USING (sid) WHERE t NOT IN (SELECT t FROM i_gb) GROUP BY t) JOIN (SELECT seq, (SELECT count(*) FROM base) + sum(CASE op WHEN 'insert' THEN 1 WHEN 'delete' THEN -1 ELSE 0 END) OVER (ORDER BY seq) AS n FROM feed) USING (seq)", "new_t", "feed", "i_gb", "base")
+query("lazy_idf_new_at_arrival", sql("SELECT t, df_new AS df, round(CASE WHEN greatest(h / idf_a, idf_a / h) > 1.03 + 1e-12 THEN idf_a ELSE h END, 6) AS idf_p FROM (SELECT t, df_new, idf_a, coalesce(idf_b, idf_r) AS h FROM merged LEFT JOIN arrived USING (t) WHERE df_new > 0)", "merged", "arrived"))(
+    lambda s, d: updates.propagate(base_index(s, d), coll.feed(coll.phrases(s, d)), 1.03, new_idf="at_arrival").index.idf.select("t", "df", r6("idf").alias("idf_p"))
+)
+query("update_share", sql("SELECT (SELECT count(*) FROM feed) AS n_updates, (SELECT count(*) FROM base) AS n_strings, round((SELECT count(*) FROM feed)::DOUBLE / (SELECT count(*) FROM base), 6) AS share", "feed", "base"))(
+    lambda s, d: coll.feed(coll.phrases(s, d)).agg(F.count(F.lit(1)).alias("n_updates")).crossJoin(coll.base(coll.phrases(s, d)).agg(F.count(F.lit(1)).alias("n_strings"))).withColumn("share", r6(F.col("n_updates") / F.col("n_strings")))  # one row each
+)
 query("sigma_after_batch", sql("SELECT round(max(greatest(idf / idf_now, idf_now / idf)), 6) AS sigma FROM z103", "z103"))(
     lambda s, d: after_feed(s, d, 1.03).index.idf.agg(r6(F.max(bounds.deviation(F.col("idf"), F.col("idf_now")))).alias("sigma"))
 )
@@ -543,11 +594,10 @@ def _cascade_sql(op: str) -> str:
 for _op in ("insert", "delete", "modify"):
     query(f"{_op}_cascade", _cascade_sql(_op))(_cascade(_op))
 
-o.cte("few", "SELECT t FROM i_gl WHERE df BETWEEN 2 AND 60", "i_gl")
 for _c in ("lbase", "lafter"):
     o.cte(f"len_{_c}", f"SELECT sid, sqrt(sum(idf * idf)) AS len FROM g_{_c} JOIN i_{_c} USING (t) GROUP BY sid", f"g_{_c}", f"i_{_c}")
-    o.cte(f"p_{_c}", f"SELECT t, sid, len FROM g_{_c} JOIN len_{_c} USING (sid) WHERE t IN (SELECT t FROM few)", f"len_{_c}", "few")
-query("order_changes", sql("SELECT l.t, count(*) AS flips FROM (SELECT t, sid, a.len AS a, b.len AS b FROM p_lbase a JOIN p_lafter b USING (t, sid)) l JOIN (SELECT t, sid, a.len AS a, b.len AS b FROM p_lbase a JOIN p_lafter b USING (t, sid)) r ON l.t = r.t AND l.a < r.a - 1e-12 AND l.b > r.b + 1e-12 GROUP BY l.t", "p_lbase", "p_lafter"))(
+    o.cte(f"p_{_c}", f"SELECT t, sid, len FROM g_{_c} JOIN len_{_c} USING (sid)", f"len_{_c}")
+query("order_changes", sql("SELECT l.t, count(*) AS flips FROM (SELECT t, round(a.len, 9) AS a, round(b.len, 9) AS b FROM p_lbase a JOIN p_lafter b USING (t, sid)) l JOIN (SELECT t, round(a.len, 9) AS a, round(b.len, 9) AS b FROM p_lbase a JOIN p_lafter b USING (t, sid)) r ON l.t = r.t AND l.a < r.a AND l.b > r.b GROUP BY l.t", "p_lbase", "p_lafter"))(
     lambda s, d: _order_changes(s, d)
 )
 
@@ -556,8 +606,7 @@ def _order_changes(spark, d):
     base, log = listing_feed(spark, d)
     before = search.make_index(base, TRI)
     after = search.make_index(updates.apply_strings(base, updates.net_effect(log)), TRI)
-    few = search.make_index(coll.listings(spark, d), TRI).idf.where("df between 2 and 60").select("t")
-    lists = lambda ix: ix.tokens.join(few, "t", "left_semi").join(ix.lengths, "sid")
+    lists = lambda ix: ix.tokens.join(ix.lengths, "sid")
     return measures.order_changes(lists(before), lists(after))
 
 
@@ -606,15 +655,16 @@ def _found(tag, cut) -> str:
 
 
 _BY_RHO = " UNION ALL ".join(_acc_sql(r, 0.7, "tight", _found(f"z{round(r * 100)}", o.tight(0.7, r))) for r in (1.03, 1.04, 1.05))
-_BY_TAU = " UNION ALL ".join(_acc_sql(1.05, t, "tight", _found("z105", o.tight(t, 1.05))) for t in (0.6, 0.7, 0.8))
+_TAUS = (0.5, 0.6, 0.7, 0.8)
+_BY_TAU = " UNION ALL ".join(_acc_sql(1.05, t, "tight", _found("z105", o.tight(t, 1.05))) for t in _TAUS)
 query("accuracy_by_rho", sql(_BY_RHO, "sca", "z103_sc", "z104_sc", "z105_sc"))(lambda s, d: _union(_accuracy_row(s, d, r, 0.7, "tight") for r in (1.03, 1.04, 1.05)))
-query("accuracy_by_tau", sql(_BY_TAU, "sca", "z105_sc"))(lambda s, d: _union(_accuracy_row(s, d, 1.05, t, "tight") for t in (0.6, 0.7, 0.8)))
+query("accuracy_by_tau", sql(_BY_TAU, "sca", "z105_sc"))(lambda s, d: _union(_accuracy_row(s, d, 1.05, t, "tight") for t in _TAUS))
 query("accuracy_by_bound", sql(
     _acc_sql(1.05, 0.7, "loose", _found("z105", "(0.7 / power(1.05, 4))")) + " UNION ALL " + _acc_sql(1.05, 0.7, "tight", _found("z105", o.tight(0.7, 1.05)))
     + " UNION ALL " + _acc_sql(1.05, 0.7, "adaptive", f"SELECT qid, sid, score FROM z105_sc JOIN {_LAM} USING (qid), {_SIG} WHERE score >= {_ADAPT} - 1e-9"), "sca", "z105_sc",
 ))(lambda s, d: _union(_accuracy_row(s, d, 1.05, 0.7, b) for b in ("loose", "tight", "adaptive")))
-query("accuracy_pivot", sql("SELECT max(precision) FILTER (tau = 0.6) AS \"tau_0.6\", max(precision) FILTER (tau = 0.7) AS \"tau_0.7\", max(precision) FILTER (tau = 0.8) AS \"tau_0.8\" FROM (" + _BY_TAU + ")", "sca", "z105_sc"))(
-    lambda s, d: QUERIES["accuracy_by_tau"](s, d).groupBy().pivot("tau", [0.6, 0.7, 0.8]).agg(F.max("precision")).toDF("tau_0.6", "tau_0.7", "tau_0.8")
+query("accuracy_pivot", sql("SELECT max(precision) FILTER (tau = 0.5) AS \"tau_0.5\", max(precision) FILTER (tau = 0.6) AS \"tau_0.6\", max(precision) FILTER (tau = 0.7) AS \"tau_0.7\", max(precision) FILTER (tau = 0.8) AS \"tau_0.8\" FROM (" + _BY_TAU + ")", "sca", "z105_sc"))(
+    lambda s, d: QUERIES["accuracy_by_tau"](s, d).groupBy().pivot("tau", list(_TAUS)).agg(F.max("precision")).toDF(*[f"tau_{t}" for t in _TAUS])
 )
 
 
@@ -627,7 +677,12 @@ def _baseline_recall(spark, d, ix):
 query("blocked_updates_recall", sql("SELECT round(recall, 6) AS recall, round(precision, 6) AS precision FROM (" + o.accuracy("SELECT qid, sid, score FROM sc WHERE score >= 0.7 - 1e-9", "SELECT qid, sid, score FROM sca WHERE score >= 0.7 - 1e-9") + ")", "sc", "sca"))(
     lambda s, d: _baseline_recall(s, d, base_index(s, d))
 )
-query("staged_updates_recall")(lambda s, d: _baseline_recall(s, d, updates.staged(base_index(s, d), coll.feed(coll.phrases(s, d)), 500)))
+o.cte("paid", "SELECT t FROM (SELECT t, sum(df_new) OVER (ORDER BY dev DESC, t ROWS UNBOUNDED PRECEDING) AS spent FROM (SELECT t, df_new, round(greatest(idf_a / idf_b, idf_b / idf_a), 9) AS dev, greatest(idf_a / idf_b, idf_b / idf_a) AS exact FROM merged WHERE df_new > 0 AND idf_b IS NOT NULL) WHERE exact > 1 + 1e-12) WHERE spent <= 500", "merged")
+o.cte("zs", "SELECT m.t, df_new AS df, CASE WHEN idf_b IS NULL OR p.t IS NOT NULL THEN idf_a ELSE idf_b END AS idf FROM merged m LEFT JOIN paid p ON p.t = m.t WHERE df_new > 0", "merged", "paid")
+o.cte("zs_len", "SELECT sid, sqrt(sum(idf * idf)) AS len FROM ga JOIN zs USING (t) GROUP BY sid", "ga", "zs")
+o.vectors("zs_v", "queries", "zs", "after_coll")
+o.scores("zs_sc", "zs_v", "ga", "zs_len")
+query("staged_updates_recall", sql("SELECT round(recall, 6) AS recall, round(precision, 6) AS precision FROM (" + o.accuracy("SELECT qid, sid, score FROM zs_sc WHERE score >= 0.7 - 1e-9", "SELECT qid, sid, score FROM sca WHERE score >= 0.7 - 1e-9") + ")", "zs_sc", "sca"))(lambda s, d: _baseline_recall(s, d, updates.staged(base_index(s, d), coll.feed(coll.phrases(s, d)), 500)))
 
 
 def _scaled(share: int):
@@ -655,11 +710,12 @@ for _share, _name in ((1, "third"), (2, "two_thirds"), (3, "full")):
         (SELECT count(*) FROM af{_share}) AS n_ids, (SELECT count(DISTINCT t) FROM gsa{_share} WHERE sid IN (SELECT sid FROM af{_share})) AS n_lists, (SELECT count(*) FROM gsa{_share} WHERE sid IN (SELECT sid FROM af{_share})) AS n_idf_updates""", "new_t", "old_t", f"af{_share}"))(_scaled(_share))
 
 
+_CERTAIN = "(power(1.05, 4) * 0.7 / (1 - 0.7 + power(1.05, 4) * 0.7))"
+
+
+@query("lazy_search_flagship", sql(f"SELECT qid, sid, round(score, 6) AS score, score >= {_CERTAIN} AS certain FROM z105_sc WHERE score >= {o.tight(0.7, 1.05)} - 1e-9", "z105_sc"))
 def flagship(spark: SparkSession, d: str) -> DataFrame:
     """(qid, sid, score, certain): lazy search after the feed is propagated as one batch."""
     rho, tau = 1.05, 0.7
     ix = after_feed(spark, d, rho).index
-    return search.search_lazy(sample_queries(spark, d, 8), ix, tau, rho, "tight")
-
-
-QUERIES["lazy_search_flagship"] = flagship
+    return rounded(search.search_lazy(sample_queries(spark, d), ix, tau, rho, "tight"), "score")
