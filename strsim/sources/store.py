@@ -1,22 +1,27 @@
 """The stored index: immutable Parquet segments of list entries, tombstones, strings, idfs, and a manifest.
 
-Entries (t, sid, len) lie in buckets of tokens, sorted by token and length, so that a read of a few
-tokens and a window of lengths prunes files and row groups. A batch adds a segment of the entries of the
+Entries (t, sid, len) lie in buckets of a token and a band of lengths, sorted by token and length, so that a read of a few
+tokens and a window of lengths prunes folders, files and row groups, and a common token's list is spread over many buckets.
+Strings lie in buckets of ids. The numbers of buckets follow the size of what is built. A batch adds a segment of the entries of the
 strings it touched and the ids whose earlier entries no longer count; reading drops an entry if a
-later segment names its id. Everything of one generation becomes visible by one new manifest file.
+later segment names its id. So applying a batch reads the buckets of the tokens whose idf moved and of the strings
+that hold them, and the table of idfs (which all change with the collection's size), but neither lists nor strings besides.
+Everything of one generation becomes visible by one new manifest file.
 """
 
 from __future__ import annotations
 
 import json
+import math
 import time
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import IntegerType
 
 from ..functions.text import Tokenizer, gram_tokenizer
 from ..operators import updates as up
-from ..operators.search import Index
+from ..operators.search import BAND, Index
 from ..operators.stats import lengths
 
 ENTRY = "t string, sid long, len double, s string, segment int, bucket int"
@@ -29,10 +34,24 @@ DELTA_SHARE, SEGMENTS = 0.05, 20
 FILE_ROWS = 20_000_000
 #: Queries up to which a batch's tokens and windows are folded into the scan; beyond, they are joined by shuffling.
 FOLDED_QUERIES = 1000
+#: Entries and strings that a bucket holds about, and least buckets of entries.
+BUCKET_ENTRIES, BUCKET_STRINGS, LEAST_BUCKETS = 5_000_000, 50_000, 16
+#: Tokens and ids up to which a read names them and their buckets; beyond, they are joined.
+FOLDED_TOKENS, FOLDED_IDS = 20_000, 50_000
+#: Portions in which direct insertion adds to the lists before they are merged.
+PORTIONS = 4
 
 
-def bucket_of(t, buckets: int):
-    return F.pmod(F.xxhash64(t), F.lit(buckets)).cast("int")
+def band_of(length):
+    return F.floor(F.log(F.greatest(length, F.lit(1e-9))) / math.log(BAND)).cast("int")
+
+
+def bucket_of(t, band, buckets: int):
+    return F.pmod(F.xxhash64(t, band), F.lit(buckets)).cast("int")
+
+
+def string_bucket(sid, buckets: int):
+    return F.pmod(F.xxhash64(sid), F.lit(buckets)).cast("int")
 
 
 class IndexStore:
@@ -76,23 +95,32 @@ class IndexStore:
     # -- building --
 
     def _write_entries(self, entries: DataFrame, segment: int, buckets: int, strategy: str) -> None:
-        df = entries.withColumn("bucket", bucket_of(F.col("t"), buckets))
+        df = entries.withColumn("bucket", bucket_of(F.col("t"), band_of(F.col("len")), buckets))
         kept = [c for c in ("len", "sid", "s") if c in entries.columns]
         path = f"{self.path}/entries/segment={segment}"
+        order = ("t", "sid") if strategy == "sid_sorted" else ("t", "len", "sid")
+        write = lambda d, to, mode="overwrite": d.select("t", *kept, "bucket").write.mode(mode).option("maxRecordsPerFile", FILE_ROWS).partitionBy("bucket").parquet(to)
         if strategy == "group_then_sort":
             # a list a row, sorted as an array: memory holds the longest list
             df = df.groupBy("bucket", "t").agg(F.array_sort(F.collect_list(F.struct(*kept))).alias("l"))
-            df = df.select("bucket", "t", F.explode("l").alias("e")).select("t", "e.*", "bucket")
+            write(df.select("bucket", "t", F.explode("l").alias("e")).select("t", "e.*", "bucket"), path)
         elif strategy == "direct_insert":
-            df = df.select("t", *kept, "bucket")  # as it comes: many small files, nothing ordered
+            # each portion goes into the lists as they stand, which are rewritten in order: what insertion into ordered lists costs
+            for k in range(PORTIONS):
+                part = df.where(F.pmod(F.xxhash64("sid"), F.lit(PORTIONS)) == k)
+                if k:
+                    part = part.unionByName(self.spark.read.schema(entries.select("t", *kept).schema.add("bucket", IntegerType())).parquet(f"{path}.{k - 1}"))
+                write(part.repartition("bucket").sortWithinPartitions("bucket", *order), f"{path}.{k}" if k < PORTIONS - 1 else path)
+            for k in range(PORTIONS - 1):
+                fs, p = self._fs(f"{path}.{k}")
+                fs.delete(p, True)
         elif strategy == "unsorted":
-            df = df.repartition(buckets, "bucket").select("t", *kept, "bucket")
+            write(df.repartition("bucket"), path)
         else:
-            order = ("t", "len", "sid") if strategy == "global_sort" else ("t", "sid")
-            df = df.repartition(buckets, "bucket").sortWithinPartitions("bucket", *order).select("t", *kept, "bucket")
-        df.write.mode("overwrite").option("maxRecordsPerFile", FILE_ROWS).partitionBy("bucket").parquet(path)
+            # one sort of all entries: ranges of (bucket, token, length), as many as the size asks for, so no list is one task's
+            write(df.repartitionByRange("bucket", *order).sortWithinPartitions("bucket", *order), path)
 
-    def create(self, index: Index, rho: float, buckets: int = 16, strategy: str = "global_sort", gram_n: int = 3, payload: str = "id") -> None:
+    def create(self, index: Index, rho: float, buckets: int | None = None, strategy: str = "global_sort", gram_n: int = 3, payload: str = "id") -> None:
         """Write generation 1 with the lengths of the index's norm, l2 or l0. timings has the seconds of: strings, idfs, entries.
 
         payload "string" keeps each string in every entry, so that answers come with it; with "id" they look it up.
@@ -101,22 +129,31 @@ class IndexStore:
             raise ValueError(f"strategy must be one of {STRATEGIES}")
         if index.norm not in ("l2", "l0") or payload not in ("id", "string"):
             raise ValueError("norm must be l2 or l0, payload id or string")
-        m = {"rho": rho, "norm": index.norm, "idf_form": index.form, "gram_n": gram_n, "buckets": buckets, "payload": payload, "epochs": []}
+        m = {"rho": rho, "norm": index.norm, "idf_form": index.form, "gram_n": gram_n, "buckets": buckets, "payload": payload, "epochs": [], "string_buckets": max(1, index.n // BUCKET_STRINGS)}
         self._build(index, m, 1, 0, strategy)
 
     def _build(self, index: Index, m: dict, g: int, segment: int, strategy: str) -> None:
-        self._timed("strings", lambda: self._write_strings(index.coll, segment))
+        self._timed("strings", lambda: self._write_strings(index.coll, segment, m["string_buckets"]))
         self._timed("idfs", lambda: index.idf.select("t", "df", "idf", F.col("idf").alias("idf_now")).write.mode("overwrite").parquet(f"{self.path}/idf/generation={g}"))
+        if not m["buckets"]:
+            total = self.spark.read.parquet(f"{self.path}/idf/generation={g}").agg(F.sum("df")).first()[0] or 0
+            m = m | {"buckets": max(LEAST_BUCKETS, total // BUCKET_ENTRIES)}
         self._timed("entries", lambda: self._write_entries(self._fresh_entries(segment, g, m), segment, m["buckets"], strategy))
-        self._publish(m | {"generation": g, "n": index.n, "n_b": index.n, "sigma": 1.0, "segments": [segment], "gone": 0})
+        self._publish(m | {"generation": g, "n": index.n, "n_b": index.n, "sigma": 1.0, "segments": [segment], "gone": 0, "spread": self._spread(segment)})
 
-    def _write_strings(self, strings: DataFrame, segment: int) -> None:
-        df = strings.select("sid", "s", F.array_distinct(self.tokenize(F.col("s"))).alias("tokens"))
-        df.write.mode("overwrite").parquet(f"{self.path}/strings/segment={segment}")
+    def _spread(self, segment: int) -> list[float]:
+        """Least and greatest length in a segment, from the files' footers."""
+        row = self.spark.read.schema(ENTRY).parquet(f"{self.path}/entries/segment={segment}").agg(F.min("len"), F.max("len")).first()
+        return [float(row[0] or 1.0), float(row[1] or 1.0)]
+
+    def _write_strings(self, strings: DataFrame, segment: int, buckets: int) -> None:
+        df = strings.select("sid", "s", F.array_distinct(self.tokenize(F.col("s"))).alias("tokens"), string_bucket(F.col("sid"), buckets).alias("sb"))
+        df = df.repartition("sb").sortWithinPartitions("sb", "sid") if buckets > 1 else df
+        df.write.mode("overwrite").partitionBy("sb").parquet(f"{self.path}/strings/segment={segment}")
 
     def _fresh_entries(self, segment: int, g: int, m: dict) -> DataFrame:
         """(t, sid, len), and s if entries keep it, of the strings written as a segment, by the idfs of generation g."""
-        strings = self.spark.read.schema("sid long, s string, tokens array<string>").parquet(f"{self.path}/strings/segment={segment}")
+        strings = self.spark.read.schema("sid long, s string, tokens array<string>, sb int").parquet(f"{self.path}/strings/segment={segment}").drop("sb")
         tokens = self._tokens(strings)
         if m["norm"] == "l0":
             df = strings.select("sid", "s", F.size("tokens").cast("double").alias("len"), F.explode("tokens").alias("t"))
@@ -134,7 +171,7 @@ class IndexStore:
         later = [s for s in m["segments"] if s > min(m["segments"])]
         if not later:
             return None
-        tombs = self.spark.read.schema("sid long, segment int").parquet(*[f"{self.path}/gone/{s}" for s in later])
+        tombs = self.spark.read.schema("sid long, segment int, held boolean").parquet(*[f"{self.path}/gone/{s}" for s in later])
         return tombs.groupBy("sid").agg(F.max("segment").alias("gone_at"))
 
     def _live(self, df: DataFrame, m: dict) -> DataFrame:
@@ -149,19 +186,28 @@ class IndexStore:
         m = self.manifest()
         df = self.spark.read.schema(ENTRY).option("basePath", f"{self.path}/entries").parquet(*[f"{self.path}/entries/segment={s}" for s in m["segments"]])
         if tokens is not None:
-            numbers = self.spark.createDataFrame([(t,) for t in tokens], "t string").select(bucket_of(F.col("t"), m["buckets"]).alias("b")).distinct()
+            numbers = self.spark.createDataFrame([(t,) for t in tokens], "t string")
+            lo, hi = m["spread"] if low is None else (max(low, m["spread"][0]), min(high, m["spread"][1]))
+            lo = min(lo, hi)
+            bands = F.explode(F.sequence(band_of(F.lit(float(lo))), band_of(F.lit(float(hi)))))
+            numbers = numbers.withColumn("band", bands).select(bucket_of(F.col("t"), F.col("band"), m["buckets"]).alias("b")).distinct()
             df = df.where(F.col("bucket").isin([r.b for r in numbers.collect()]) & F.col("t").isin(tokens))
         if low is not None:
             df = df.where((F.col("len") >= low) & (F.col("len") <= high))
         return self._live(df, m).select("t", "sid", "len", *(["s"] if m["payload"] == "string" else []))
 
-    def strings(self) -> DataFrame:
+    def strings(self, ids: list[int] | None = None) -> DataFrame:
+        """(sid, s, tokens) of the live generation; a list of ids reaches the scan by its buckets."""
         m = self.manifest()
-        df = self.spark.read.schema("sid long, s string, tokens array<string>, segment int").option("basePath", f"{self.path}/strings").parquet(*[f"{self.path}/strings/segment={s}" for s in m["segments"]])
+        df = self.spark.read.schema("sid long, s string, tokens array<string>, segment int, sb int").option("basePath", f"{self.path}/strings").parquet(*[f"{self.path}/strings/segment={s}" for s in m["segments"]])
+        if ids is not None:
+            wanted = self.spark.createDataFrame([(i,) for i in ids], "sid long")
+            numbers = wanted.select(string_bucket(F.col("sid"), m["string_buckets"]).alias("b")).distinct()
+            df = df.where(F.col("sb").isin([r.b for r in numbers.collect()])).join(F.broadcast(wanted), "sid", "left_semi")
         return self._live(df, m).select("sid", "s", "tokens")
 
     def idf(self) -> DataFrame:
-        return self.spark.read.parquet(f"{self.path}/idf/generation={self.manifest()['generation']}")
+        return self.spark.read.parquet(f"{self.path}/idf/generation={self.manifest()['generation']}").select("t", "df", "idf", "idf_now")
 
     def index(self) -> Index:
         """The live generation as an index for the search methods."""
@@ -221,21 +267,50 @@ class IndexStore:
         """
         m = self.manifest()
         rho = rho or m["rho"]
-        done = up.propagate(self.index(), log, rho)
         g, segment = m["generation"] + 1, max(m["segments"]) + 1
-        self._timed("idfs", lambda: done.index.idf.select("t", "df", "idf", "idf_now").write.mode("overwrite").parquet(f"{self.path}/idf/generation={g}"))
+        # the batch itself, once: what each id comes to, and its signed tokens
+        folder = f"{self.path}/journals/{segment}"
+        self._timed("journals", lambda: up.net_effect(up.update_log(log)).write.mode("overwrite").parquet(f"{folder}/net"))
+        net = self.spark.read.schema("sid long, old_s string, new_s string").parquet(f"{folder}/net")
+        self._timed("journals", lambda: up.signed_tokens(net, self.tokenize).write.mode("overwrite").parquet(f"{folder}/signed"))
+        signed = self.spark.read.schema("sid long, t string, sign int").parquet(f"{folder}/signed")
+        sums = net.agg(F.count_if(F.col("new_s").isNotNull()) - F.count_if(F.col("old_s").isNotNull()), F.count(F.lit(1))).first()
+        n = m["n"] + int(sums[0])
+        judged = up.judged(up.merge_df(self.idf(), signed), n, rho, m["idf_form"], m["n"])
+        if m["norm"] == "l0":
+            judged = judged.withColumns({"idf": F.col("idf_now"), "moved": F.lit(False)})
+        self._timed("idfs", lambda: judged.select("t", "df", "idf", "idf_now", "moved").write.mode("overwrite").parquet(f"{self.path}/idf/generation={g}"))
         idf = self.spark.read.parquet(f"{self.path}/idf/generation={g}")
-        net = up.net_effect(log)
-        changed = net.select("sid").unionByName(done.affected).distinct()
-        self._timed("gone", lambda: changed.withColumn("segment", F.lit(segment)).write.mode("overwrite").parquet(f"{self.path}/gone/{segment}"))
-        changed = self.spark.read.parquet(f"{self.path}/gone/{segment}").select("sid")
-        self._timed("strings", lambda: self._write_strings(done.index.coll.join(changed, "sid", "left_semi"), segment))
+        # the lists of moved tokens name the strings to be measured anew; new entries of the batch get theirs anyhow
+        moved = [r.t for r in idf.where("moved").select("t").limit(FOLDED_TOKENS + 1).collect()]
+        if len(moved) > FOLDED_TOKENS:
+            held = self.entries().join(idf.where("moved").select("t"), "t", "left_semi").select("sid").distinct()
+        else:
+            held = self.entries(sorted(moved)).select("sid").distinct() if moved else net.select("sid").limit(0)
+        self._timed("gone", lambda: held.withColumn("held", F.lit(True)).join(net.select("sid"), "sid", "full_outer").select("sid", F.lit(segment).alias("segment"), F.coalesce("held", F.lit(False)).alias("held")).write.mode("overwrite").parquet(f"{self.path}/gone/{segment}"))
+        gone = self.spark.read.parquet(f"{self.path}/gone/{segment}")
+        kept = gone.where("held").select("sid").join(net.select("sid"), "sid", "left_anti")
+        ids = [r.sid for r in kept.limit(FOLDED_IDS + 1).collect()]
+        old = self.strings(sorted(ids)) if len(ids) <= FOLDED_IDS else self.strings().join(kept, "sid", "left_semi")
+        fresh = net.where("new_s is not null").select("sid", F.col("new_s").alias("s"))
+        self._timed("strings", lambda: self._write_strings((old.select("sid", "s").unionByName(fresh) if ids else fresh), segment, m["string_buckets"]))
         self._timed("entries", lambda: self._write_entries(self._fresh_entries(segment, g, m), segment, m["buckets"], "global_sort"))
-        m |= {"generation": g, "n": done.index.n, "sigma": up.sigma(idf), "segments": [*m["segments"], segment], "gone": m.get("gone", 0) + changed.count(), "rho": rho}
+        lo, hi = self._spread(segment)
+        m |= {"generation": g, "n": n, "sigma": up.sigma(idf), "segments": [*m["segments"], segment], "gone": m.get("gone", 0) + gone.count(), "rho": rho}
+        m["spread"] = [min(lo, m["spread"][0]), max(hi, m["spread"][1])]
+        m["last"] = {"updates_net": int(sums[1]), "moved": len(moved), "strings_read": len(ids)}
         m["epochs"] = [*m["epochs"], epoch] if epoch is not None else m["epochs"]
         self._publish(m)
         return m
 
+    def sizes(self) -> dict[str, int]:
+        """Bytes of what is kept: entries, strings, idfs, journals, tombstones."""
+        out = {}
+        for part in ("entries", "strings", "idf", "journals", "gone"):
+            fs, p = self._fs(f"{self.path}/{part}")
+            out[part] = int(fs.getContentSummary(p).getLength()) if fs.exists(p) else 0
+        return out
+
     def needs_rebuild(self) -> bool:
         """Has the collection grown or shrunk so far that even untouched frequencies leave the band?"""
         from ..functions.bounds import n_band
@@ -265,10 +340,10 @@ class IndexStore:
         if not force and share <= DELTA_SHARE and len(m["segments"]) <= SEGMENTS:
             return False
         segment, g = max(m["segments"]) + 1, m["generation"] + 1
-        self.strings().write.mode("overwrite").parquet(f"{self.path}/strings/segment={segment}")
+        self._write_strings(self.strings(), segment, m["string_buckets"])
         self._write_entries(self.entries(), segment, m["buckets"], "global_sort")
         self.idf().write.mode("overwrite").parquet(f"{self.path}/idf/generation={g}")
-        self._publish(m | {"generation": g, "segments": [segment], "gone": 0})
+        self._publish(m | {"generation": g, "segments": [segment], "gone": 0, "spread": self._spread(segment)})
         return True
 
     def check(self) -> dict[str, int]:

@@ -333,10 +333,10 @@ o.cte("l_gdl", "SELECT sid, sqrt(sum(idf * idf)) AS len FROM gdl JOIN i_gdl USIN
 
 
 @query("dedup_listings", sql("""SELECT a.sid AS a, b.sid AS b, round(x / (la.len * lb.len), 6) AS score FROM (SELECT p.sid AS pa, q.sid AS pb, sum(idf * idf) AS x FROM gdl p JOIN gdl q ON p.t = q.t AND p.sid < q.sid JOIN i_gdl i ON i.t = p.t GROUP BY 1, 2)
-    JOIN dl a ON a.sid = pa JOIN dl b ON b.sid = pb JOIN l_gdl la ON la.sid = pa JOIN l_gdl lb ON lb.sid = pb WHERE x / (la.len * lb.len) >= 0.9 - 1e-9""", "dl", "gdl", "i_gdl", "l_gdl"))
+    JOIN dl a ON a.sid = pa JOIN dl b ON b.sid = pb JOIN l_gdl la ON la.sid = pa JOIN l_gdl lb ON lb.sid = pb WHERE x / (la.len * lb.len) >= 0.75 - 1e-9""", "dl", "gdl", "i_gdl", "l_gdl"))
 def dedup_listings(spark, d):
     df = coll.listings(spark, d).groupBy("s").agg(F.min("sid").alias("sid")).select("sid", "s")
-    return rounded(search.sim_join(df, search.make_index(df, TRI), 0.9).where("a < b"), "score")
+    return rounded(search.sim_join(df, search.make_index(df, TRI), 0.75).where("a < b"), "score")
 
 
 @query("brute_pairs_heads", sql(_ANSWERS.format("sch", 0.5).replace("qid, sid", "qid AS a, sid AS b"), "sch"))

@@ -191,6 +191,38 @@ def test_accuracy_of_empty_answers(spark):
     assert tuple(measures.accuracy(one, one, q).first()) == (1.0, 1.0, 0.0, 0.5)
 
 
+def test_flips_equal_brute_force(spark):
+    import random
+
+    rng = random.Random(4)
+    rows = [(t, i, float(rng.randrange(6)), float(rng.randrange(6))) for t in "xyz" for i in range(40 if t != "z" else 1)]
+    a = spark.createDataFrame([(t, i, x) for t, i, x, _ in rows], "t string, sid long, len double")
+    b = spark.createDataFrame([(t, i, y) for t, i, _, y in rows], "t string, sid long, len double")
+    want = {t: sum(p[2] < q[2] and p[3] > q[3] for p in rows for q in rows if p[0] == q[0] == t) for t in "xyz"}
+    assert {r.t: r.flips for r in measures.order_changes(a, b).collect()} == {t: n for t, n in want.items() if n}
+
+
+def test_logs_are_checked(spark):
+    good = spark.createDataFrame([(1, "insert", 2, None, "x")], "seq int, op string, sid long, old_s string, new_s string")
+    assert updates.update_log(good.withColumn("more", F.lit(1))).columns == ["seq", "op", "sid", "old_s", "new_s"]
+    with pytest.raises(ValueError, match="sid"):
+        updates.update_log(good.withColumn("sid", F.lit("2")))
+
+
+def test_joins_of_whole_collections_equal_brute_force(spark):
+    import random
+
+    rng = random.Random(8)
+    names = ["brand#1 " + "".join(rng.choice("abc") for _ in range(rng.randrange(1, 7))) for _ in range(60)]
+    df = spark.createDataFrame(list(enumerate(names)), "sid long, s string")
+    ix = search.make_index(df)
+    q = df.select(F.col("sid").alias("qid"), F.col("s").alias("q"))
+    for tau in (0.5, 0.8, 1.0):
+        want = {(r.qid, r.sid, round(r.score, 9)) for r in search.search(q, ix, tau, "merge").collect()}
+        assert {(r.a, r.b, round(r.score, 9)) for r in search.sim_join(df, ix, tau).collect()} == want
+        assert {(r.qid, r.sid, round(r.score, 9)) for r in search.search(q, ix, tau, "window").collect()} == want
+
+
 def test_order_changes(spark):
     a = spark.createDataFrame([("t", 1, 1.0), ("t", 2, 2.0), ("t", 3, 3.0)], "t string, sid long, len double")
     b = spark.createDataFrame([("t", 1, 3.5), ("t", 2, 2.0), ("t", 3, 3.0)], "t string, sid long, len double")
@@ -274,6 +306,36 @@ def test_entries_with_strings_and_rebuild(spark, sf, tmp_path, monkeypatch):
     assert {(r.qid, r.sid) for r in store.search(q, 0.7).where(F.col("score") >= 0.7 - 1e-9).collect()} == want
 
 
+def test_a_batch_reads_only_what_it_touches(spark, sf, tmp_path, monkeypatch):
+    """A batch is applied alike when all buckets are gone but those of moved tokens and of the strings that hold them."""
+    import shutil
+
+    from strsim.sources import store as st
+
+    monkeypatch.setattr(st, "BUCKET_STRINGS", 100)
+    ix, log = w.base_index(spark, sf), coll.feed(coll.phrases(spark, sf)).where("seq <= 12")
+    whole, bare = (IndexStore(spark, str(tmp_path / x)) for x in ("whole", "bare"))
+    for s in (whole, bare):
+        s.create(ix, 1.03, 512)
+    m = whole.apply(log)
+    assert m["last"]["moved"] and not any(whole.check().values())
+    lists = spark.read.parquet(f"{whole.path}/entries").where("segment = 0").join(spark.read.parquet(f"{whole.path}/idf/generation=2").where("moved").select("t"), "t", "left_semi")
+    needed = {r.bucket for r in lists.select("bucket").distinct().collect()}
+    ids = spark.read.parquet(f"{whole.path}/gone/1").select(st.string_bucket(F.col("sid"), m["string_buckets"]).alias("b")).distinct()
+    homes = {r.b for r in ids.collect()}
+    gone = 0
+    for part, keep in (("entries/segment=0", needed), ("strings/segment=0", homes)):
+        for folder in (tmp_path / "bare" / part).iterdir():
+            if "=" in folder.name and int(folder.name.split("=")[1]) not in keep:
+                shutil.rmtree(folder)
+                gone += 1
+    assert gone > 300 and len(homes) < m["string_buckets"]
+    bare.apply(log)
+    for part in ("entries/segment=1", "strings/segment=1", "idf/generation=2", "gone/1"):
+        a, b = (spark.read.parquet(f"{s.path}/{part}") for s in (whole, bare))
+        assert a.count() == b.count() and a.exceptAll(b.select(a.columns)).isEmpty()
+
+
 def test_scan_is_pruned(spark, stores):
     plan = stores["sid_sorted"].entries(["the", "##a"], 2.0, 9.0)._jdf.queryExecution().executedPlan().toString()
     assert "PartitionFilters: [" in plan and "bucket" in plan and "GreaterThanOrEqual(len,2.0)" in plan and "In(t," in plan
