@@ -72,8 +72,12 @@ class IndexStore:
         return sorted(int(s.getPath().getName().split(".")[0]) for s in fs.listStatus(p) if s.getPath().getName().endswith(".json")) if fs.exists(p) else []
 
     def manifest(self) -> dict:
-        last = self._numbers()[-1]
-        return json.loads("\n".join(r.value for r in self.spark.read.text(f"{self.path}/manifest/{last:08d}.json").collect()))
+        fs, p = self._fs(f"{self.path}/manifest/{self._numbers()[-1]:08d}.json")
+        stream = fs.open(p)
+        try:
+            return json.loads(self.spark._jvm.org.apache.commons.io.IOUtils.toString(stream, "UTF-8"))
+        finally:
+            stream.close()
 
     def _publish(self, m: dict) -> None:
         """A new generation appears by one rename, which fails if another writer was first."""
@@ -186,24 +190,27 @@ class IndexStore:
         m = self.manifest()
         df = self.spark.read.schema(ENTRY).option("basePath", f"{self.path}/entries").parquet(*[f"{self.path}/entries/segment={s}" for s in m["segments"]])
         if tokens is not None:
-            numbers = self.spark.createDataFrame([(t,) for t in tokens], "t string")
             lo, hi = m["spread"] if low is None else (max(low, m["spread"][0]), min(high, m["spread"][1]))
             lo = min(lo, hi)
-            bands = F.explode(F.sequence(band_of(F.lit(float(lo))), band_of(F.lit(float(hi)))))
-            numbers = numbers.withColumn("band", bands).select(bucket_of(F.col("t"), F.col("band"), m["buckets"]).alias("b")).distinct()
-            df = df.where(F.col("bucket").isin([r.b for r in numbers.collect()]) & F.col("t").isin(tokens))
+            bands = F.sequence(band_of(F.lit(float(lo))), band_of(F.lit(float(hi))))
+            numbers = F.flatten(F.transform(F.lit(list(tokens)), lambda t: F.transform(bands, lambda b: bucket_of(t, b, m["buckets"])))) if tokens else F.array().cast("array<int>")
+            df = df.where(F.col("bucket").isin(self._one(F.array_distinct(numbers))) & F.col("t").isin(tokens))
         if low is not None:
             df = df.where((F.col("len") >= low) & (F.col("len") <= high))
         return self._live(df, m).select("t", "sid", "len", *(["s"] if m["payload"] == "string" else []))
 
+    def _one(self, value):
+        """The value of an expression of literals, by the hash functions of the engine itself."""
+        return self.spark.sql("SELECT 1").select(value).first()[0]
+
     def strings(self, ids: list[int] | None = None) -> DataFrame:
         """(sid, s, tokens) of the live generation; a list of ids reaches the scan by its buckets."""
         m = self.manifest()
         df = self.spark.read.schema("sid long, s string, tokens array<string>, segment int, sb int").option("basePath", f"{self.path}/strings").parquet(*[f"{self.path}/strings/segment={s}" for s in m["segments"]])
         if ids is not None:
             wanted = self.spark.createDataFrame([(i,) for i in ids], "sid long")
-            numbers = wanted.select(string_bucket(F.col("sid"), m["string_buckets"]).alias("b")).distinct()
-            df = df.where(F.col("sb").isin([r.b for r in numbers.collect()])).join(F.broadcast(wanted), "sid", "left_semi")
+            numbers = F.array_distinct(F.transform(F.lit(list(ids)).cast("array<bigint>"), lambda i: string_bucket(i, m["string_buckets"]))) if ids else F.array().cast("array<int>")
+            df = df.where(F.col("sb").isin(self._one(numbers))).join(F.broadcast(wanted), "sid", "left_semi")
         return self._live(df, m).select("sid", "s", "tokens")
 
     def idf(self) -> DataFrame:
@@ -296,7 +303,8 @@ class IndexStore:
         self._timed("strings", lambda: self._write_strings((old.select("sid", "s").unionByName(fresh) if ids else fresh), segment, m["string_buckets"]))
         self._timed("entries", lambda: self._write_entries(self._fresh_entries(segment, g, m), segment, m["buckets"], "global_sort"))
         lo, hi = self._spread(segment)
-        m |= {"generation": g, "n": n, "sigma": up.sigma(idf), "segments": [*m["segments"], segment], "gone": m.get("gone", 0) + gone.count(), "rho": rho}
+        dead = int(sums[1]) + len(ids) if len(ids) <= FOLDED_IDS else gone.count()
+        m |= {"generation": g, "n": n, "sigma": up.sigma(idf), "segments": [*m["segments"], segment], "gone": m.get("gone", 0) + dead, "rho": rho}
         m["spread"] = [min(lo, m["spread"][0]), max(hi, m["spread"][1])]
         m["last"] = {"updates_net": int(sums[1]), "moved": len(moved), "strings_read": len(ids)}
         m["epochs"] = [*m["epochs"], epoch] if epoch is not None else m["epochs"]
