@@ -237,14 +237,14 @@ def wrapped(b: Block, model: Model, para: tuple[np.ndarray, np.ndarray, np.ndarr
     return out
 
 
-def variants(rng: np.random.Generator, template: str, filler: list[str], n: int) -> list[str]:
+def variants(rng: np.random.Generator, template: str, filler: np.ndarray, n: int) -> list[str]:
     out = [template]
     words = template.split()
     for _ in range(n - 1):
         keep = [w for w in words if rng.random() > 0.08]
         if len(words) > 8 and rng.random() < 0.3:
             keep = keep[: max(6, int(len(keep) * rng.uniform(0.7, 1)))]
-        around = [str(x) for x in rng.choice(filler, size=int(rng.integers(0, 7)))] if filler and rng.random() < 0.5 else []
+        around = [str(x) for x in rng.choice(filler, size=int(rng.integers(0, 7)))] if len(filler) and rng.random() < 0.5 else []
         cut = int(rng.integers(0, len(around) + 1))
         out.append(" ".join([*around[:cut], *(keep or words), *around[cut:]]))
     return out
@@ -281,7 +281,7 @@ def train(corpus: list[str], seed: int = 23) -> Model:
     lines = [p for p in lines if max(containment(p, f) for f in TEMPLATES) < 0.3]
     if len(lines) > SAMPLE_PARAGRAPHS:
         lines = [lines[i] for i in np.sort(rng.choice(len(lines), SAMPLE_PARAGRAPHS, replace=False))]
-    filler = [w for p in lines[:500] for w in p.split()] or ["and", "of", "the"]
+    filler = np.array([w for p in lines[:500] for w in p.split()] or ["and", "of", "the"], dtype=object)
     texts, labels = list(lines), [UNKNOWN] * len(lines)
     for s in NOT_LICENCES:
         texts += variants(rng, s, filler, 40)
