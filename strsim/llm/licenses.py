@@ -11,9 +11,19 @@ A notice wrapped over lines is scored as one text: where neighbouring lines, non
 a licence alone, hold word trigrams of a template together, the lines from the first to the last of
 them go through the same classifier and the same comparison, and count as one licence.
 
+A notice inside a line of other words is scored by itself: where a line that is no licence as a whole
+holds enough trigrams of a template at most ``GAP`` words apart, the words from the first to the last
+of them go through the classifier and the comparison.
+
+No family is confirmed where a template of another one fits better, so that a notice whose words include
+those of a shorter one (LGPL and GPL) is not taken for it.
+
 Nulls: a null text is empty; empty texts have no paragraph. Rows are independent, so repeated rows,
-empty tables and further columns need no rule of their own. A corpus sample without text leaves the
-written sentences as the only unknown ones.
+empty tables and further columns need no rule of their own; the kept columns may have any names but
+``_text``, n_paragraphs and licences. Very long texts are read whole, in a block of their own. Ties: of
+classes with equal probability the first by name counts; of overlapping notices the one with the
+larger containment, then the longer, the earlier, the first by name. A corpus sample without text leaves
+the written sentences as the only unknown ones.
 """
 
 from __future__ import annotations
@@ -21,6 +31,7 @@ from __future__ import annotations
 import math
 import re
 from collections import Counter
+from collections.abc import Iterable
 from dataclasses import dataclass
 from functools import lru_cache
 
@@ -38,10 +49,17 @@ SAMPLE_ROWS, SAMPLE_PARAGRAPHS = 400, 3000
 BITS = 14
 MIN_PROBABILITY = 0.8
 MIN_CONTAINMENT = 0.6
+#: Words between trigrams of a template up to which they may belong to one notice inside a line.
+GAP = 64
 UNKNOWN = "unknown"
 
 # Usual notices of each family.
 TEMPLATES = {
+    "agpl": (
+        "This work is licensed under the GNU Affero General Public License, version 3.",
+        "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation",
+        "Released under the AGPL v3.",
+    ),
     "apache-2.0": (
         "Licensed under the Apache License, Version 2.0.",
         "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License.",
@@ -62,21 +80,51 @@ TEMPLATES = {
         "This work is licensed under a Creative Commons Attribution-NonCommercial 4.0 International License.",
         "Licensed under CC BY-NC-SA 4.0, no commercial use.",
     ),
+    "cc0": (
+        "To the extent possible under law, the author has waived all copyright and related or neighboring rights to this work.",
+        "This work is dedicated to the public domain under CC0 1.0 Universal.",
+        "Released under the Creative Commons Zero dedication, CC0 1.0.",
+    ),
+    "epl-2.0": (
+        "This program and the accompanying materials are made available under the terms of the Eclipse Public License 2.0",
+        "Licensed under the Eclipse Public License, version 2.0.",
+        "Released under the EPL 2.0.",
+    ),
     "gpl": (
         "This work is licensed under the GNU General Public License, version 3.",
         "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation",
         "Released under the GPL v3.",
     ),
+    "isc": (
+        "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted",
+        "Released under the ISC License.",
+        "Licensed under the ISC license.",
+    ),
+    "lgpl": (
+        "This work is licensed under the GNU Lesser General Public License, version 3.",
+        "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation",
+        "Released under the LGPL v3.",
+    ),
     "mit": (
         "Released under the MIT License.",
         "Licensed under the MIT license.",
         "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files, to deal in the Software without restriction",
     ),
+    "mpl-2.0": (
+        "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",
+        "If a copy of the MPL was not distributed with this file, You can obtain one at https://mozilla.org/MPL/2.0/.",
+        "Licensed under the Mozilla Public License, version 2.0.",
+    ),
     "proprietary": (
         "All rights reserved.",
         "Copyright 2024 by the publisher. All rights reserved.",
         "No part of this publication may be reproduced or transmitted in any form without the prior written permission of the publisher",
     ),
+    "unlicense": (
+        "This is free and unencumbered software released into the public domain.",
+        "Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means.",
+        "Released under the Unlicense.",
+    ),
 }
 #: Sentences with licence words that name no family.
 NOT_LICENCES = (
@@ -130,21 +178,25 @@ def paragraph_features(block: Block) -> tuple[np.ndarray, np.ndarray, np.ndarray
     return row[first], starts[first], ends[last], paras[order], ids[order]
 
 
+@lru_cache(maxsize=256)
 def trigrams(text: str) -> set[tuple[str, ...]]:
+    """The word trigrams of a template."""
     w = _WORDS.findall(text.lower())
     n = min(3, max(1, len(w)))
     return {tuple(w[i : i + n]) for i in range(len(w) - n + 1)}
 
 
-def containment(text: str, family: str) -> float:
-    """The largest share of a template's word trigrams that the text holds."""
+def containments(text: str) -> dict[str, float]:
+    """Of each family the largest share of a template's word trigrams that the text holds."""
     w = _WORDS.findall(text.lower())
     own = {n: {tuple(w[i : i + n]) for i in range(len(w) - n + 1)} for n in (1, 2, 3)}
-    best = 0.0
-    for t in TEMPLATES[family]:
-        grams = trigrams(t)
-        best = max(best, len(grams & own[len(next(iter(grams)))]) / len(grams))
-    return best
+    return {f: max(len(g & own[len(next(iter(g)))]) / len(g) for g in map(trigrams, TEMPLATES[f])) for f in TEMPLATES}
+
+
+def confirmed(text: str, family: str) -> float:
+    """The family's containment in the text where it is enough and no other family has more, else 0."""
+    share = containments(text)
+    return share[family] if share[family] >= max(MIN_CONTAINMENT, *share.values()) else 0.0
 
 
 def _gram_hashes(b: Block, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
@@ -162,6 +214,22 @@ def _template_grams() -> np.ndarray:
     return np.unique(_gram_hashes(b, starts, ends)[row[:-2] == row[2:]])
 
 
+@lru_cache(maxsize=1)
+def _template_needs() -> list[tuple[str, np.ndarray, int]]:
+    """Of each template: its family, the sorted hashes of its word trigrams, and how many of them make a notice."""
+    out = []
+    for family, templates in TEMPLATES.items():
+        for t in templates:
+            b = _block([t])
+            own = np.unique(_gram_hashes(b, *b.words(_INSIDE)[:2]))
+            out.append((family, own, _need(len(own))))
+    return out
+
+
+def _need(grams: int) -> int:
+    return math.ceil(MIN_CONTAINMENT * grams - 1e-9)
+
+
 def _line_spans(lines: list[str], family: str) -> set[tuple[int, int]]:
     """First and last lines that hold enough of a template's trigrams together, closest first, then widened while lines add more of them."""
     words = [(w, k) for k, line in enumerate(lines) for w in _WORDS.findall(line.lower())]
@@ -170,7 +238,7 @@ def _line_spans(lines: list[str], family: str) -> set[tuple[int, int]]:
         grams = trigrams(t)
         size = len(next(iter(grams)))
         hits = [(words[i][1], words[i + size - 1][1], g) for i in range(len(words) - size + 1) if (g := tuple(w for w, _ in words[i : i + size])) in grams]
-        need, held, at = math.ceil(MIN_CONTAINMENT * len(grams) - 1e-9), Counter(), 0
+        need, held, at = _need(len(grams)), Counter(), 0
         for k, (_, last, g) in enumerate(hits):
             held[g] += 1
             while held[hits[at][2]] > 1:
@@ -219,24 +287,65 @@ def wrapped(b: Block, model: Model, para: tuple[np.ndarray, np.ndarray, np.ndarr
     for k in np.unique(run[line[:-2][crossing]]).tolist():
         at = first[k]
         lines = [b.data[start[i] : end[i]].tobytes().decode("utf-8", "replace") for i in range(at, first[k + 1])]
-        found = []
-        for family in TEMPLATES:
-            spans = sorted(_line_spans(lines, family))
-            texts = [" ".join(lines[x : y + 1]) for x, y in spans]
-            if spans:
-                _, p = model.probabilities(_block(texts))
-                mine = model.classes.index(family)
-                found += [(containment(t, family), q[mine], x, y, family) for (x, y), t, q in zip(spans, texts, p, strict=True) if q.argmax() == mine and q[mine] >= MIN_PROBABILITY]
+        found = _scored(model, lines, TEMPLATES)
         taken: set[int] = set()
         for share, prob, x, y, family in sorted(found, key=lambda f: (-f[0], f[2] - f[3], f[2], f[4])):
             above = at + x > 0 and near[at + x - 1] and alone[at + x - 1] == family
             below = at + y < len(near) and near[at + y] and alone[at + y + 1] == family
-            if share >= MIN_CONTAINMENT and not above and not below and taken.isdisjoint(range(x, y + 1)):
+            if not above and not below and taken.isdisjoint(range(x, y + 1)):
                 taken.update(range(x, y + 1))
                 out.append((int(row[at]), int(start[at + x]), int(end[at + y]), family, float(prob), share))
     return out
 
 
+def embedded(b: Block, model: Model, para: tuple[np.ndarray, np.ndarray, np.ndarray], alone: list[str]) -> list[tuple[int, int, int, str, float, float]]:
+    """As wrapped(), of the notices inside lines that are no licences by themselves."""
+    row, start, end = para
+    starts, ends, _ = b.words(_INSIDE)
+    if len(starts) < 3:
+        return []
+    line = np.searchsorted(start, starts, side="right") - 1
+    grams = _gram_hashes(b, starts, ends)
+    free = np.array([f == "" for f in alone])
+    hit = np.flatnonzero((line[:-2] == line[2:]) & free[line[:-2]] & np.isin(grams, _template_grams()))
+    if not len(hit):
+        return []
+    group = np.concatenate([[0], np.cumsum((line[hit[1:]] != line[hit[:-1]]) | (np.diff(hit) > GAP))])
+    first = np.searchsorted(group, np.arange(group[-1] + 2), side="left")
+    asked: dict[int, set[str]] = {}
+    for family, own, need in _template_needs():
+        for k in np.flatnonzero(np.bincount(group[np.isin(grams[hit], own)]) >= need).tolist():
+            asked.setdefault(k, set()).add(family)
+    newlines = np.concatenate([[0], np.cumsum(b.data == 10)])
+    out = []
+    for k in sorted(asked):
+        lo, hi = int(hit[first[k]]), int(hit[first[k + 1] - 1]) + 3
+        words = [b.data[starts[i] : ends[i]].tobytes().decode("utf-8", "replace") for i in range(lo, hi)]
+        at = line[lo]
+        beside = [alone[i] for i in (at - 1, at + 1) if 0 <= i < len(row) and row[i] == row[at] and abs(newlines[start[i]] - newlines[start[at]]) == 1]
+        taken: set[int] = set()
+        for share, prob, x, y, family in sorted(_scored(model, words, sorted(asked[k])), key=lambda f: (-f[0], f[2] - f[3], f[2], f[4])):
+            if family not in beside and taken.isdisjoint(range(x, y + 1)):
+                taken.update(range(x, y + 1))
+                out.append((int(row[at]), int(starts[lo + x]), int(ends[lo + y]), family, float(prob), share))
+    return out
+
+
+def _scored(model: Model, pieces: list[str], families: Iterable[str]) -> list[tuple[float, float, int, int, str]]:
+    """(containment, probability, first piece, last piece, family) of the spans that classifier and templates take for a licence."""
+    found = []
+    for family in families:
+        spans = sorted(_line_spans(pieces, family))
+        if spans:
+            texts = [" ".join(pieces[x : y + 1]) for x, y in spans]
+            _, p = model.probabilities(_block(texts))
+            mine = model.classes.index(family)
+            for (x, y), t, q in zip(spans, texts, p, strict=True):
+                if q.argmax() == mine and q[mine] >= MIN_PROBABILITY and (share := confirmed(t, family)):
+                    found.append((share, q[mine], x, y, family))
+    return found
+
+
 def variants(rng: np.random.Generator, template: str, filler: np.ndarray, n: int) -> list[str]:
     out = [template]
     words = template.split()
@@ -278,7 +387,7 @@ def train(corpus: list[str], seed: int = 23) -> Model:
     """Learn from the templates and from texts of the corpus."""
     rng = np.random.default_rng(seed)
     lines = [p for t in corpus for p in t.split("\n") if _WORDS.search(p)]
-    lines = [p for p in lines if max(containment(p, f) for f in TEMPLATES) < 0.3]
+    lines = [p for p in lines if max(containments(p).values()) < 0.3]
     if len(lines) > SAMPLE_PARAGRAPHS:
         lines = [lines[i] for i in np.sort(rng.choice(len(lines), SAMPLE_PARAGRAPHS, replace=False))]
     filler = np.array([w for p in lines[:500] for w in p.split()] or ["and", "of", "the"], dtype=object)
@@ -333,7 +442,8 @@ def fit(docs: DataFrame) -> Model:
 def scan(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """The kept columns with n_paragraphs and licences: array<struct<start, end, family, probability, containment>>.
 
-    start and end are byte positions of the paragraph, or of the first and last line of a wrapped notice, in the text.
+    start and end are byte positions in the text: of the paragraph, of the first and last line of a wrapped notice, or of
+    the first and last word of a notice inside a line.
     """
     spark = docs.sparkSession
     ship(spark)
@@ -356,12 +466,13 @@ def scan(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) ->
             alone = [""] * len(row)
             for i in np.flatnonzero(sure):
                 family = m.classes[best[i]]
-                share = containment(b.data[start[i] : end[i]].tobytes().decode("utf-8", "replace"), family)
-                if share >= MIN_CONTAINMENT:
+                if share := confirmed(b.data[start[i] : end[i]].tobytes().decode("utf-8", "replace"), family):
                     alone[i] = family
                     at = b.off[row[i]]
                     found[row[i]].append({"start": int(start[i] - at), "end": int(end[i] - at), "family": family, "probability": float(p[i, best[i]]), "containment": share})
-            for r, x, y, family, prob, share in wrapped(b, m, (row, start, end), alone):
+            over = wrapped(b, m, (row, start, end), alone)
+            within = [f for f in embedded(b, m, (row, start, end), alone) if all(f[2] <= x or y <= f[1] for r, x, y, *_ in over if r == f[0])]
+            for r, x, y, family, prob, share in over + within:
                 found[r].append({"start": int(x - b.off[r]), "end": int(y - b.off[r]), "family": family, "probability": prob, "containment": share})
             found = [sorted(f, key=lambda x: x["start"]) for f in found]
             cols = [b.rows.column(b.rows.schema.get_field_index(n)) for n in names]

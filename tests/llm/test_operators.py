@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import math
 import random
 import re
 import zlib
@@ -693,3 +694,43 @@ def test_a_notice_in_narrow_lines_and_twice(spark):
     df = spark.createDataFrame([(0, narrow), (1, narrow + "\n" + narrow), (2, "Released under\nthe MIT License.")], "doc_id long, text string")
     got = {r.doc_id: [x.family for x in r.licences] for r in licenses.scan(df, model).collect()}
     assert got == {0: ["gpl"], 1: ["gpl", "gpl"], 2: ["mit"]}
+
+
+def test_notices_inside_lines_of_other_words(spark, sf):
+    model = licenses.fit(spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text"))
+    rng = np.random.default_rng(4)
+    pad = lambda n: " ".join(rng.choice("the river ran slowly past old houses where people met in the evening".split(), size=n).tolist())
+    texts, want = [], []
+    for family, templates in licenses.TEMPLATES.items():
+        for t in templates:
+            for n in (0, 7, 300):
+                texts.append(f"{pad(n)} {t} {pad(n // 2)}")
+                want.append([family])
+    texts += [f"{pad(60)} {t} {pad(30)}" for t in licenses.NOT_LICENCES]
+    want += [[] for _ in licenses.NOT_LICENCES]
+    two = f"{pad(90)} {licenses.TEMPLATES['apache-2.0'][1]} {pad(120)} {licenses.TEMPLATES['mit'][2]} {pad(90)}"
+    texts.append(two)
+    want.append(["apache-2.0", "mit"])
+    got = {r.doc_id: r.licences for r in licenses.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), model).collect()}
+    assert [[x.family for x in got[i]] for i in range(len(texts))] == want
+    parts = [two.encode()[x.start : x.end].decode() for x in got[len(texts) - 1]]
+    assert [p + "." for p in parts] == [licenses.TEMPLATES["apache-2.0"][1], licenses.TEMPLATES["mit"][2] + "."]
+
+
+def test_paragraph_scores_by_a_plain_sum():
+    model = licenses.train([])
+    texts = ["Released under the MIT License.\n\nOne  more line, of other WORDS\n --- \nx", "", "naïve café 2024", "All rights reserved"]
+    batch = pa.record_batch({"text": pa.array(texts)})
+    (row, start, end), p = model.probabilities(next(blocks([batch])))
+    hashed = lambda w: int(run_hashes(np.frombuffer(w, dtype=np.uint8), np.array([0]), np.array([len(w)]), seed=4)[0])
+    slot = lambda h: int(licenses._slots(np.array([h % 2**64], dtype=np.uint64))[0])
+    want = []
+    for i, t in enumerate(texts):
+        for line in t.encode().split(b"\n"):
+            h = [hashed(w) for w in re.findall(rb"[0-9a-z\x80-\xff]+", line.lower())]
+            if h:
+                ids = [slot(x) for x in h] + [slot(a * 3 + b * 7 + 11) for a, b in zip(h, h[1:])]
+                z = (sum(model.weights[s].astype(float) for s in ids) / math.sqrt(len(ids)) + model.bias) / model.temperature
+                want.append((i, np.exp(z) / np.exp(z).sum()))
+    assert row.tolist() == [i for i, _ in want]
+    assert np.allclose(p, [q for _, q in want], atol=1e-4)
