@@ -655,16 +655,16 @@ def _found(tag, cut) -> str:
 
 
 _BY_RHO = " UNION ALL ".join(_acc_sql(r, 0.7, "tight", _found(f"z{round(r * 100)}", o.tight(0.7, r))) for r in (1.03, 1.04, 1.05))
-_TAUS = (0.5, 0.6, 0.7, 0.8)
-_BY_TAU = " UNION ALL ".join(_acc_sql(1.05, t, "tight", _found("z105", o.tight(t, 1.05))) for t in _TAUS)
+_ACCURACY_TAUS = (0.5, 0.6, 0.7, 0.8)
+_BY_TAU = " UNION ALL ".join(_acc_sql(1.05, t, "tight", _found("z105", o.tight(t, 1.05))) for t in _ACCURACY_TAUS)
 query("accuracy_by_rho", sql(_BY_RHO, "sca", "z103_sc", "z104_sc", "z105_sc"))(lambda s, d: _union(_accuracy_row(s, d, r, 0.7, "tight") for r in (1.03, 1.04, 1.05)))
-query("accuracy_by_tau", sql(_BY_TAU, "sca", "z105_sc"))(lambda s, d: _union(_accuracy_row(s, d, 1.05, t, "tight") for t in _TAUS))
+query("accuracy_by_tau", sql(_BY_TAU, "sca", "z105_sc"))(lambda s, d: _union(_accuracy_row(s, d, 1.05, t, "tight") for t in _ACCURACY_TAUS))
 query("accuracy_by_bound", sql(
     _acc_sql(1.05, 0.7, "loose", _found("z105", "(0.7 / power(1.05, 4))")) + " UNION ALL " + _acc_sql(1.05, 0.7, "tight", _found("z105", o.tight(0.7, 1.05)))
     + " UNION ALL " + _acc_sql(1.05, 0.7, "adaptive", f"SELECT qid, sid, score FROM z105_sc JOIN {_LAM} USING (qid), {_SIG} WHERE score >= {_ADAPT} - 1e-9"), "sca", "z105_sc",
 ))(lambda s, d: _union(_accuracy_row(s, d, 1.05, 0.7, b) for b in ("loose", "tight", "adaptive")))
 query("accuracy_pivot", sql("SELECT max(precision) FILTER (tau = 0.5) AS \"tau_0.5\", max(precision) FILTER (tau = 0.6) AS \"tau_0.6\", max(precision) FILTER (tau = 0.7) AS \"tau_0.7\", max(precision) FILTER (tau = 0.8) AS \"tau_0.8\" FROM (" + _BY_TAU + ")", "sca", "z105_sc"))(
-    lambda s, d: QUERIES["accuracy_by_tau"](s, d).groupBy().pivot("tau", list(_TAUS)).agg(F.max("precision")).toDF(*[f"tau_{t}" for t in _TAUS])
+    lambda s, d: QUERIES["accuracy_by_tau"](s, d).groupBy().pivot("tau", list(_ACCURACY_TAUS)).agg(F.max("precision")).toDF(*[f"tau_{t}" for t in _ACCURACY_TAUS])
 )
 
 
