@@ -21,7 +21,9 @@ import math
 import re
 import unicodedata
 from collections import Counter
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
+from itertools import chain, islice
 
 import ahocorasick
 import numpy as np
@@ -39,6 +41,8 @@ SAMPLE_ROWS = 30_000
 #: Most words a lexicon may hold, the heaviest by weight times documents.
 LEXICON_WORDS = 20_000
 MIN_TOXIC_DOCS = 5
+#: Entries that a worker counts before it hands the counts on to be summed by the shuffle: what it holds doesn't follow the vocabulary.
+COUNTED_ENTRIES = 200_000
 #: Clean documents that must hold an exception phrase, and most phrases kept, the commonest.
 MIN_CLEAN_DOCS, EXCEPTION_PHRASES = 3, 5000
 STEM = 5
@@ -173,30 +177,40 @@ def fit_link(weight: np.ndarray, words: np.ndarray, label: np.ndarray, ridge: fl
     return tuple(float(v) for v in b)
 
 
+def entry_counts(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(word, held, toxic, other) of batches (text, label, part): documents that hold each entry, with the documents counted under the empty word.
+
+    A word may come several times, as counts are handed on whenever there are COUNTED_ENTRIES of them.
+    """
+    toxic, other, n = Counter(), Counter(), Counter()
+
+    def handed_on():
+        rows = chain(((w, h, c, 0) for (w, h), c in toxic.items()), ((w, h, 0, c) for (w, h), c in other.items()))
+        rows = chain(rows, (("", h, n[h, True], n[h, False]) for h in (False, True)))
+        while some := list(islice(rows, 50_000)):
+            kinds = (pa.string(), pa.bool_(), pa.int64(), pa.int64())
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*some, strict=True), kinds, strict=True)], names=["word", "held", "toxic", "other"])
+        for c in (toxic, other, n):
+            c.clear()
+
+    for b in batches:
+        for text, label, part in zip(b.column("text"), b.column("label").to_pylist(), b.column("part").to_pylist(), strict=True):
+            held, label = part == 2, bool(label)
+            (toxic if label else other).update((w, held) for w in entries(fold(text.as_py())))
+            n[held, label] += 1
+            if len(toxic) + len(other) >= COUNTED_ENTRIES:
+                yield from handed_on()
+    yield from handed_on()
+
+
 def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Lexicon:
     """Learn lexicon and link from at most sample_rows labelled documents."""
     ship(docs.sparkSession)
     sample = stage(labelled_sample(docs, labels, "toxic", sample_rows).withColumn("part", F.abs(F.xxhash64("doc_id", F.lit(3))) % 3))
 
-    @tidy
-    def count(batches):
-        toxic, other, n = Counter(), Counter(), Counter()
-        for b in batches:
-            for text, label, part in zip(b.column("text").to_pylist(), b.column("label").to_pylist(), b.column("part").to_pylist(), strict=True):
-                held, label = part == 2, bool(label)
-                found = entries(fold(text))
-                (toxic if label else other).update((w, held) for w in found)
-                n[held, label] += 1
-        rows = [(w, h, c, 0) for (w, h), c in toxic.items()] + [(w, h, 0, c) for (w, h), c in other.items()]
-        rows += [("", h, n[h, True], n[h, False]) for h in (False, True)]  # the documents counted
-        for at in range(0, len(rows), 50_000):
-            cols = list(zip(*rows[at : at + 50_000], strict=True))
-            kinds = (pa.string(), pa.bool_(), pa.int64(), pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["word", "held", "toxic", "other"])
-
     own = lambda c: F.sum(F.when(~F.col("held"), F.col(c)).otherwise(0)).alias(c)
     counts = stage(
-        sample.mapInArrow(count, "word string, held boolean, toxic long, other long")
+        sample.mapInArrow(tidy(entry_counts), "word string, held boolean, toxic long, other long")
         .groupBy("word").agg(own("toxic"), own("other"), F.sum("toxic").alias("toxic_all"), F.sum("other").alias("other_all"))
         .where((F.col("word") == "") | (F.col("toxic_all") >= MIN_TOXIC_DOCS))
     )

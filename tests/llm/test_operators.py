@@ -234,6 +234,28 @@ def test_exception_phrases_are_learned(spark):
     assert lex.measure("a  b\tc\n\nd ")[1] == lex.measure("a b c d")[1] == 4 and lex.measure("")[1] == 0
 
 
+def test_counts_are_handed_on_before_the_vocabulary_is_held(monkeypatch):
+    """Documents of words that never come again: what a worker counts is bounded, and the sums are those of one plain count."""
+    monkeypatch.setattr(toxicity, "COUNTED_ENTRIES", 500)
+    rng, read = random.Random(8), 0
+    rows = [(" ".join(["shared", *("".join(rng.choices("abcdefgh", k=9)) for _ in range(60))]), rng.randrange(2), rng.randrange(3)) for _ in range(200)]
+
+    def batches():
+        nonlocal read
+        for at in range(0, len(rows), 10):
+            read += 1
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*rows[at : at + 10])], names=["text", "label", "part"])
+
+    got, seen = collections.Counter(), []
+    for b in toxicity.entry_counts(batches()):
+        seen.append(read)
+        for r in b.to_pylist():
+            got[r["word"], r["held"], True] += r["toxic"]
+            got[r["word"], r["held"], False] += r["other"]
+    want = collections.Counter((w, part == 2, bool(label)) for text, label, part in rows for w in [*toxicity.entries(text), ""])
+    assert +got == want and seen[0] == 1 and len(seen) >= 20
+
+
 # -- encoding --
 
 
