@@ -3,7 +3,9 @@
 A payload becomes an 8-bit mono PCM sample stream in a RIFF/WAVE container. A rolling gear hash over
 the container's bytes cuts it where some of its bits are zero, between a least and a greatest chunk
 length, so equal passages give equal chunks wherever they stand. Chunks are keyed by their SHA-256
-and stored once, compressed; a medium is its SHA-256 and the ordered list of its chunks. Reading
+and stored once, compressed; a medium is its SHA-256 and the ordered list of its chunks. A chunk that
+only one medium holds, as nearly all do, is stored beside that medium's others, so reading moves only
+the chunks that several media hold. Reading
 joins lists and chunks, puts every medium together once, however many rows refer to it, and
 verifies its digest before anything is computed from it.
 
@@ -22,7 +24,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.shipping import ship
@@ -42,8 +44,11 @@ LEVEL = 19
 DICTIONARY_ROWS, DICTIONARY_BYTES = 800, 400_000
 #: References from which a chunk counts as hot: its copies are dealt to as many tasks as it has such portions.
 HOT_REFERENCES = 2000
-#: Hot chunks up to which their list (40 bytes each) is broadcast.
+#: Hot or shared chunks up to which their list (40 bytes each at most) is broadcast to a join.
 BROADCAST_ROWS = 500_000
+#: Bytes of a digest that tell whether several media may hold its chunk, and such chunks up to which a worker gets these (as 8 bytes each).
+#: With more, all chunks are kept by digest, which takes a second shuffle of them.
+PREFIX, SHARED_CHUNKS = 7, 4_000_000
 
 
 def pad(payload: bytes) -> bytes:
@@ -117,36 +122,84 @@ def list_media(docs: DataFrame) -> DataFrame:
     return docs.select("id", "text").mapInArrow(run, f"id {kind}, n_bytes long, media_sha256 binary, digests array<binary>")
 
 
-def chunk_store(docs: DataFrame, words: bytes) -> DataFrame:
-    """(digest, body): every chunk of docs (text) once, compressed. A batch sends each of its chunks once."""
-    ship(docs.sparkSession)
+def _prefix(digest) -> Column:
+    return F.conv(F.hex(F.substring(digest, 1, PREFIX)), 16, 10).cast("long")
 
-    @tidy
-    def run(batches):
-        press = zstandard.ZstdCompressor(level=LEVEL, dict_data=zstandard.ZstdCompressionDict(words) if words else None)
-        for b in blocks(batches, "text", limit=4 << 20):
-            raw, bodies = b.data.tobytes(), {}
-            for s, e in zip(b.off[:-1], b.off[1:], strict=True):
-                wave = to_wave(pad(raw[s:e]))
-                ends = cut_points(wave)
-                for x, y in zip([0, *ends[:-1]], ends, strict=True):
-                    d = hashlib.sha256(wave[x:y]).digest()
-                    if d not in bodies:
-                        bodies[d] = press.compress(wave[x:y])
-            yield pa.RecordBatch.from_arrays([pa.array(list(bodies), pa.binary()), pa.array(list(bodies.values()), pa.binary())], names=["digest", "body"])
 
-    return docs.select("text").mapInArrow(run, "digest binary, body binary").groupBy("digest").agg(F.first("body").alias("body"))
+def shared_chunks(listed: DataFrame) -> DataFrame | None:
+    """(prefix), staged: of the digests of chunks that different media hold. None if there are more than SHARED_CHUNKS.
 
+    Chunks that have a prefix in common by chance are taken as shared, which does no harm. listed is the staged table of lists.
+    """
+    held = listed.select(_prefix("media_sha256").alias("medium"), F.explode("digests").alias("digest")).select(_prefix("digest").alias("prefix"), "medium")
+    found = held.groupBy("prefix").agg(F.min("medium").alias("least"), F.max("medium").alias("most")).where("least != most")
+    found = stage(found.select("prefix"))
+    return found if found.count() <= SHARED_CHUNKS else None
+
+
+def are_known(digests: list[bytes], prefixes: np.ndarray) -> np.ndarray:
+    """Which digests begin with one of the prefixes, which ascend."""
+    p = np.array([int.from_bytes(d[:PREFIX], "big") for d in digests], dtype=np.int64)
+    at = np.searchsorted(prefixes, p)
+    return np.append(prefixes, -1)[at] == p
 
-def read_media(listed: DataFrame, store: DataFrame, words: bytes, make, out: str) -> DataFrame:
+
+def chunk_store(docs: DataFrame, words: bytes, shared: DataFrame | None = None) -> DataFrame:
+    """(digest, body): every chunk of docs (text) once, compressed. A batch sends each of its chunks once.
+
+    With the staged table of shared prefixes also own and home: the chunks of these are kept by digest, all others by the one medium that holds them (home).
+    """
+    spark = docs.sparkSession
+    ship(spark)
+    known = None if shared is None else spark.sparkContext.broadcast(np.sort(shared.toArrow().column("prefix").to_numpy()))
+
+    def chunks(own: bool):
+        @tidy
+        def run(batches):
+            press = zstandard.ZstdCompressor(level=LEVEL, dict_data=zstandard.ZstdCompressionDict(words) if words else None)
+            for b in blocks(batches, "text", limit=4 << 20):
+                raw, found = b.data.tobytes(), {}
+                for s, e in zip(b.off[:-1], b.off[1:], strict=True):
+                    wave = to_wave(pad(raw[s:e]))
+                    ends = cut_points(wave)
+                    home = hashlib.sha256(wave).digest() if own else None
+                    found |= {(home, hashlib.sha256(wave[x:y]).digest()): wave[x:y] for x, y in zip([0, *ends[:-1]], ends, strict=True)}
+                if known is not None:
+                    common = are_known([d for _, d in found], known.value)
+                    found = {k: chunk for (k, chunk), c in zip(found.items(), common.tolist(), strict=True) if c != own}
+                bodies = {k: press.compress(chunk) for k, chunk in found.items()}
+                homes, digests = zip(*bodies, strict=True) if bodies else ((), ())
+                cols = [pa.array(homes, pa.binary()), pa.array(digests, pa.binary()), pa.array(list(bodies.values()), pa.binary())]
+                yield pa.RecordBatch.from_arrays(cols, names=["home", "digest", "body"])
+
+        return docs.select("text").mapInArrow(run, "home binary, digest binary, body binary")
+
+    by_digest = chunks(own=False).groupBy("digest").agg(F.first("body").alias("body"))
+    if shared is None:
+        return by_digest
+    # one shuffle: the rows of a home meet, and stay together for the reader
+    at_home = chunks(own=True).repartition("home").groupBy("home", "digest").agg(F.first("body").alias("body"))
+    at_home = at_home.select(F.lit(True).alias("own"), "home", "digest", "body")
+    return at_home.unionByName(by_digest.select(F.lit(False).alias("own"), F.lit(None).cast("binary").alias("home"), "digest", "body"))
+
+
+def read_media(listed: DataFrame, store: DataFrame, words: bytes, make, out: str, shared: DataFrame | None = None) -> DataFrame:
     """Put every medium together, verify it, and give what make(media) says of it as columns of out.
 
-    listed is the staged table of lists. make takes a list of media and returns Arrow arrays; the
+    listed is the staged table of lists, shared that with which the store was made. make takes a list of media and returns Arrow arrays; the
     result has media_sha256 and these.
     """
     ship(listed.sparkSession)
     media = listed.groupBy("media_sha256").agg(F.first("digests").alias("digests"))
-    refs = media.select("media_sha256", F.size("digests").alias("n_chunks"), F.posexplode("digests").alias("place", "digest"))
+    exploded = lambda t: t.select("media_sha256", F.size("digests").alias("n_chunks"), F.posexplode("digests").alias("place", "digest"))
+    at_home = None
+    if shared is None:
+        refs = exploded(media)
+    else:
+        at_home, store = store.where("own").drop("own"), store.where("not own").select("digest", "body")
+        # few, and distinct only then: no second shuffle of the lists
+        shared = F.broadcast(shared) if shared.count() <= BROADCAST_ROWS else shared
+        refs = exploded(listed).join(shared, _prefix("digest") == shared["prefix"]).drop("prefix", "place").distinct()
     hot = stage(refs.groupBy("digest").count().where(F.col("count") >= HOT_REFERENCES).select("digest", F.ceil(F.col("count") / HOT_REFERENCES).cast("int").alias("portions")))
     n_hot = hot.count()
     pieces = refs
@@ -158,11 +211,33 @@ def read_media(listed: DataFrame, store: DataFrame, words: bytes, make, out: str
         spread = refs.join(hot, "digest").withColumn("portion", F.pmod(F.xxhash64("media_sha256"), "portions").cast("int")).drop("portions")
         copies = store.join(hot, "digest").withColumn("portion", F.explode(F.sequence(F.lit(0), F.col("portions") - 1))).drop("portions")
         parts = parts.unionByName(spread.join(copies, ["digest", "portion"]).select(*parts.columns))
-    # one row a medium: the chunks of a medium meet, never those of many media; a single chunk is whole where it is
-    chunk = F.struct("place", "body")
-    whole = parts.where("n_chunks = 1").select("media_sha256", "n_chunks", F.array(chunk).alias("chunks"))
-    several = parts.where("n_chunks > 1").groupBy("media_sha256", "n_chunks").agg(F.sort_array(F.collect_list(chunk)).alias("chunks"))
-    whole = whole.unionByName(several)
+    # one row a medium: the chunks of a medium meet, never those of many media
+    if at_home is None:
+        chunk = F.struct("place", "body")
+        # a single chunk is whole where it is
+        whole = parts.where("n_chunks = 1").select("media_sha256", "n_chunks", F.array(chunk).alias("chunks"))
+        several = parts.where("n_chunks > 1").groupBy("media_sha256", "n_chunks").agg(F.sort_array(F.collect_list(chunk)).alias("chunks"))
+        whole = whole.unionByName(several)
+    else:
+        chunks = F.collect_list(F.struct("digest", "body"))
+        own = at_home.groupBy(F.col("home").alias("media_sha256")).agg(chunks.alias("own"))
+        lent = parts.groupBy("media_sha256").agg(chunks.alias("lent"))
+        whole = media.join(own, "media_sha256", "left").join(lent, "media_sha256", "left").select("media_sha256", "digests", "own", "lent")
+
+    def ordered(rows) -> tuple[list[bytes], list[int]]:
+        """The compressed chunks of all media in order, and their number in each."""
+        if at_place:
+            counts, chunks = rows.column("n_chunks").to_pylist(), rows.column("chunks")
+            if pc.list_value_length(chunks).to_pylist() != counts:
+                raise ValueError("a medium lacks chunks")
+            return chunks.flatten().field("body").to_pylist(), counts
+        lists, body = rows.column("digests").to_pylist(), []
+        for digests, *held in zip(lists, rows.column("own").to_pylist(), rows.column("lent").to_pylist(), strict=True):
+            found = {c["digest"]: c["body"] for some in held for c in some or ()}
+            if not found.keys() >= set(digests):
+                raise ValueError("a medium lacks chunks")
+            body += [found[d] for d in digests]
+        return body, list(map(len, lists))
 
     @tidy
     def run(batches):
@@ -171,11 +246,7 @@ def read_media(listed: DataFrame, store: DataFrame, words: bytes, make, out: str
             for at in range(0, b.num_rows, 256):
                 rows = b.slice(at, 256)
                 shas = rows.column("media_sha256").to_pylist()
-                counts = rows.column("n_chunks").to_pylist()
-                chunks = rows.column("chunks")
-                if pc.list_value_length(chunks).to_pylist() != counts:
-                    raise ValueError("a medium lacks chunks")
-                body = chunks.flatten().field("body").to_pylist()
+                body, counts = ordered(rows)
                 ends = np.cumsum(counts).tolist()
                 found = [b"".join(unpress.decompress(x) for x in body[e - c : e]) for e, c in zip(ends, counts, strict=True)]
                 for m, sha in zip(found, shas, strict=True):
@@ -184,7 +255,7 @@ def read_media(listed: DataFrame, store: DataFrame, words: bytes, make, out: str
                 cols = make(found)
                 yield pa.RecordBatch.from_arrays([rows.column("media_sha256"), *cols], names=["media_sha256", *names])
 
-    names = [c.split()[0] for c in out.split(", ")]
+    at_place, names = at_home is None, [c.split()[0] for c in out.split(", ")]
     return whole.mapInArrow(run, f"media_sha256 binary, {out}")
 
 
@@ -210,7 +281,8 @@ def op2_media(spark, sf_dir: str) -> DataFrame:
             pa.array([describe(s) for s in samples], pa.string()),
         ]
 
-    read = read_media(listed, chunk_store(docs, words), words, make, "payload_bytes long, payload_sha256 binary, tail_crc32 long, media_bytes long, feature string")
+    shared = shared_chunks(listed)
+    read = read_media(listed, chunk_store(docs, words, shared), words, make, "payload_bytes long, payload_sha256 binary, tail_crc32 long, media_bytes long, feature string", shared)
     digest = lambda c: F.lower(F.hex(c)).alias(c)
     return listed.drop("digests").join(read, "media_sha256").select(
         F.col("id").alias("doc_id"), "n_bytes", "payload_bytes", digest("payload_sha256"), "tail_crc32", "media_bytes", digest("media_sha256"), "feature"
