@@ -6,7 +6,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from strsim import workloads as w
+from strsim import surround, workloads as w  # noqa: F401  surround registers its queries with workloads
 from strsim.functions import text
 from strsim.operators import scan, search
 
@@ -67,3 +67,16 @@ def plan(df):
 def test_no_list_entry_is_shuffled(spark, sf, name, passes):
     p = plan(w.QUERIES[name](spark, sf))
     assert p.count("MapInArrow") == passes and "FlatMapGroupsInPandas" not in p
+
+
+def test_copies_are_scored_once_and_answered_all(spark, sf):
+    texts = ["red bolt", "red bolts", "blue ring", "red bolt", "big blue ring", "red bolt", "blue ring"]
+    ix = search.make_index(spark.createDataFrame(list(enumerate(texts)), "sid long, s string"))
+    q = spark.createDataFrame([(10, "red bolt"), (11, "red bolt"), (12, "blue ring"), (13, "xyz")], "qid long, q string")
+    want = {(r.qid, r.sid): round(r.score, 6) for r in search.search(q, ix, 0.6, "merge").collect()}
+    assert len(want) > 7 and {(r.qid, r.sid): round(r.score, 6) for r in search.search(q, ix, 0.6, "copies").collect()} == want
+    counts = {r.sid: r.n_answers for r in search.answers_by_string(q, ix, 0.6).collect()}
+    assert counts == {s: sum(x == s for _, x in want) for _, s in want}
+    assert len(search.text_pairs(q, ix, 0.6).collect()) < len(want) / 2
+    for name in ("cascade_listings", "listing_sales"):  # no string meets a query by its tokens
+        assert "Generate explode" not in plan(w.QUERIES[name](spark, sf)), name
