@@ -80,3 +80,8 @@ def test_copies_are_scored_once_and_answered_all(spark, sf):
     assert len(search.text_pairs(q, ix, 0.6).collect()) < len(want) / 2
     for name in ("cascade_listings", "listing_sales"):  # no string meets a query by its tokens
         assert "Generate explode" not in plan(w.QUERIES[name](spark, sf)), name
+
+
+@pytest.mark.parametrize("name", ["accuracy_by_bound", "accuracy_by_rho", "accuracy_by_tau", "accuracy_pivot", "lazy_search_adaptive", "lazy_search_verified"])
+def test_stale_answers_and_their_accuracy_take_one_pass(spark, sf, name):
+    assert plan(w.QUERIES[name](spark, sf)).count("MapInArrow") == 1
